@@ -10,12 +10,12 @@ shingles reaches num/den. Exact: no link is lost, whatever the group sizes.
    are the sparse incidence rows that are shuffled, by shingle.
 3. A shingle column with few documents yields its pairs, cut by the size bound;
    a pair needs L common columns. A column with many documents yields a star
-   of edges only; the stars' components are dense groups.
-4. Sparse pairs are checked by exact overlap. Dense groups are cut into blocks
-   by size band, so that block pairs out of the size bound are never formed,
-   and each block pair accumulates overlap counts as a matrix product over
-   slices of its n-gram columns; it returns a spanning forest of its links, never
-   the pairs.
+   of edges only. The components of both are the groups to look into.
+4. Groups are cut into blocks by size band, so that block pairs out of the size
+   bound are never formed. A block pair accumulates overlap counts as a matrix
+   product over slices of its n-gram columns; it returns a spanning forest of
+   its links, never the pairs. A text's set is made again for this from its text, and
+   shipped once for each block pair it is in.
 5. Components of all links.
 
 The shingle order comes from counts on every 16th document. It is a hint that
@@ -28,7 +28,6 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -52,8 +51,8 @@ BLOCK = 256
 SLICE = 4096
 #: Most entries of the order hint, 8 bytes each.
 FREQUENT = 1 << 17
-#: Ids up to this many are broadcast (8 bytes each), beyond it they are shuffled.
-BROADCAST_IDS = 1_000_000
+#: Documents in candidate groups up to this many are broadcast (some 100 bytes each), beyond it they are shuffled.
+BROADCAST_IDS = 300_000
 
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -133,10 +132,6 @@ def _prefix(own: np.ndarray, hint: np.ndarray, rank: np.ndarray, num: int, den:
     return np.concatenate([rare, often[np.argsort(rank[at[known]], kind="stable")][: length - len(rare)]])
 
 
-def _batch(schema: str, **columns) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
-
-
 def _lists(arrays: list[np.ndarray]) -> pa.Array:
     offsets = np.cumsum([0, *map(len, arrays)]).astype(np.int32)
     flat = np.concatenate(arrays) if arrays else np.empty(0, dtype=np.uint64)
@@ -224,94 +219,121 @@ def _columns_to_pairs(num: int, den: int):
     return run, "a long, b long, need int, dense boolean"
 
 
-def _forest_of_block(num: int, den: int):
+def _block_links(ids: np.ndarray, sets: list[np.ndarray], in_low: np.ndarray, in_high: np.ndarray, num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
     """The product of one pair of blocks: overlap counts by column slices, bounds, and a spanning forest of the links."""
+    size = np.array([len(x) for x in sets])
+    lower, upper = np.flatnonzero(in_low), np.flatnonzero(in_high)
+    if len(ids) < 2 or not len(lower) or not len(upper):
+        return ids[:0], ids[:0]
+    flat, row = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
+    _, column, times = np.unique(flat, return_inverse=True, return_counts=True)
+    shared = times[column] > 1  # an n-gram of one document overlaps with none
+    number = np.cumsum(times > 1) - 1
+    row, column = row[shared], number[column[shared]]
+    order = np.argsort(column, kind="stable")
+    row, column = row[order], column[order]
+    overlap = np.zeros((len(lower), len(upper)), dtype=np.float32)
+    width = int(column[-1]) + 1 if len(column) else 0
+    for at in range(0, width, SLICE):
+        a, b = np.searchsorted(column, [at, at + SLICE])
+        part = np.zeros((len(sets), min(SLICE, width - at)), dtype=np.float32)
+        part[row[a:b], column[a:b] - at] = 1
+        overlap += part[lower] @ part[upper].T
+    common = np.rint(overlap).astype(np.int64)
+    total = size[lower][:, None] + size[upper][None, :] - common
+    linked = (den * common >= num * total) & (ids[lower][:, None] != ids[upper][None, :])
+    label = np.arange(len(ids))
+    while True:
+        new = label.copy()
+        new[lower] = np.minimum(new[lower], np.where(linked, label[upper][None, :], len(ids)).min(axis=1))
+        new[upper] = np.minimum(new[upper], np.where(linked, label[lower][:, None], len(ids)).min(axis=0))
+        new = new[new]
+        if (new == label).all():
+            break
+        label = new
+    moved = np.flatnonzero(label != np.arange(len(ids)))
+    return ids[label[moved]], ids[moved]
+
+
+def _products(num: int, den: int):
+    """Rows sorted by block pair to links; holds one pair of blocks at most."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, ids, sets, low, high = None, [], [], [], []
 
-    def product(block: pd.DataFrame) -> pd.DataFrame:
-        ids = block["id"].to_numpy(dtype=np.int64)
-        sets = [np.asarray(x, dtype=np.int64) for x in block["own"]]
-        size = np.array([len(x) for x in sets])
-        lower, upper = np.flatnonzero(block["in_low"].to_numpy()), np.flatnonzero(block["in_high"].to_numpy())
-        flat, row = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
-        _, column, times = np.unique(flat, return_inverse=True, return_counts=True)
-        shared = times[column] > 1  # an n-gram of one document overlaps with none
-        number = np.cumsum(times > 1) - 1
-        row, column = row[shared], number[column[shared]]
-        order = np.argsort(column, kind="stable")
-        row, column = row[order], column[order]
-        overlap = np.zeros((len(lower), len(upper)), dtype=np.float32)
-        for at in range(0, int(column[-1]) + 1 if len(column) else 0, SLICE):
-            a, b = np.searchsorted(column, [at, at + SLICE])
-            part = np.zeros((len(sets), min(SLICE, int(column[-1]) + 1 - at)), dtype=np.float32)
-            part[row[a:b], column[a:b] - at] = 1
-            overlap += part[lower] @ part[upper].T
-        common = np.rint(overlap).astype(np.int64)
-        total = size[lower][:, None] + size[upper][None, :] - common
-        linked = (den * common >= num * total) & (ids[lower][:, None] != ids[upper][None, :])
-        label = np.arange(len(ids))
-        while True:
-            new = label.copy()
-            if linked.size:
-                far = np.where(linked, label[upper][None, :], len(ids)).min(axis=1)
-                new[lower] = np.minimum(new[lower], far)
-                back = np.where(linked, label[lower][:, None], len(ids)).min(axis=0)
-                new[upper] = np.minimum(new[upper], back)
-            new = new[new]
-            if (new == label).all():
-                break
-            label = new
-        moved = np.flatnonzero(label != np.arange(len(ids)))
-        return pd.DataFrame({"a": ids[label[moved]], "b": ids[moved]})
-
-    return product, "a long, b long"
-
-
-def _sets_of(docs: DataFrame, ids: DataFrame, n: int) -> DataFrame:
-    """The shingle sets of the documents named in ``ids``, from their texts again."""
+        def close():
+            if len(ids) > 1:
+                a, b = _block_links(np.array(ids, dtype=np.int64), sets, np.array(low), np.array(high), num, den)
+                if len(a):
+                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+            for x in (ids, sets, low, high):
+                x.clear()
 
-    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
-                found = [shingles(t, n) for t in part.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), _lists(found)], names=["id", "own"])
+            keys = zip(*(batch.column(k).to_pylist() for k in range(5)))
+            own = batch.column(6)
+            for k, (key, i, lo, hi) in enumerate(zip(keys, batch.column(5).to_pylist(), batch.column(7).to_pylist(), batch.column(8).to_pylist())):
+                if key != last:
+                    yield from close()
+                    last = key
+                ids.append(i)
+                sets.append(own[k].values.to_numpy(zero_copy_only=False).copy())
+                low.append(lo)
+                high.append(hi)
+        yield from close()
 
-    if ids.count() <= BROADCAST_IDS:
-        ids = F.broadcast(ids)
-    named = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(ids, "id", "left_semi")
-    return named.mapInArrow(sets, "id long, own array<long>")
+    return run, "a long, b long"
 
 
-def _dense_links(groups: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """Links within the dense groups: blocks by size band, products of block pairs."""
-    ratio = float(np.log(den / num)) if num < den else 1.0
-    member = groups.join(sets, "id").withColumn("size", F.size("own"))
-    member = member.withColumn("band", F.floor(F.log(F.col("size").cast("double")) / F.lit(ratio)).cast("int"))
+def _placed(groups: DataFrame, sizes: DataFrame, num: int, den: int) -> DataFrame:
+    """(id, at): the block pairs each document of the groups takes part in; light rows without sets."""
+    ratio = float(np.log(den / num)) * (1 + 1e-9) if num < den else 1.0  # a little wider, against rounding
+    member = groups.join(sizes, "id").withColumn("band", F.floor(F.log(F.col("size").cast("double")) / F.lit(ratio)).cast("int"))
     wide = member.groupBy("component", "band").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("blocks"))
     # a band's partner is the next band: sizes further apart can't reach the ratio
     after = wide.select("component", (F.col("band") - 1).alias("band"), F.col("blocks").alias("above"))
     before = wide.select("component", (F.col("band") + 1).alias("band"), F.col("blocks").alias("below"))
     plan = wide.join(after, ["component", "band"], "left").join(before, ["component", "band"], "left")
     member = member.join(plan, ["component", "band"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    key = lambda lo_band, lo, hi_band, hi: F.struct(lo_band.alias("lo_band"), lo.alias("lo"), hi_band.alias("hi_band"), hi.alias("hi"))
     band, block = F.col("band"), F.col("block")
 
-    def with_count(count, make):
-        return F.when(F.coalesce(count, F.lit(0)) > 0, F.transform(F.sequence(F.lit(0), count - 1), make)).otherwise(F.array().cast("array<struct<lo_band:int,lo:int,hi_band:int,hi:int>>"))
+    def place(lo_band, lo, hi_band, hi, in_low, in_high):
+        return F.struct(F.col("component").alias("component"), lo_band.alias("lo_band"), lo.alias("lo"), hi_band.alias("hi_band"), hi.alias("hi"), in_low.alias("in_low"), in_high.alias("in_high"))
+
+    kind = "array<struct<component:bigint,lo_band:int,lo:int,hi_band:int,hi:int,in_low:boolean,in_high:boolean>>"
 
+    def each(count, make):
+        return F.when(F.coalesce(count, F.lit(0)) > 0, F.transform(F.sequence(F.lit(0), count - 1), make)).otherwise(F.array().cast(kind))
+
+    yes, no = F.lit(True), F.lit(False)
     places = F.concat(
-        with_count(F.col("blocks"), lambda o: key(band, F.least(block, o), band, F.greatest(block, o))),
-        with_count(F.col("above"), lambda o: key(band, block, band + 1, o)),
-        with_count(F.col("below"), lambda o: key(band - 1, o, band, block)),
-    )
-    placed = member.select("component", "id", "own", "band", "block", F.explode(F.array_distinct(places)).alias("at"))
-    placed = placed.select(
-        "component", "at", "id", "own",
-        ((F.col("at.lo_band") == band) & (F.col("at.lo") == block)).alias("in_low"),
-        ((F.col("at.hi_band") == band) & (F.col("at.hi") == block)).alias("in_high"),
+        each(F.col("blocks"), lambda o: place(band, F.least(block, o), band, F.greatest(block, o), block <= o, block >= o)),
+        each(F.col("above"), lambda o: place(band, block, band + 1, o, yes, no)),
+        each(F.col("below"), lambda o: place(band - 1, o, band, block, no, yes)),
     )
-    product, schema = _forest_of_block(num, den)
-    return placed.groupBy("component", "at").applyInPandas(product, schema)
+    return member.select("id", places.alias("places"))
+
+
+def _group_links(docs: DataFrame, groups: DataFrame, sizes: DataFrame, n: int, num: int, den: int) -> DataFrame:
+    """Links within the candidate groups."""
+
+    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                found = [shingles(t, n) for t in part.column(1).to_pylist()]
+                yield pa.RecordBatch.from_arrays([part.column(0), _lists(found), part.column(2)], names=["id", "own", "places"])
+
+    placed = stored(_placed(groups, sizes, num, den), "shingle-places")
+    if placed.count() <= BROADCAST_IDS:
+        placed = F.broadcast(placed)
+    named = docs.select(F.col("doc_id").alias("id"), "text").join(placed, "id")
+    schema = named.select("id", F.array().cast("array<bigint>").alias("own"), "places").schema
+    rows = named.mapInArrow(sets, schema).select("id", "own", F.explode("places").alias("at"))
+    key = ["component", "lo_band", "lo", "hi_band", "hi"]
+    rows = rows.select(*[F.col(f"at.{k}").alias(k) for k in key], "id", "own", F.col("at.in_low").alias("in_low"), F.col("at.in_high").alias("in_high"))
+    run, schema = _products(num, den)
+    return rows.repartition(*key).sortWithinPartitions(*key).mapInArrow(run, schema)
 
 
 def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, hint_every: int = 16) -> DataFrame:
@@ -350,14 +372,9 @@ def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     found = stored(rows.repartition("h").sortWithinPartitions("h").mapInArrow(run, schema), "shingle-candidates")
 
     pairs = found.where("not dense").groupBy("a", "b").agg(F.count("*").alias("common"), F.min("need").alias("need")).where("common >= need").select("a", "b")
-    groups = components(found.where("dense").select("a", "b"))
-    pairs = stored(pairs, "shingle-pairs")
-    ids = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).union(groups.select("id")).distinct()
-    sets = stored(_sets_of(docs, ids, n), "shingle-sets")
-    left, right = sets.select(F.col("id").alias("a"), F.col("own").alias("own_a")), sets.select(F.col("id").alias("b"), F.col("own").alias("own_b"))
-    both = pairs.join(left, "a").join(right, "b").withColumn("common", F.size(F.array_intersect("own_a", "own_b")))
-    sparse = both.where(F.lit(den) * F.col("common") >= F.lit(num) * (F.size("own_a") + F.size("own_b") - F.col("common"))).select("a", "b")
-    links = sparse.union(_dense_links(groups, sets, num, den))
+    groups = components(pairs.union(found.where("dense").select("a", "b")))
+    sizes = seen.where("mark is not null").groupBy(F.col("doc_id").alias("id")).agg(F.max("n_shingles").alias("size"))
+    links = _group_links(docs, groups, sizes, n, num, den)
     reach = components(links).withColumnRenamed("id", "first")
     out = seen.select("doc_id", "n_shingles", "mark").join(classes, "mark", "left").join(reach, "first", "left")
     own = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "first", "doc_id"))
