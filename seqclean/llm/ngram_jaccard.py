@@ -6,8 +6,8 @@ shingles reaches num/den. Exact: no link is lost, whatever the group sizes.
 1. Every text becomes a set of 64-bit shingle hashes; documents with equal sets
    form one class, and only its smallest doc_id goes on.
 2. Under one global order of shingles (rare before frequent) two linking sets
-   share at least L of their first |A| - ceil(t|A|) + L shingles. These prefixes
-   are the sparse incidence rows that are shuffled, by shingle.
+   share at least L of their first |A| - ceil(t|A|) + L shingles, L growing with
+   the set. These prefixes are the sparse incidence rows that are shuffled, by shingle.
 3. A shingle column with few documents yields its pairs, cut by the size bound;
    a pair needs L common columns. A column with many documents yields a star
    of edges only. The components of both are the groups to look into.
@@ -18,7 +18,7 @@ shingles reaches num/den. Exact: no link is lost, whatever the group sizes.
    shipped once for each block pair it is in.
 5. Components of all links.
 
-The shingle order comes from counts on every 16th document. It is a hint that
+The shingle order comes from counts on every 8th document. It is a hint that
 only moves work: any order gives the same links.
 """
 
@@ -42,15 +42,15 @@ _PIECE = 1 << 20
 _POWERS: list[np.ndarray] = []
 
 #: A column of up to this many documents gives pairs, a longer one a star.
-DENSE_COLUMN = 32
-#: Common prefix columns asked of a pair.
-COMMON = 3
+DENSE_COLUMN = 64
+#: Common prefix columns asked of a pair: one in so many of the smaller set's shingles, 3 at least.
+COMMON_IN, COMMON = 16, 3
 #: Documents in a block of the product.
 BLOCK = 256
 #: n-gram columns in a slice of the product.
 SLICE = 4096
 #: Most entries of the order hint, 8 bytes each.
-FREQUENT = 1 << 17
+FREQUENT = 1 << 19
 #: Documents in candidate groups up to this many are broadcast (some 100 bytes each), beyond it they are shuffled.
 BROADCAST_IDS = 300_000
 
@@ -118,9 +118,14 @@ def _least_overlap(size: int, num: int, den: int) -> int:
     return -(-num * size // den)
 
 
+def _common(size, need):
+    """Columns that a document's prefix has beyond the shortest one; at most the overlap it needs anyway."""
+    return np.minimum(np.maximum(COMMON, -(-size // COMMON_IN)), need)
+
+
 def _prefix(own: np.ndarray, hint: np.ndarray, rank: np.ndarray, num: int, den: int) -> np.ndarray:
     need = _least_overlap(len(own), num, den)
-    length = len(own) - need + min(COMMON, need)
+    length = len(own) - need + int(_common(len(own), need))
     if len(hint) == 0:
         return own[:length]
     at = np.minimum(np.searchsorted(hint, own), len(hint) - 1)
@@ -143,15 +148,15 @@ def _order_hint(docs: DataFrame, n: int, every: int) -> tuple[np.ndarray, np.nda
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [shingles(t, n) for t in batch.column(0).to_pylist()]
-            for at in range(0, len(sets), 500):
-                h, c = np.unique(np.concatenate(sets[at : at + 500]), return_counts=True)
+            for at in range(0, batch.num_rows, 256):
+                sets = [shingles(t.as_py(), n) for t in batch.column(0).slice(at, 256)]
+                h, c = np.unique(np.concatenate(sets), return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(c)], names=["h", "c"])
 
     some = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).select("text")
     rows = (
         some.mapInArrow(count, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
-        .where("c >= 4").orderBy(F.desc("c"), "h").limit(FREQUENT).toPandas()
+        .where("c >= 3").orderBy(F.desc("c"), "h").limit(FREQUENT).toPandas()
     )
     h = rows["h"].to_numpy(dtype=np.int64).view(np.uint64)
     by_hash = np.argsort(h)
@@ -177,7 +182,7 @@ def _columns_to_pairs(num: int, den: int):
         keep = (den * low >= num * high) & (ids[i] != ids[j])
         if not keep.any():
             return None
-        need = np.minimum(COMMON, -(-num * low[keep] // den))
+        need = _common(low[keep], -(-num * low[keep] // den))
         return out(ids[i[keep]], ids[j[keep]], need, False)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -336,7 +341,7 @@ def _group_links(docs: DataFrame, groups: DataFrame, sizes: DataFrame, n: int, n
     return rows.repartition(*key).sortWithinPartitions(*key).mapInArrow(run, schema)
 
 
-def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, hint_every: int = 16) -> DataFrame:
+def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, hint_every: int = 8) -> DataFrame:
     """Classes of documents whose n-word shingle sets have a Jaccard similarity of num/den or more.
 
     ``docs`` needs doc_id and text; other columns are ignored, whatever their
@@ -354,8 +359,8 @@ def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
 
     def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
                 sizes, marks, prefixes = [], [], []
                 for text in part.column(1).to_pylist():
                     own = shingles(text, n)
