@@ -41,11 +41,12 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/seqclean-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    _at_end(spark, path)
+    gone_at_end(spark, path)
     return spark.read.schema(df.schema).parquet(path)
 
 
-def _at_end(spark: SparkSession, path: str) -> None:
+def gone_at_end(spark: SparkSession, path: str) -> None:
+    """Remove a folder of ours when the driver ends."""
     jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
 
     def remove() -> None:
