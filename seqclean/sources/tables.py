@@ -78,8 +78,8 @@ def reads_conversations(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def parents(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(child_epc, parent_epc): three to six cases a pallet."""
-    c = table(spark, sf_dir, "customer").select("c_custkey")
-    return c.select((F.col("c_custkey") * 10 + F.explode(F.sequence(F.lit(0), (2 + F.col("c_custkey") % 4).cast("int")))).alias("child_epc"), F.col("c_custkey").alias("parent_epc"))
+    c = table(spark, sf_dir, "customer").select("c_custkey", F.explode(F.sequence(F.lit(0), (2 + F.col("c_custkey") % 4).cast("int"))).alias("j"))
+    return c.select((F.col("c_custkey") * 10 + F.col("j")).alias("child_epc"), F.col("c_custkey").alias("parent_epc"))
 
 
 def reads_cases(pallets: DataFrame, parent: DataFrame) -> DataFrame:
