@@ -17,7 +17,7 @@ from .query import DerivedReads, Dim, ReadsQuery, rows_where
 
 @dataclass
 class Plan:
-    """A rewritten query. ``fetch`` gives the rows to cleanse from the reads, ``clean`` cleanses them."""
+    """A rewritten query. ``fetch`` gives the rows to cleanse; ``dealt`` tells that it leaves them dealt by cluster key."""
 
     kind: str
     query: ReadsQuery
@@ -27,6 +27,7 @@ class Plan:
     ec: Expr | None = None
     pushed: list[str] = field(default_factory=list)
     scans: int = 1
+    dealt: bool = False
     cost: float | None = None
 
     def to_clean(self) -> DataFrame:
@@ -35,7 +36,7 @@ class Plan:
 
     def cleaned(self) -> DataFrame:
         out = self.to_clean()
-        return apply_rules(out, self.rules) if self.rules else out
+        return apply_rules(out, self.rules, self.dealt) if self.rules else out
 
     def df(self) -> DataFrame:
         out = self.cleaned()
@@ -178,7 +179,7 @@ def rewrite_joinback(query: ReadsQuery, rules: list[Rule], use_ec: bool = False,
         same: Column = F.col(seq.ckey).eqNullSafe(F.col("__key")) if null_keys else F.col(seq.ckey) == F.col("__key")
         return source.join(keys, same, "left_semi")
 
-    return Plan("joinback_ec" if use_ec else "joinback", query, rules, fetch, query.where, ec, [d.name for d in dims], scans=2)
+    return Plan("joinback_ec" if use_ec else "joinback", query, rules, fetch, query.where, ec, [d.name for d in dims], 2, not null_keys and (ec is not None or not isinstance(query.reads, DerivedReads)))
 
 
 def joinback_candidates(query: ReadsQuery, rules: list[Rule], use_ec: bool = False) -> list[Plan]:

@@ -242,15 +242,18 @@ def apply_rule(df: DataFrame, rule: Rule, sort: bool = True) -> DataFrame:
     return Compiler(rule, df.columns).apply(presorted(df, rule.seq) if sort else df)
 
 
-def apply_rules(df: DataFrame, rules: list[Rule]) -> DataFrame:
+def apply_rules(df: DataFrame, rules: list[Rule], dealt: bool = False) -> DataFrame:
     """A chain in order: each rule sees the output of the one before; rows are dealt and sorted once.
 
-    A rule that changes keys, and one that has other keys than the rule before it, deals them again.
+    ``dealt``: a join below has dealt the rows by cluster key already, so they are only sorted. A rule that
+    changes keys, and one that has other keys than the rule before it, deals them again.
     """
     seq = None
     for rule in rules:
-        df = apply_rule(df, rule, sort=rule.seq != seq)
-        seq = None if rule.moves_rows else rule.seq
+        if rule.seq != seq:
+            df = df.sortWithinPartitions(*rule.seq.order) if dealt else presorted(df, rule.seq)
+        df = apply_rule(df, rule, sort=False)
+        seq, dealt = None if rule.moves_rows else rule.seq, False
     return df
 
 

@@ -169,7 +169,8 @@ def test_plan_shapes(spark):
     bare = rewrite_expanded(ReadsQuery(reads, q.where, [], lambda df: with_previous(df, src.EVENTS)), [wl.READER])
     assert plan_shape(bare.df())["sorts"] == plan_shape(expanded.cleaned())["sorts"] == 1 and plan_shape(bare.df())["windows"] == 2
     assert plan_shape(naive.df())["exchanges"] == plan_shape(expanded.df())["exchanges"]
-    assert plan_shape(joinback.cleaned())["sorts"] == 1
+    # the key join and the rules share one exchange of the reads; the other is the keys' own
+    assert plan_shape(joinback.cleaned())["sorts"] == 1 and plan_shape(joinback.cleaned())["exchanges"] == 2
     ts = ReadsQuery(spark.read.parquet(f"{SF}/events.parquet").selectExpr("event_id rid", "user_id epc", "event_id sk", "event_type biz_loc", "'r' reader"), "sk < 100")
     assert any("LessThan" in x for x in pushed_filters(rewrite_expanded(ts, [lib.duplicate(5)]).df()))
 
