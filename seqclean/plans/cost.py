@@ -38,6 +38,14 @@ class TableProfile:
         sample = reads.where(F.pmod(F.xxhash64(ckey), F.lit(share)) == 0) if share > 1 else reads
         return cls(sample, float(share), rows)
 
+    def key_selectivity(self, skey: str, low: int | None = None, high: int | None = None, buckets: int = 200) -> float:
+        """Share of rows whose sequence key lies in [low, high], from a histogram of equal counts."""
+        marks = self.sample.agg(F.percentile_approx(skey, [k / buckets for k in range(buckets + 1)], 10_000)).first()[0]
+        if not marks:
+            return 0.0
+        inside = sum((low is None or m >= low) and (high is None or m <= high) for m in marks)
+        return inside / len(marks)
+
 
 def estimate(plan: Plan, profile: TableProfile | None = None) -> float:
     """Abstract cost of a plan: its rows counted on the profile's sample and scaled."""
@@ -56,7 +64,7 @@ def estimate(plan: Plan, profile: TableProfile | None = None) -> float:
 
 def spark_estimate(df: DataFrame) -> int:
     """Spark's own estimate of a plan's output, bytes; a cross-check only."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def plan_shape(df: DataFrame) -> dict[str, int]:

@@ -56,3 +56,18 @@ class RuleCatalog:
             else:
                 live.pop(r["name"], None)
         return [parse_rule(x) for x in live.values()]
+
+
+def register_rules_function(spark: SparkSession, catalog: RuleCatalog, name: str = "rules_of") -> None:
+    """``SELECT * FROM rules_of('app', 'table')``: an application's rules in order, as a table function."""
+    from pyspark.sql.functions import udtf
+
+    live = {}
+    for r in catalog.history().select("app", "on_table").distinct().collect():
+        live[(r["app"], r["on_table"])] = [(k, x.name, render_rule(x)) for k, x in enumerate(catalog.rules_for(r["app"], r["on_table"]))]
+
+    class RulesOf:
+        def eval(self, app: str, on: str):
+            yield from live.get((app, on), [])
+
+    spark.udtf.register(name, udtf(RulesOf, returnType="position int, name string, rule string"))

@@ -155,6 +155,7 @@ def test_candidates_and_choice(spark):
     # without a push the expanded plan cleanses more rows than the sequences that matter hold
     assert rewrite_joinback(corr, [wl.READER], dims=[d for d in corr.dims if d.where]).to_clean().count() < bare.to_clean().count()
     assert check_unique(corr.dims[2]) and TableProfile.of(q1.source(), "epc", 2000).factor == 5
+    assert abs(TableProfile.of(q1.source(), "epc").key_selectivity("sk", high=micros(wl.T1[10])) - 0.1) < 0.02
 
 
 def test_plan_shapes(spark):

@@ -8,7 +8,7 @@ from seqclean.functions.expr import ParseError, parse
 from seqclean.operators.independent import interpret, interpret_frame, selfjoin_duplicate, selfjoin_reader
 from seqclean.rules import Rule, RuleError, apply_rule, apply_rules, parse_rule, render_rule
 from seqclean.rules import library as lib
-from seqclean.rules.catalog import RuleCatalog
+from seqclean.rules.catalog import RuleCatalog, register_rules_function
 from seqclean.rules.compile import RuleTemplate
 
 SCHEMA = "rid long, epc long, sk long, biz_loc string, reader string, is_pallet int"
@@ -164,3 +164,5 @@ def test_catalog(spark, tmp_path):
     cat.drop("a", "reader", "reads")
     cat.add("a", first, columns)
     assert cat.rules_for("a", "reads") == [second, first] and cat.history("a").count() == 4
+    register_rules_function(spark, cat)
+    assert [r["name"] for r in spark.sql("SELECT * FROM rules_of('a', 'reads') ORDER BY position").collect()] == ["cycle", "reader"]

@@ -41,8 +41,10 @@ def test_sweep_oracle(spark, con):
 
 
 def test_queries_without_sql(spark):
-    assert {n for n in workloads.QUERIES if n not in workloads.ORACLE_SQL} == {"rule_catalog_dump", "explain_choice", "injected_recovery"}
+    assert {n for n in workloads.QUERIES if n not in workloads.ORACLE_SQL} == {"rule_catalog_dump", "explain_choice", "injected_recovery", "answers_by_dirtiness"}
     assert workloads.rule_catalog_dump(spark, SF).count() == 4
+    found = workloads.answers_by_dirtiness(spark, SF).collect()
+    assert all((r["answer_difference"] > 0) == (r["strategy"] == "dirty") for r in found) and len(found) == 12
     got = {r["kind"]: r for r in workloads.injected_recovery(spark, SF).collect()}
     assert got["duplicate"]["recovered"] >= 0.9 * got["duplicate"]["injected"] and got["reader"]["recovered"] >= 0.9 * got["reader"]["injected"]
 
