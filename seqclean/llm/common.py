@@ -3,9 +3,13 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
+import gc
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -32,6 +36,35 @@ def shared_dir(spark: SparkSession) -> str:
     return f"file://{_OWN_DIRS[0]}"
 
 
+#: Rows that go to a Python worker at a time; texts may be long, and two workers share an executor's memory.
+BATCH_ROWS = 1_000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Let Arrow batches hold BATCH_ROWS rows at most. A run-time setting; a lower one stays."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(name))
+    if now <= 0 or now > BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
+
+
+def released(rows: Iterator) -> Iterator:
+    """The same batches; at the end of a task the worker gives unused memory back, for it lives on beside others."""
+    yield from rows
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except AttributeError:  # another C library
+        pass
+
+
+def map_arrow(df: DataFrame, function, schema) -> DataFrame:
+    """``mapInArrow`` with small batches, whose workers release memory after each task."""
+    small_batches(df.sparkSession)
+    return df.mapInArrow(lambda batches: released(function(batches)), schema)
+
+
 def stored(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` as a Parquet table in the shared folder and read it again.
 
@@ -62,8 +95,3 @@ def gone_at_end(spark: SparkSession, path: str) -> None:
 def in_crc_fold(id_col: str, modulus: int, remainder: int) -> Column:
     """crc32 of the id's decimal text, modulo ``modulus``, equals ``remainder``."""
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % modulus == remainder, F.lit(False))
-
-
-def parallel(df: DataFrame, *keys: str) -> DataFrame:
-    """Deal rows evenly by a hash of ``keys`` where the source has few partitions."""
-    return df.repartition(*keys) if keys else df

@@ -21,13 +21,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe_chunks import _byte_alphabet, _read, _Shared
+from .common import map_arrow
 
 # Pattern of byte-level pre-tokenisation (fixed value).
 PRE_TOKEN = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
 #: Documents whose pre-tokens may enter the table, and entries taken from them.
-SAMPLE_DOCS, SAMPLE_ENTRIES = 2_000, 65_536
+SAMPLE_DOCS, SAMPLE_ENTRIES = 1_000, 32_768
 #: Entries of a worker's cache; a full cache starts anew.
-CACHE = 400_000
+CACHE = 200_000
 #: Characters of a text whose pre-tokens are held at a time, roughly.
 PIECE = 1 << 20
 #: Characters after which a token run is counted by the library instead of the cache.
@@ -103,7 +104,7 @@ class TokenCounter:
 
 
 def length_table(docs: DataFrame, tokenizer_json: str) -> LengthTable:
-    """The first tier: whole-vocabulary pre-tokens, and the most frequent ones of at most SAMPLE_DOCS documents."""
+    """The first tier: whole-vocabulary pre-tokens, and the most frequent ones of about SAMPLE_DOCS documents."""
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_str(tokenizer_json)
@@ -122,15 +123,20 @@ def length_table(docs: DataFrame, tokenizer_json: str) -> LengthTable:
         seen: Counter[str] = Counter()
         for batch in batches:
             for text in batch.column(0):
-                seen.update(p for p in PRE_TOKEN.findall((text.as_py() or "")[:PIECE]) if len(p) <= LONG)
-        top = seen.most_common(SAMPLE_ENTRIES)
+                seen.update(p for p in PRE_TOKEN.findall(text.as_py() or "") if len(p) <= LONG)
+        top = [(k, c) for k, c in seen.most_common(SAMPLE_ENTRIES) if c > 1]
         yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in top], pa.string()), pa.array([c for _, c in top], pa.int64())], names=["pre", "c"])
 
-    some = docs.select("text").limit(SAMPLE_DOCS).mapInArrow(often, "pre string, c long")
-    top = some.groupBy("pre").agg(F.sum("c").alias("c")).where("c > 1").orderBy(F.desc("c"), "pre").limit(SAMPLE_ENTRIES)
-    for pre in top.select("pre").toPandas()["pre"]:
+    # a hash picks about SAMPLE_DOCS documents where they lie; their counts meet on the driver, bounded by the sample
+    share = max(1, docs.count() // SAMPLE_DOCS)
+    some = docs.where(F.pmod(F.xxhash64("text"), F.lit(share)) == 0).select("text")
+    counts: Counter[str] = Counter()
+    for r in map_arrow(some, often, "pre string, c long").collect():
+        counts[r["pre"]] += r["c"]
+    alphabet = _byte_alphabet()
+    for pre, _ in counts.most_common(SAMPLE_ENTRIES):
         if pre not in lengths:
-            lengths[pre] = len(tok.model.tokenize("".join(_byte_alphabet()[b] for b in pre.encode())))
+            lengths[pre] = len(tok.model.tokenize("".join([alphabet[b] for b in pre.encode()])))
     return LengthTable(lengths)
 
 
@@ -158,5 +164,5 @@ def token_counts(docs: DataFrame, tokenizer_path: str, limit: int = 1024) -> Dat
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), batch.column(2)], names=["doc_id", "n_tokens", "n_bytes"])
 
     sized = rows.select("doc_id", "text", F.octet_length(F.coalesce("text", F.lit(""))).cast("long").alias("n_bytes"))
-    found = sized.mapInArrow(run, "doc_id long, n_tokens long, n_bytes long")
+    found = map_arrow(sized, run, "doc_id long, n_tokens long, n_bytes long")
     return found.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
