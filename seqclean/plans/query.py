@@ -63,12 +63,17 @@ class DerivedReads:
 
 @dataclass
 class ReadsQuery:
-    """``finish`` over the filtered reads joined with the dimensions."""
+    """``finish`` over the filtered reads joined with the dimensions.
+
+    ``time_col``: a timestamp column whose microseconds are the sequence key. Bounds on the key are then
+    repeated on it, which a scan can use to skip files and row groups.
+    """
 
     reads: DataFrame | DerivedReads
     where: Expr | str = TRUE
     dims: list[Dim] = field(default_factory=list)
     finish: Callable[[DataFrame], DataFrame] = lambda df: df
+    time_col: str | None = None
 
     def __post_init__(self):
         if isinstance(self.where, str):

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..functions.expr import TRUE, Cmp, Col, Expr, dnf, refs_of, to_sql
 from ..rules.ast import Rule
 from ..rules.compile import apply_rules
-from .context import Need, need_closure, push_safe, relaxed, residual, to_expr
+from .context import Need, need_closure, need_of, push_safe, relaxed, residual, to_expr
 from .query import DerivedReads, Dim, ReadsQuery, rows_where
 
 
@@ -55,10 +55,30 @@ class Plan:
         return "\n".join(lines)
 
 
+def in_need(reads: DataFrame, need: Need, skey: str, time_col: str | None) -> DataFrame:
+    """The rows of a need; its outer bounds also on the stored time, where Spark can push them to the scan."""
+    out = reads.where(rows_where(to_expr(need, skey)))
+    if time_col is None or not need:
+        return out
+    stored = reads.schema[time_col].dataType
+    low = None if any(r.low is None for r in need) else min(r.low for r in need)
+    high = None if any(r.high is None for r in need) else max(r.high for r in need)
+    if low is not None:
+        out = out.where(F.col(time_col) >= F.timestamp_micros(F.lit(low)).cast(stored))
+    if high is not None:
+        out = out.where(F.col(time_col) <= F.timestamp_micros(F.lit(high)).cast(stored))
+    return out
+
+
+def _asked(query: ReadsQuery, reads: DataFrame, skey: str = "sk") -> DataFrame:
+    """The rows the query's own filter asks for."""
+    return in_need(reads, need_of(query.where, skey), skey, query.time_col) if query.where != TRUE else reads
+
+
 def rewrite_dirty(query: ReadsQuery) -> Plan:
     """Baseline: the query as it stands, over uncleansed reads. Its answer may be wrong."""
-    bare = ReadsQuery(query.dirty_source(), query.where, query.dims, query.finish)
-    return Plan("dirty", bare, [], lambda r: r.where(rows_where(query.where)) if query.where != TRUE else r, TRUE, query.where)
+    bare = ReadsQuery(query.dirty_source(), query.where, query.dims, query.finish, query.time_col)
+    return Plan("dirty", bare, [], lambda r: _asked(query, r), TRUE, query.where)
 
 
 def rewrite_naive(query: ReadsQuery, rules: list[Rule]) -> Plan:
@@ -68,7 +88,7 @@ def rewrite_naive(query: ReadsQuery, rules: list[Rule]) -> Plan:
 
 def rewrite_pushdown_unsafe(query: ReadsQuery, rules: list[Rule]) -> Plan:
     """The filter pushed below cleansing as it is: cheap and wrong. For tests and measurements only."""
-    return Plan("unsafe", query, rules, lambda r: r.where(rows_where(query.where)) if query.where != TRUE else r, TRUE, query.where)
+    return Plan("unsafe", query, rules, lambda r: _asked(query, r), TRUE, query.where)
 
 
 def materialize_eager(reads: DataFrame, rules: list[Rule], table: str, buckets: int = 16) -> DataFrame:
@@ -83,8 +103,8 @@ def materialize_eager(reads: DataFrame, rules: list[Rule], table: str, buckets:
 
 def rewrite_eager(query: ReadsQuery, stored: DataFrame) -> Plan:
     """Baseline: the query over reads that were cleansed and stored before."""
-    bare = ReadsQuery(stored.drop("read_date"), query.where, query.dims, query.finish)
-    return Plan("eager", bare, [], lambda r: r.where(rows_where(query.where)) if query.where != TRUE else r, TRUE, query.where)
+    bare = ReadsQuery(stored.drop("read_date"), query.where, query.dims, query.finish, query.time_col)
+    return Plan("eager", bare, [], lambda r: _asked(query, r), TRUE, query.where)
 
 
 def _carried(rule: Rule, column: str) -> bool:
@@ -122,7 +142,7 @@ def rewrite_expanded(query: ReadsQuery, rules: list[Rule], relax: str = "auto",
     ec = to_expr(need, seq.skey)
 
     def fetch(reads: DataFrame) -> DataFrame:
-        out = reads.where(rows_where(ec))
+        out = in_need(reads, need, seq.skey, query.time_col)
         for d in dims:
             out = out.join(d.keys(), d.reads_key, "left_semi")
         return out
@@ -147,7 +167,7 @@ def relevant_keys(reads: DataFrame, query: ReadsQuery, rules: list[Rule], dims:
     """Cluster keys of the sequences with a read that may be in the answer; reads only what the test needs."""
     seq = rules[0].seq
     safe: Need = push_safe(query.where, rules, seq.skey)
-    out = reads.where(rows_where(to_expr(safe, seq.skey)))
+    out = in_need(reads, safe, seq.skey, query.time_col)
     for d in dims:
         out = out.join(d.keys(), d.reads_key, "left_semi")
     return out.select(seq.ckey).distinct()
@@ -172,7 +192,7 @@ def rewrite_joinback(query: ReadsQuery, rules: list[Rule], use_ec: bool = False,
 
     def fetch(reads: DataFrame) -> DataFrame:
         keys = relevant_keys(reads, query, rules, dims)
-        source = reads.where(rows_where(ec)) if ec is not None else reads
+        source = in_need(reads, need, seq.skey, query.time_col) if ec is not None else reads
         if isinstance(query.reads, DerivedReads) and ec is None:
             return query.reads.restricted(keys, seq.ckey)
         keys = keys.withColumnRenamed(seq.ckey, "__key").hint("shuffle_hash")

@@ -172,6 +172,8 @@ def test_plan_shapes(spark):
     assert plan_shape(naive.df())["exchanges"] == plan_shape(expanded.df())["exchanges"]
     # the key join and the rules share one exchange of the reads; the other is the keys' own
     assert plan_shape(joinback.cleaned())["sorts"] == 1 and plan_shape(joinback.cleaned())["exchanges"] == 2
+    # bounds on the key reach the scan through the stored time; the key finder reads two columns only
+    assert any("LessThanOrEqual(ts" in x for x in pushed_filters(expanded.df())) and any("LessThanOrEqual(ts" in x for x in pushed_filters(joinback.df()))
     ts = ReadsQuery(spark.read.parquet(f"{SF}/events.parquet").selectExpr("event_id rid", "user_id epc", "event_id sk", "event_type biz_loc", "'r' reader"), "sk < 100")
     assert any("LessThan" in x for x in pushed_filters(rewrite_expanded(ts, [lib.duplicate(5)]).df()))
 
