@@ -24,10 +24,12 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import map_arrow
+
 #: Characters the rolling hash sees, and the mean chunk length is 1 / density.
 WINDOW, DENSITY_BITS = 8, 8
 #: Entries of the worker's caches; a full cache starts anew.
-CHUNKS, WORDS = 60_000, 400_000
+CHUNKS, WORDS = 12_000, 120_000
 #: Characters of a text that are cut and encoded at a time.
 PIECE = 1 << 19
 
@@ -223,7 +225,7 @@ def bpe_digests(docs: DataFrame, tokenizer_path: str) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return map_arrow(rows, run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def bpe_encode_decode(docs: DataFrame, tokenizer_path: str) -> DataFrame:
@@ -240,4 +242,4 @@ def bpe_encode_decode(docs: DataFrame, tokenizer_path: str) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([part.column(0), ids, pa.array([coder.decode(t) for t in texts], pa.string())], names=["doc_id", "ids", "decoded"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, ids array<int>, decoded string")
+    return map_arrow(rows, run, "doc_id long, ids array<int>, decoded string")

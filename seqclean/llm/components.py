@@ -9,9 +9,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import shared_dir
+from .common import map_arrow, shared_dir
 
-_FOREST_EDGES = 500_000
+_FOREST_EDGES = 200_000
 
 
 def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -57,12 +57,13 @@ def components(edges: DataFrame) -> DataFrame:
     """
     shared_dir(edges.sparkSession)
     left = (
-        edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b"))
-        .where("a is not null and b is not null and a <> b")
-        .mapInArrow(_forest, "a long, b long")
+        map_arrow(
+            edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).where("a is not null and b is not null and a <> b"),
+            _forest, "a long, b long",
+        )
         .distinct()
         .checkpoint()
-    )
+    )
     labels = None
     while not left.isEmpty():
         both = left.union(left.select(F.col("b").alias("a"), F.col("a").alias("b")))

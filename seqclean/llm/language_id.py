@@ -20,14 +20,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import in_crc_fold
+from .common import in_crc_fold, map_arrow
 
 #: Dimensions of the vectors, letters of an n-gram.
 DIMENSIONS, GRAM = 1024, 3
 #: Training texts taken of a language, at most about so many.
 TRAIN_PER_LANGUAGE = 1_500
-#: Code points of a text handled at a time, and texts in a product.
-PIECE, TEXTS = 1 << 20, 64
+#: Code points of a text handled at a time; texts and n-grams in a product.
+PIECE, TEXTS, GRAMS = 1 << 20, 64, 2_048
 
 _LETTER_VECTORS: dict[int, np.ndarray] = {}
 _FOLD: list[np.ndarray] = []
@@ -106,11 +106,11 @@ def text_vectors(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         grams, at = np.unique(np.concatenate([g for g, _ in found]), return_inverse=True)
         row = np.repeat(np.arange(len(texts)), [len(g) for g, _ in found])
         value = np.concatenate([c for _, c in found]).astype(np.float32)
-        for start in range(0, len(grams), 8192):
-            part = (at >= start) & (at < start + 8192)
-            dense = np.zeros((len(texts), min(8192, len(grams) - start)), dtype=np.float32)
+        for start in range(0, len(grams), GRAMS):
+            part = (at >= start) & (at < start + GRAMS)
+            dense = np.zeros((len(texts), min(GRAMS, len(grams) - start)), dtype=np.float32)
             dense[row[part], at[part] - start] = value[part]
-            out += dense @ gram_vectors(grams[start : start + 8192]).astype(np.float32)
+            out += dense @ gram_vectors(grams[start : start + GRAMS]).astype(np.float32)
         norm = np.linalg.norm(out, axis=1)
         out[norm > 0] /= norm[norm > 0][:, None]
     return out, has
@@ -139,7 +139,7 @@ def train_profiles(labelled: DataFrame) -> dict[str, np.ndarray]:
         if sums:
             yield pa.RecordBatch.from_arrays([pa.array(list(sums)), pa.array([v.tolist() for v in sums.values()], pa.list_(pa.float64()))], names=["lang", "v"])
 
-    parts = some.mapInArrow(bundle, "lang string, v array<double>")
+    parts = map_arrow(some, bundle, "lang string, v array<double>")
     summed = parts.select("lang", F.posexplode("v").alias("at", "x")).groupBy("lang", "at").agg(F.sum("x").alias("x"))
     rows = summed.groupBy("lang").agg(F.sort_array(F.collect_list(F.struct("at", "x"))).alias("v")).orderBy("lang").collect()
     out = {}
@@ -152,7 +152,7 @@ def train_profiles(labelled: DataFrame) -> dict[str, np.ndarray]:
 
 
 def predict_language(docs: DataFrame, profiles: dict[str, np.ndarray]) -> DataFrame:
-    """Adds lang_pred and score (the cosine, 0 to 1) to (doc_id, text, and any ``keep`` columns).
+    """Adds lang_pred and score (the cosine, 0 to 1) to ``docs``, which has a text.
 
     A null text, or one without a letter, is ``und`` with score 0; so is every text
     if no language was learned. Ties go to the first language by name. All input
@@ -178,7 +178,7 @@ def predict_language(docs: DataFrame, profiles: dict[str, np.ndarray]) -> DataFr
                 yield pa.RecordBatch.from_arrays([*part.columns, pred, pa.array(score, pa.float64())], names=[*part.schema.names, "lang_pred", "score"])
 
     schema = T.StructType([*kept.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
-    return kept.mapInArrow(run, schema)
+    return map_arrow(kept, run, schema)
 
 
 def identify_languages(docs: DataFrame, modulus: int = 4, remainder: int = 2) -> DataFrame:

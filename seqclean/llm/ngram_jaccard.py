@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import map_arrow, stored
 from .components import components
 
 _SPACE = np.zeros(256, dtype=bool)
@@ -155,7 +155,7 @@ def _order_hint(docs: DataFrame, n: int, every: int) -> tuple[np.ndarray, np.nda
 
     some = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).select("text")
     rows = (
-        some.mapInArrow(count, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
+        map_arrow(some, count, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
         .where("c >= 3").orderBy(F.desc("c"), "h").limit(FREQUENT).toPandas()
     )
     h = rows["h"].to_numpy(dtype=np.int64).view(np.uint64)
@@ -334,11 +334,11 @@ def _group_links(docs: DataFrame, groups: DataFrame, sizes: DataFrame, n: int, n
         placed = F.broadcast(placed)
     named = docs.select(F.col("doc_id").alias("id"), "text").join(placed, "id")
     schema = named.select("id", F.array().cast("array<bigint>").alias("own"), "places").schema
-    rows = named.mapInArrow(sets, schema).select("id", "own", F.explode("places").alias("at"))
+    rows = map_arrow(named, sets, schema).select("id", "own", F.explode("places").alias("at"))
     key = ["component", "lo_band", "lo", "hi_band", "hi"]
     rows = rows.select(*[F.col(f"at.{k}").alias(k) for k in key], "id", "own", F.col("at.in_low").alias("in_low"), F.col("at.in_high").alias("in_high"))
     run, schema = _products(num, den)
-    return rows.repartition(*key).sortWithinPartitions(*key).mapInArrow(run, schema)
+    return map_arrow(rows.repartition(*key).sortWithinPartitions(*key), run, schema)
 
 
 def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, hint_every: int = 8) -> DataFrame:
@@ -369,12 +369,12 @@ def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
                     prefixes.append(_prefix(own, *hint.value, num, den) if len(own) else own)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(marks, pa.binary()), _lists(prefixes)], names=["doc_id", "n_shingles", "mark", "prefix"])
 
-    seen = stored(docs.mapInArrow(profile, "doc_id long, n_shingles long, mark binary, prefix array<long>"), "shingle-prefixes")
+    seen = stored(map_arrow(docs, profile, "doc_id long, n_shingles long, mark binary, prefix array<long>"), "shingle-prefixes")
     classes = seen.where("mark is not null and doc_id is not null").groupBy("mark").agg(F.min("doc_id").alias("first"))
     heads = seen.where("mark is not null").join(classes.select(F.col("first").alias("doc_id")).distinct(), "doc_id", "left_semi")
     rows = heads.select(F.explode("prefix").alias("h"), "doc_id", "n_shingles")
     run, schema = _columns_to_pairs(num, den)
-    found = stored(rows.repartition("h").sortWithinPartitions("h").mapInArrow(run, schema), "shingle-candidates")
+    found = stored(map_arrow(rows.repartition("h").sortWithinPartitions("h"), run, schema), "shingle-candidates")
 
     pairs = found.where("not dense").groupBy("a", "b").agg(F.count("*").alias("common"), F.min("need").alias("need")).where("common >= need").select("a", "b")
     groups = components(pairs.union(found.where("dense").select("a", "b")))

@@ -21,7 +21,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import gone_at_end, shared_dir, stored
+from .common import gone_at_end, map_arrow, shared_dir, stored
 
 # Magic number of the leading frame in the public WARC-Zstandard format (fixed value).
 DICTIONARY_FRAME = 0x184D2A5D
@@ -154,7 +154,7 @@ def write_archives(pages: DataFrame, folder: str, least_bytes: int = 0) -> DataF
         names, records, sizes = zip(*done) if done else ((), (), ())
         yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array(records, pa.int64()), pa.array(sizes, pa.int64())], names=["name", "records", "bytes"])
 
-    return stored(records.mapInArrow(write, "name string, records long, bytes long"), "warc-files")
+    return stored(map_arrow(records, write, "name string, records long, bytes long"), "warc-files")
 
 
 def read_records(fs: pyarrow.fs.FileSystem, path: str) -> Iterator[tuple[dict[str, str], bytes]]:
@@ -234,7 +234,7 @@ def read_archives(files: DataFrame, folder: str) -> DataFrame:
                 if rows:
                     yield batch_of(rows)
 
-    return files.select("name").mapInArrow(read, "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    return map_arrow(files.select("name"), read, "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long")
 
 
 def archive_round_trip(pages: DataFrame, least_bytes: int = 0, folder: str | None = None) -> DataFrame:
