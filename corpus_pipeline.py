@@ -18,7 +18,7 @@ from seqclean.llm.pii_surrogates import replace_pii
 from seqclean.llm.registry import SURROGATE_KEY
 
 #: Cosine below which a text is in none of the learned languages.
-LEAST_COSINE = 0.1
+LEAST_COSINE = 0.03
 #: Near copies: words of a shingle, similarity as a fraction.
 NEAR_WORDS, NEAR = 5, (80, 100)
 
