@@ -237,7 +237,9 @@ def later_attempts(docs: DataFrame, key: str) -> DataFrame:
         made = df.withColumn("made", surrogates(entity, key, lambda x: F.col("attempt"))[0])
         return made.select("kind", "norm", "e", "attempt", normal_form(F.col("kind"), F.col("made")).alias("made"))
 
-    settled = stored(with_made(real.withColumn("attempt", F.lit(0))), "surrogates")
+    # few bytes but many computations a row: dealt over all tasks, which run-time coalescing would undo without a number
+    tasks = int(real.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    settled = stored(with_made(real.withColumn("attempt", F.lit(0)).repartition(tasks, "norm")), "surrogates")
     late = None
     while True:
         twice = settled.groupBy("kind", "made").agg(F.count("*").alias("n"), F.min(F.struct("attempt", "norm")).alias("keeps")).where("n > 1")
