@@ -54,8 +54,8 @@ def op6_token_counts(spark, sf_dir):
 
 
 def op7_url_filter(spark, sf_dir):
-    rules = spark.createDataFrame(URL_RULES, "host string, path string, verdict string")
-    listed = spark.createDataFrame([(u,) for u in LISTED_URLS], "key string")
+    rules = spark.sql(f"SELECT * FROM VALUES {', '.join(map(str, URL_RULES))} AS r(host, path, verdict)")
+    listed = spark.sql(f"SELECT * FROM VALUES {', '.join(repr(u) for u in LISTED_URLS)} AS l(key)")
     return judge_urls(table(spark, sf_dir, "pages"), rules, listed)
 
 
