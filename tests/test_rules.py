@@ -48,7 +48,7 @@ def test_strict_bounds_ties_and_nulls(spark):
 def test_missing_reads(spark):
     m = MIN
     data = rows((1, 0, "A", "r", 1), (1, m, "A", "c", 0), (1, 10 * m, "B", "r", 1), (1, 20 * m, "C", "r", 1), (1, 21 * m, "C", "c", 0), (2, 0, "A", "r", 1))
-    flagged = out(spark, data, [lib.missing_flag(5 * m)], ("rid", "has_case_nearby"))
+    flagged = out(spark, data, [lib.missing_flag(5 * m)], ("rid", "case_beside"))
     assert flagged == [(0, 1), (1, 0), (2, 0), (3, 1), (4, 0), (5, 0)]
     assert [r for r, _ in out(spark, data, [lib.missing_flag(5 * m), lib.missing_keep()])] == [1, 2, 4]
 

@@ -61,4 +61,4 @@ def test_pinned_supply_counts(spark):
     full = workloads.QUERIES["sc_missing_full"](spark, SF)
     assert full.where("is_pallet = 0").count() == 3988 and full.where("is_pallet = 1").count() == 472
     flagged = workloads.QUERIES["sc_missing_flag"](spark, SF)
-    assert flagged.where("is_pallet = 1").count() == 4428 and flagged.where("is_pallet = 1 and has_case_nearby = 0").count() == 480
+    assert flagged.where("is_pallet = 1").count() == 4428 and flagged.where("is_pallet = 1 and case_beside = 0").count() == 480
