@@ -1,4 +1,4 @@
-"""Connected components of a distributed edge list by contraction to the smallest neighbour."""
+"""Connected components of a distributed edge list by random contraction."""
 
 from __future__ import annotations
 
@@ -48,9 +48,9 @@ def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def components(edges: DataFrame) -> DataFrame:
     """``edges`` (a, b: long) to (id, component), component being the smallest id reachable.
 
-    Each round maps every vertex to the smallest id in its closed neighbourhood,
-    follows that map twice, and contracts the edges; a vertex that is the
-    smallest of its component never moves, so the last label is that minimum.
+    Each round gives every vertex a random rank, maps it to the lowest-ranked vertex of its closed
+    neighbourhood, follows that map twice more, and contracts the edges. Ranks are hashes that change by
+    round, so that a long chain shrinks by a constant factor each time whatever its numbering.
     Rows with a null end are ignored; vertices without edges are not returned.
     Edges between already joined vertices vanish, which bounds the work by the
     shrinking edge list. Nothing is collected but the count of edges left.
@@ -64,10 +64,13 @@ def components(edges: DataFrame) -> DataFrame:
         .distinct()
         .checkpoint()
     )
-    labels = None
+    labels, turn = None, 0
     while not left.isEmpty():
+        turn += 1
         both = left.union(left.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        near = both.groupBy(F.col("a").alias("id")).agg(F.min("b").alias("low")).select("id", F.least("id", "low").alias("low"))
+        ranked = lambda c: F.struct(F.xxhash64(F.lit(turn), F.col(c)).alias("rank"), F.col(c).alias("v"))  # noqa: B023, E731
+        near = both.groupBy(F.col("a").alias("id")).agg(F.min(ranked("b")).alias("best"))
+        near = near.select("id", F.least(ranked("id"), F.col("best"))["v"].alias("low")).checkpoint()
         jump = near.select(F.col("id").alias("low"), F.col("low").alias("lower"))
         near = near.join(jump, "low").select("id", F.col("lower").alias("low"))
         near = near.join(jump, "low").select("id", F.col("lower").alias("low")).checkpoint()
@@ -88,4 +91,5 @@ def components(edges: DataFrame) -> DataFrame:
         )
     if labels is None:
         return left.select(F.col("a").alias("id"), F.col("b").alias("component"))
-    return labels
+    least = labels.groupBy("component").agg(F.min("id").alias("least"))
+    return labels.join(least, "component").select("id", F.col("least").alias("component"))
