@@ -14,15 +14,17 @@ sys.path.insert(0, str(Path(__file__).resolve().parents[1]))
 import bench  # noqa: E402
 from seqclean import datagen  # noqa: E402
 from seqclean import workloads as wl  # noqa: E402
-from seqclean.plans import ReadsQuery  # noqa: E402
-from seqclean.plans.cost import answer_diff, plan_shape, time_plan  # noqa: E402
+from seqclean.plans import ReadsQuery, expanded_candidates, joinback_candidates  # noqa: E402
+from seqclean.plans.cost import answer_diff, estimate, plan_shape, time_plan  # noqa: E402
 from seqclean.sources import tables as src  # noqa: E402
 
 
-def point(what: str, query: ReadsQuery, rules, how: str, truth=None, **at) -> None:
-    try:
-        plan = wl.rewritten(query, rules, how)
-    except ValueError:
+def point(what: str, query: ReadsQuery, rules, how: str, truth=None, /, **at) -> None:
+    # of the candidates with 0, 1, ... dimensions below cleansing, the one of least estimated cost
+    best = {"expanded": expanded_candidates, "joinback": joinback_candidates}.get(how)
+    plans = best(query, rules) if best else [wl.rewritten(query, rules, how)]
+    plan = min(plans, key=estimate, default=None)
+    if plan is None:
         print(json.dumps({"sweep": what, **at, "strategy": how, "feasible": False}), flush=True)
         return
     found = plan.df()
