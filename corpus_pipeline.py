@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from seqclean.llm.bpe_chunks import bpe_digests
 from seqclean.llm.common import stored, table
-from seqclean.llm.decontaminate import decontaminate
+from seqclean.llm.decontaminate import BROADCAST_IDS, decontaminate
 from seqclean.llm.language_id import predict_language, train_profiles
 from seqclean.llm.ngram_jaccard import ngram_jaccard_join
 from seqclean.llm.pii_surrogates import replace_pii
@@ -35,10 +35,19 @@ def near_copy_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
     Documents whose shingle set is empty are no copies of each other; rows that repeat a doc_id go but for one.
     """
-    classes = ngram_jaccard_join(docs, NEAR_WORDS, *NEAR)
-    first = classes.where("doc_id is null or doc_id = component_id").select("doc_id").distinct()
-    named = docs.dropDuplicates(["doc_id"]).where("doc_id is not null").join(first, "doc_id", "left_semi")
-    return named.select(docs.columns).unionByName(docs.where("doc_id is null"))
+    classes = stored(ngram_jaccard_join(docs, NEAR_WORDS, *NEAR).where("doc_id is not null"), "near-classes")
+    gone = _ids(classes.where("doc_id <> component_id"), "near-copies")
+    again = _ids(classes.groupBy("doc_id").count().where("count > 1"), "repeated-ids")
+    # texts are dealt anew only where an id repeats or where the ids that go are too many to be sent to all
+    kept = docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    once = kept.join(again, "doc_id", "left_anti").select(docs.columns)
+    return once.unionByName(kept.join(again, "doc_id", "left_semi").select(docs.columns).dropDuplicates(["doc_id"]))
+
+
+def _ids(rows: DataFrame, name: str) -> DataFrame:
+    """Distinct doc_id, broadcast up to BROADCAST_IDS (8 bytes each)."""
+    ids = stored(rows.select("doc_id").distinct(), name)
+    return F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

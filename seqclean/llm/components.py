@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 from .common import map_arrow, shared_dir
 
 _FOREST_EDGES = 200_000
+#: Rounds that rank vertices by id.
+PLAIN_ROUNDS = 4
 
 
 def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -48,9 +50,10 @@ def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def components(edges: DataFrame) -> DataFrame:
     """``edges`` (a, b: long) to (id, component), component being the smallest id reachable.
 
-    Each round gives every vertex a random rank, maps it to the lowest-ranked vertex of its closed
-    neighbourhood, follows that map twice more, and contracts the edges. Ranks are hashes that change by
-    round, so that a long chain shrinks by a constant factor each time whatever its numbering.
+    Each round maps every vertex to the lowest-ranked vertex of its closed neighbourhood, follows that
+    map twice more, and contracts the edges. The rank is the id itself at first, which ends the
+    shallow graphs of near copies in a round or two; after PLAIN_ROUNDS it is a hash that changes by round, so
+    that a long chain shrinks by a constant factor each time whatever its numbering.
     Rows with a null end are ignored; vertices without edges are not returned.
     Edges between already joined vertices vanish, which bounds the work by the
     shrinking edge list. Nothing is collected but the count of edges left.
@@ -68,9 +71,10 @@ def components(edges: DataFrame) -> DataFrame:
     while not left.isEmpty():
         turn += 1
         both = left.union(left.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        ranked = lambda c: F.struct(F.xxhash64(F.lit(turn), F.col(c)).alias("rank"), F.col(c).alias("v"))  # noqa: B023, E731
+        rank = lambda c: F.xxhash64(F.lit(turn), F.col(c)) if turn > PLAIN_ROUNDS else F.lit(0)  # noqa: B023, E731
+        ranked = lambda c: F.struct(rank(c).alias("rank"), F.col(c).alias("v"))  # noqa: B023, E731
         near = both.groupBy(F.col("a").alias("id")).agg(F.min(ranked("b")).alias("best"))
-        near = near.select("id", F.least(ranked("id"), F.col("best"))["v"].alias("low")).checkpoint()
+        near = near.select("id", F.least(ranked("id"), F.col("best"))["v"].alias("low"))
         jump = near.select(F.col("id").alias("low"), F.col("low").alias("lower"))
         near = near.join(jump, "low").select("id", F.col("lower").alias("low"))
         near = near.join(jump, "low").select("id", F.col("lower").alias("low")).checkpoint()
@@ -91,5 +95,7 @@ def components(edges: DataFrame) -> DataFrame:
         )
     if labels is None:
         return left.select(F.col("a").alias("id"), F.col("b").alias("component"))
+    if turn <= PLAIN_ROUNDS:
+        return labels
     least = labels.groupBy("component").agg(F.min("id").alias("least"))
     return labels.join(least, "component").select("id", F.col("least").alias("component"))

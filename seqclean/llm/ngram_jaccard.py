@@ -372,7 +372,7 @@ def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     seen = stored(map_arrow(docs, profile, "doc_id long, n_shingles long, mark binary, prefix array<long>"), "shingle-prefixes")
     # stored, so that the joins below read it apart from its aggregation: Spark can then split a class that holds many documents
     classes = stored(seen.where("mark is not null and doc_id is not null").groupBy("mark").agg(F.min("doc_id").alias("first")), "shingle-classes")
-    heads = seen.where("mark is not null").join(classes.select(F.col("first").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    heads = seen.where("mark is not null").join(classes.select(F.col("first").alias("doc_id")).distinct().hint("shuffle_hash"), "doc_id", "left_semi")
     rows = heads.select(F.explode("prefix").alias("h"), "doc_id", "n_shingles")
     run, schema = _columns_to_pairs(num, den)
     found = stored(map_arrow(rows.repartition("h").sortWithinPartitions("h"), run, schema), "shingle-candidates")
