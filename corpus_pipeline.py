@@ -17,8 +17,6 @@ from seqclean.llm.ngram_jaccard import ngram_jaccard_join
 from seqclean.llm.pii_surrogates import replace_pii
 from seqclean.llm.registry import SURROGATE_KEY
 
-#: Cosine below which a text is in none of the learned languages.
-LEAST_COSINE = 0.03
 #: Near copies: words of a shingle, similarity as a fraction.
 NEAR_WORDS, NEAR = 5, (80, 100)
 
@@ -26,8 +24,7 @@ NEAR_WORDS, NEAR = 5, (80, 100)
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep texts in one of the languages that the documents' own labels teach."""
     columns = docs.columns
-    judged = predict_language(docs, train_profiles(docs))
-    return judged.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_COSINE)).select(columns)
+    return predict_language(docs, train_profiles(docs), reject=True).where("lang_pred <> 'und'").select(columns)
 
 
 def near_copy_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
