@@ -9,7 +9,8 @@ There its ids agree exactly with what the neighbours hold: for this
 tokenizer white space always ends a word and no pattern looks across it.
 
 The reuse stays in the worker's memory, because a shuffle of all chunks would
-move more bytes than it saves; a chunk is encoded once in a worker.
+move more bytes than it saves. It is bounded by CHUNKS: a full cache starts anew, so a
+chunk is encoded again in a worker if a clear lies between its uses.
 """
 
 from __future__ import annotations
