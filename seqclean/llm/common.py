@@ -75,23 +75,41 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     path = f"{shared_dir(spark)}/seqclean-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     gone_at_end(spark, path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._stored_at = path
+    return out
+
+
+def discarded(df: DataFrame) -> None:
+    """Remove a ``stored`` table that nothing refers to any more."""
+    _removed(df.sparkSession, df._stored_at)
+
+
+def _removed(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
 def gone_at_end(spark: SparkSession, path: str) -> None:
     """Remove a folder of ours when the driver ends."""
-    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
 
     def remove() -> None:
         try:
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(conf).delete(where, True)
+            _removed(spark, path)
         except Exception:  # the JVM may be gone before us; the folder is the cluster's to empty then
             pass
 
     atexit.register(remove)
 
 
+def fresh_name(columns: list[str], name: str) -> str:
+    """``name``, with as many underscores as make it unlike every column's, letter case aside."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def in_crc_fold(id_col: str, modulus: int, remainder: int) -> Column:
     """crc32 of the id's decimal text, modulo ``modulus``, equals ``remainder``."""
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % modulus == remainder, F.lit(False))

@@ -5,12 +5,18 @@ card and account numbers, credentials, and names behind a form of address. Each
 surrogate that is a function of a secret key, the entity's kind, its normal form and an attempt
 number. It keeps the format: digits stay digits, letters stay letters of their script and case,
 punctuation stays; octets stay valid, a number that passes the Luhn check still does, hexadecimal
-stays hexadecimal, a given name keeps the gender its form of address tells. The same
+stays hexadecimal, a given name keeps script and the gender its form of address tells. The same
 entity gets the same surrogate everywhere, in any spelling of the same normal form.
 
-Distinctness is checked, not hoped for: all distinct entities of the corpus get their
-first surrogates, and those that meet another's surrogate or a real entity take further attempts
-until none is left. Only entities past their first attempt need a lookup when texts are rewritten.
+A name is made of words: each surname word is an entity of its own, so that a surname alone meets the
+surrogate it has behind a given name; the given name belongs to the whole name, and its surrogate differs
+from those of all others with the same surnames.
+
+Distinctness is checked, not hoped for: all distinct entities of the corpus get their first
+surrogates, and those that meet a real entity or another's surrogate take further attempts. After
+ROUNDS keyed attempts what is left is numbered: a number gives a surrogate of the kind, different
+numbers different ones, and no number is used twice, so that every further clash uses up one of the finitely many
+values taken. Only entities past their first attempt need a lookup when texts are rewritten.
 """
 
 from __future__ import annotations
@@ -18,18 +24,22 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import shared_dir, stored
+from .common import discarded, fresh_name, shared_dir, stored
 
 #: Further attempts this many are looked up from a literal map; more are joined to the texts that need them.
 LITERAL_ATTEMPTS = 500
-#: After so many attempts a surrogate gains characters, because its format has no room left.
-WIDEN_AFTER = 8
+#: Keyed attempts before numbers; from the second of them on, formats are used to their full width.
+ROUNDS = 8
+#: Surrogates in question up to this many are broadcast to the taken values (some 100 bytes each).
+BROADCAST_MADE = 50_000
+#: Hash buckets in which what is left is numbered, so that no task holds all of it.
+NUMBER_BUCKETS = 1_024
 
 # Forms of address with the gender they tell (fixed values).
 TITLES = {
-    "m": ["Mr", "Herr", "Herrn", "Monsieur", "Señor", "Sr", "Don", "Господин", "Κύριος"],
-    "f": ["Mrs", "Ms", "Miss", "Frau", "Madame", "Mme", "Mlle", "Señora", "Sra", "Doña", "Госпожа", "Κυρία"],
-    "n": ["Dr", "Prof", "Professor"],
+    "m": ["Mr", "Mister", "Sir", "Herr", "Herrn", "Monsieur", "Señor", "Sr", "Don", "Signor", "Senhor", "Господин", "Κύριος"],
+    "f": ["Mrs", "Ms", "Miss", "Madam", "Frau", "Madame", "Mme", "Mlle", "Señora", "Sra", "Doña", "Signora", "Senhora", "Госпожа", "Κυρία"],
+    "n": ["Mx", "Dr", "Prof", "Professor"],
 }
 # Given names by script and gender (fixed values).
 GIVEN = {
@@ -43,25 +53,32 @@ GIVEN = {
     ("greek", "f"): ["Άννα", "Βάσω", "Γεωργία", "Δήμητρα", "Ελένη", "Ζωή", "Ιωάννα", "Μαρία"],
     ("greek", "n"): ["Αλέξης", "Φώτης", "Χρύσα", "Θάλεια", "Λίνος", "Μύρων", "Νεφέλη", "Ορφέας"],
 }
-# Alphabets whose letters stand for each other (fixed values).
-ALPHABETS = [
-    "0123456789",
-    "abcdefghijklmnopqrstuvwxyz",
-    "ABCDEFGHIJKLMNOPQRSTUVWXYZ",
-    "àáâãäåæçèéêëìíîïñòóôõöøùúûüýß",
-    "ÀÁÂÃÄÅÆÇÈÉÊËÌÍÎÏÑÒÓÔÕÖØÙÚÛÜÝ",
-    "абвгдежзийклмнопрстуфхцчшщъыьэюя",
-    "АБВГДЕЖЗИЙКЛМНОПРСТУФХЦЧШЩЪЫЬЭЮЯ",
-    "αβγδεζηθικλμνξοπρστυφχψω",
-    "ΑΒΓΔΕΖΗΘΙΚΛΜΝΞΟΠΡΣΤΥΦΧΨΩ",
-]
+# Consonants and vowels of further given names by script, and their endings by gender (fixed values).
+SYLLABLES = {"latin": ("bdfghklmnprstvz", "aeiou"), "cyrillic": ("бвгдзклмнпрст", "аеиоу"), "greek": ("βγδζθκλμνπρσ", "αειου")}
+ENDINGS = {
+    ("latin", "m"): ["rick", "bert", "tus", "man"], ("latin", "f"): ["lina", "rella", "mia", "tina"], ("latin", "n"): ["ny", "rin", "lee", "mi"],
+    ("cyrillic", "m"): ["слав", "мир"], ("cyrillic", "f"): ["слава", "нина"], ("cyrillic", "n"): ["ша", "ня"],
+    ("greek", "m"): ["ρης", "νος"], ("greek", "f"): ["νη", "ρία"], ("greek", "n"): ["λις", "νις"],
+}
+GENDERS = ["m", "f", "n"]
+
+
+def _cased(low: int, high: int) -> list[str]:
+    """The lower-case letters of a block that have a capital of their own, and those capitals in the same order."""
+    letters = [c for c in map(chr, range(low, high)) if c.islower() and len(c.upper()) == 1 and c.upper() != c and c.upper().lower() == c]
+    return ["".join(letters), "".join(letters).upper()]
+
+
+#: Alphabets whose letters stand for each other. Both cases have the same order, so that spellings in another case keep together.
+ALPHABETS = ["0123456789", *_cased(0x61, 0x7B), *_cased(0xDF, 0xFF), *_cased(0x100, 0x180), *_cased(0x3AC, 0x3CF), *_cased(0x430, 0x450), *_cased(0x561, 0x587)]
 
 _OCTET = r"(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[1-9]?[0-9])"
-_NAME = r"\p{Lu}[\p{L}\p{M}]+(?:[-'’]\p{Lu}[\p{L}\p{M}]+)*"
-_TITLE = "(?:" + "|".join(t for ts in TITLES.values() for t in ts) + ")"
+_NAME = r"\p{Lu}[\p{L}\p{M}]+(?:[-'’]\p{Lu}[\p{L}\p{M}]+){0,3}"
+_TITLE = "(?:" + "|".join(sorted((t for ts in TITLES.values() for t in ts), key=len, reverse=True)) + ")"
+_KEYWORD = r"(?i:\b(?:token|secret|passwd|password|api[_-]?key|access[_-]?key)\b) ?[=:]"
 PATTERNS = {
-    "email": r"(?<![\p{L}\p{N}._%+-])[\p{L}\p{N}][\p{L}\p{N}._%+-]{0,63}@(?:[\p{L}\p{N}](?:[\p{L}\p{N}-]{0,61}[\p{L}\p{N}])?\.)+\p{L}{2,24}",
-    "secret": r"(?i:\b(?:token|secret|passwd|password|api[_-]?key|access[_-]?key)\b) ?[=:] ?[\"']?[A-Za-z0-9_+/-]{16,256}={0,2}(?![A-Za-z0-9_+/-])",
+    "email": r"(?<![\p{L}\p{N}._%+-])[\p{L}\p{N}][\p{L}\p{N}._%+-]{0,63}@(?:[\p{L}\p{N}](?:[\p{L}\p{N}-]{0,61}[\p{L}\p{N}])?\.){1,8}\p{L}{2,24}",
+    "secret": rf"{_KEYWORD} ?[\"']?[A-Za-z0-9_+/-]{{16,256}}={{0,2}}(?![A-Za-z0-9_+/-])",
     "ip": rf"(?<![\p{{L}}\p{{N}}.]){_OCTET}(?:\.{_OCTET}){{3}}(?![\p{{L}}\p{{N}}]|\.[0-9])",
     "phone": r"(?<![\p{L}\p{N}+])(?:\+[0-9]{1,3}[ .-]?(?:\([0-9]{1,4}\)[ .-]?)?[0-9]{2,4}(?:[ .-]?[0-9]{2,4}){1,4}|\([0-9]{3}\) ?[0-9]{3}[ .-][0-9]{4}|[0-9]{3}[.-][0-9]{3}[.-][0-9]{4})(?![\p{L}\p{N}])",
     "number": r"(?<![\p{L}\p{N}])(?:[0-9]{13,19}|[0-9]{4}(?:[ -][0-9]{4}){3}|[0-9]{3}-[0-9]{2}-[0-9]{4}|[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?)(?![\p{L}\p{N}])",
@@ -78,9 +95,10 @@ def entities(text: Column) -> Column:
 
 
 def kind_of(e: Column) -> Column:
+    """The pattern that an entity matched, told by what only that pattern admits: ``=`` or ``:`` behind a keyword, ``@``, a form of address, ..."""
     digits = F.length(F.regexp_replace(e, "[^0-9]", ""))
     return (
-        F.when(e.rlike(r"^(?i:token|secret|passw|api|access)"), "secret")
+        F.when(e.rlike(f"^{_KEYWORD}"), "secret")
         .when(e.contains("@"), "email")
         .when(e.rlike(rf"^{_OCTET}(\.{_OCTET}){{3}}$"), "ip")
         .when(e.rlike(rf"^{_TITLE}\.? "), "name")
@@ -94,14 +112,19 @@ def _secret_value(e: Column) -> Column:
     return F.regexp_extract(e, r"[A-Za-z0-9_+/-]{16,256}={0,2}$", 0)
 
 
+def _bare(e: Column) -> Column:
+    return F.regexp_replace(e, rf"^{_TITLE}\.? ", "")
+
+
 def normal_form(kind: Column, e: Column) -> Column:
-    """Spellings of one entity share this: separators, letter case and forms of address don't count."""
+    """Spellings of one entity share this, and it is never empty: separators and the letter case of addresses and names don't count."""
     return (
-        F.when(kind == "secret", F.lower(_secret_value(e)))
+        F.when(kind == "secret", _secret_value(e))
         .when(kind == "email", F.lower(e))
         .when(kind == "ip", e)
-        .when(kind.isin("phone", "number"), F.upper(F.regexp_replace(e, "[^0-9A-Za-z]", "")))
-        .otherwise(F.regexp_replace(e, rf"^{_TITLE}\.? ", ""))
+        .when(kind == "phone", F.concat(F.when(e.startswith("+"), "+").otherwise(""), F.regexp_replace(e, "[^0-9]", "")))
+        .when(kind == "number", F.regexp_replace(e, "[^0-9A-Za-z]", ""))
+        .otherwise(F.lower(_bare(e)))
     )
 
 
@@ -134,6 +157,11 @@ def _luhn_sum(digits: Column) -> Column:
     return F.aggregate(F.transform(F.sequence(F.lit(1), n), add), F.lit(0), lambda a, x: a + x)
 
 
+def _with_check(body: Column) -> Column:
+    """Digits followed by their Luhn check digit."""
+    return F.concat(body, F.pmod(10 - F.pmod(_luhn_sum(F.concat(body, F.lit("0"))), F.lit(10)), F.lit(10)).cast("string"))
+
+
 def _digits_mapped(e: Column, seed: Column, keep: Column) -> Column:
     """Letters and digits of ``e`` by their rank among them, so that separators don't matter; the first ``keep`` stay."""
 
@@ -149,112 +177,220 @@ def _number(e: Column, seed: Column) -> Column:
     before, after = F.regexp_replace(e, "[^0-9]", ""), F.regexp_replace(raw, "[^0-9]", "")
     plain = ~e.rlike("[A-Za-z]") & (F.length(before) >= 13)
     was_valid = plain & (F.pmod(_luhn_sum(F.when(plain, before).otherwise(F.lit("0"))), F.lit(10)) == 0)
-    body = F.substring(after, F.lit(1), F.length(after) - 1)
-    check = F.pmod(10 - F.pmod(_luhn_sum(F.concat(body, F.lit("0"))), F.lit(10)), F.lit(10))
-    return F.when(was_valid, F.concat(F.substring(raw, F.lit(1), F.length(raw) - 1), check.cast("string"))).otherwise(raw)
+    checked = _with_check(F.when(was_valid, F.substring(after, F.lit(1), F.length(after) - 1)).otherwise(F.lit("0")))
+    return F.when(was_valid, F.concat(F.substring(raw, F.lit(1), F.length(raw) - 1), F.right(checked, F.lit(1)))).otherwise(raw)
 
 
-def _octets(e: Column, seed: Column) -> Column:
+def _octets(e: Column, seed: Column, attempt: Column) -> Column:
+    """Octets of as many digits as before; any from 1 to 254 once a first attempt failed."""
+
     def make(o, i):
         d = _dice(seed, i)
-        return F.when(F.length(o) == 1, F.pmod(d, F.lit(9)) + 1).when(F.length(o) == 2, F.pmod(d, F.lit(90)) + 10).otherwise(F.pmod(d, F.lit(155)) + 100).cast("string")
+        same = F.when(F.length(o) == 1, F.pmod(d, F.lit(9)) + 1).when(F.length(o) == 2, F.pmod(d, F.lit(90)) + 10).otherwise(F.pmod(d, F.lit(155)) + 100)
+        return F.when(attempt > 0, F.pmod(d, F.lit(254)) + 1).otherwise(same).cast("string")
 
     return F.array_join(F.transform(F.split(e, r"\."), make), ".")
 
 
-def _names(e: Column, key: str, attempt: Column) -> Column:
-    """Form of address, then a given name of its gender and script if there are several names, then surnames.
+def _script(word: Column) -> Column:
+    return F.when(word.rlike(r"^\p{IsCyrillic}"), "cyrillic").when(word.rlike(r"^\p{IsGreek}"), "greek").otherwise("latin")
+
+
+def _pick(values: list[str], dice: Column) -> Column:
+    return F.element_at(F.array(*map(F.lit, values)), F.pmod(dice, F.lit(len(values))).cast("int") + 1)
 
-    Names are mapped one by one, so that a surname alone meets the same surrogate as with its given name.
-    """
-    title = F.regexp_extract(e, rf"^{_TITLE}\.? ", 0)
-    bare = F.regexp_replace(title, r"\.? $", "")
-    gender = F.when(bare.isin(TITLES["m"]), "m").when(bare.isin(TITLES["f"]), "f").otherwise("n")
-    parts = F.split(F.regexp_replace(e, rf"^{_TITLE}\.? ", ""), " ")
 
-    def make(word, i):
-        script = F.when(word.rlike(r"^\p{IsCyrillic}"), "cyrillic").when(word.rlike(r"^\p{IsGreek}"), "greek").otherwise("latin")
-        seed = F.sha2(F.concat_ws("|", F.lit(key), F.lit("name"), attempt.cast("string"), word), 256)
-        given = F.when(F.lit(False), word)
-        for (s, g), pool in GIVEN.items():
-            given = given.when((script == s) & (gender == g), F.element_at(F.array(*map(F.lit, pool)), F.pmod(_dice(seed, F.lit(0)), F.lit(len(pool))).cast("int") + 1))
-        # a surname keeps its length, script and case, hence names of any number stay apart
-        surname = _each(word, lambda c, k: _swap(c, _dice(seed, k), ALPHABETS))
-        return F.when((F.size(parts) > 1) & (i == 0), given).otherwise(surname)
+def _given(word: Column, gender: Column, seed: Column, attempt: Column) -> Column:
+    """A given name of the word's script and the gender: a common one, then two of them, then made of syllables."""
+    script = _script(word)
+    out = F.when(F.lit(False), word)
+    for (s, g), pool in GIVEN.items():
+        one, two = _pick(pool, _dice(seed, F.lit(0))), _pick(pool, _dice(seed, F.lit(1)))
+        made = F.initcap(F.concat(_syllables(*SYLLABLES[s], seed, F.when(attempt < 5, 3).otherwise(6)), _pick(ENDINGS[s, g], _dice(seed, F.lit(0)))))
+        out = out.when((script == s) & (gender == g), F.when(attempt == 0, one).when(attempt == 1, F.concat(one, F.lit("-"), two)).otherwise(made))
+    return out
 
-    return F.concat(title, F.array_join(F.transform(parts, make), " "))
 
+def _syllables(consonants: str, vowels: str, seed: Column, count: Column) -> Column:
+    pair = lambda i: F.concat(_swap(F.lit(consonants[0]), _dice(seed, i), [consonants]), _swap(F.lit(vowels[0]), _dice(seed, -i), [vowels]))
+    return F.array_join(F.transform(F.sequence(F.lit(1), count), pair), "")
 
-def _made(e: Column, kind: Column, seed: Column, attempt: Column, key: str) -> Column:
-    """The surrogate of an entity as written, from its kind and seed."""
+
+def _numbered_word(word: Column, n: Column) -> Column:
+    """A capitalised word of the word's script that spells a number."""
+    digits = F.lpad(n.cast("string"), 12, "0")
+    spelled = lambda a: F.initcap(F.translate(F.concat(F.lit("9"), digits), "0123456789", a))
+    return F.when(_script(word) == "cyrillic", spelled("абвгдежзик")).when(_script(word) == "greek", spelled("αβγδεζηθικ")).otherwise(spelled("abcdefghij"))
+
+
+def _numbered(kind: Column, e: Column, n: Column) -> Column:
+    """A surrogate of the kind that spells the number ``n``; different numbers give different normal forms."""
+    spread = F.pmod(F.pmod(n, F.lit(1 << 32)) * F.lit(1664525) + F.lit(0xB0000001), F.lit(1 << 32))  # an odd factor: one-to-one on 32 bits
+    octet = lambda k: F.pmod(F.shiftright(spread, 8 * k), F.lit(256)).cast("string")
+    value = _secret_value(e)
+    return (
+        F.when(kind == "secret", F.concat(F.substring(e, F.lit(1), F.length(e) - F.length(value)), F.lpad(F.lower(F.hex(n)), 32, "0")))
+        .when(kind == "email", F.concat(F.lit("person"), n.cast("string"), F.lit("@example.org")))
+        .when(kind == "ip", F.concat_ws(".", octet(3), octet(2), octet(1), octet(0)))
+        .when(kind == "phone", F.concat(F.lit("+999 "), F.regexp_replace(F.lpad(n.cast("string"), 12, "0"), "(.{4})(.{4})(.{4})", "$1 $2 $3")))
+        .when(kind == "number", _with_check(F.concat(F.lit("9"), F.lpad(n.cast("string"), 14, "0"))))
+        .otherwise(_numbered_word(e, n))
+    )
+
+
+def _made(x: Column) -> Column:
+    """The surrogate of a seeded entity (e, kind, gender, attempt, seed) as written; of a name's parts, the word alone."""
+    e, kind, seed, attempt = x["e"], x["kind"], x["seed"], x["attempt"]
     value = _secret_value(e)
     is_hex = value.rlike("^(?:[0-9a-f]+|[0-9A-F]+)$")
     secret = F.when(is_hex, _each(value, lambda c, i: _swap(c, _dice(seed, i), [ALPHABETS[0], "abcdef", "ABCDEF"]))).otherwise(_each(value, lambda c, i: _swap(c, _dice(seed, i), ALPHABETS[:3])))
     tail = F.regexp_extract(e, r"\.\p{L}{2,24}$", 0)
-    mail = F.concat(_each(F.substring(e, F.lit(1), F.length(e) - F.length(tail)), lambda c, i: _swap(c, _dice(seed, i), ALPHABETS)), tail)
-    made = (
+    more = F.when(attempt >= 4, F.translate(F.substring(seed, F.lit(1), F.lit(8)), "0123456789", "ghijklmnop")).otherwise("")
+    mail = F.concat(more, _each(F.substring(e, F.lit(1), F.length(e) - F.length(tail)), lambda c, i: _swap(c, _dice(seed, i), ALPHABETS)), tail)
+    longer = F.when(attempt >= 4, F.translate(F.substring(seed, F.lit(1), F.lit(4)), "0123456789abcdef", "aeioulnrstmdaeio")).otherwise("")
+    surname = F.concat(_each(e, lambda c, i: _swap(c, _dice(seed, i), ALPHABETS)), F.when(_script(e) == "latin", longer).otherwise(""))
+    keyed = (
         F.when(kind == "secret", F.concat(F.substring(e, F.lit(1), F.length(e) - F.length(value)), secret))
         .when(kind == "email", mail)
-        .when(kind == "ip", _octets(e, seed))
+        .when(kind == "ip", _octets(e, seed, attempt))
         .when(kind == "phone", _digits_mapped(e, seed, F.when(e.startswith("+"), 1).otherwise(0)))
-        .when(kind == "name", _names(e, key, attempt))
+        .when(kind == "given", _given(e, x["gender"], seed, attempt))
+        .when(kind == "surname", surname)
         .otherwise(_number(e, seed))
     )
-    return F.when(attempt >= WIDEN_AFTER, F.concat(made, F.when(kind == "name", _letters(seed)).otherwise(F.conv(F.substring(seed, F.lit(1), F.lit(8)), 16, 10)))).otherwise(made)
+    return F.when(attempt < ROUNDS, keyed).otherwise(_numbered(kind, e, attempt - ROUNDS))
+
+
+_PART = "array<struct<e:string,kind:string,norm:string,gender:string>>"
+
+
+def _parts(e: Column) -> Column:
+    """What of an entity as written is replaced on its own: (e, kind, norm, gender), of a name its words, of others themselves.
+
+    The normal form of a given name is the whole name: it belongs to one bearer, surnames to many.
+    """
+    kind = kind_of(e)
+    bare = F.regexp_replace(F.regexp_extract(e, rf"^{_TITLE}\.? ", 0), r"\.? $", "")
+    gender = F.when(bare.isin(TITLES["m"]), "m").when(bare.isin(TITLES["f"]), "f").otherwise("n")
+    words = F.split(_bare(e), " ")
+
+    def part(w, i):
+        given = (F.size(words) > 1) & (i == 0)
+        return F.struct(w.alias("e"), F.when(given, "given").otherwise("surname").alias("kind"), F.when(given, normal_form(kind, e)).otherwise(F.lower(w)).alias("norm"), F.when(given, gender).alias("gender"))
+
+    whole = F.array(F.struct(e.alias("e"), kind.alias("kind"), normal_form(kind, e).alias("norm"), F.lit(None).cast("string").alias("gender")))
+    return F.when(kind == "name", F.transform(words, part).cast(_PART)).otherwise(whole.cast(_PART))
 
 
 def described(found: Column) -> Column:
-    """Entities as written to (e, kind, norm). A transform for each step, so that a step is computed once."""
-    kinds = F.transform(found, lambda e: F.struct(e.alias("e"), kind_of(e).alias("kind")))
-    return F.transform(kinds, lambda x: F.struct(x["e"].alias("e"), x["kind"].alias("kind"), normal_form(x["kind"], x["e"]).alias("norm")))
+    """Entities as written to (what stands before their parts, their parts)."""
+    return F.transform(found, lambda e: F.struct(F.when(kind_of(e) == "name", F.regexp_extract(e, rf"^{_TITLE}\.? ", 0)).otherwise("").alias("head"), _parts(e).alias("parts")))
 
 
-def surrogates(known: Column, key: str, attempt_of) -> Column:
-    """Surrogates of described entities; ``attempt_of`` gives an entity's attempt number."""
-    tried = F.transform(known, lambda x: F.struct(x["e"].alias("e"), x["kind"].alias("kind"), x["norm"].alias("norm"), attempt_of(x).alias("attempt")))
-    seeded = F.transform(tried, lambda x: F.struct(x["e"].alias("e"), x["kind"].alias("kind"), x["attempt"].alias("attempt"), F.sha2(F.concat_ws("|", F.lit(key), x["kind"], x["attempt"].cast("string"), x["norm"]), 256).alias("seed")))
-    return F.transform(seeded, lambda x: _made(x["e"], x["kind"], x["seed"], x["attempt"], key))
+def _seeded(part: Column, key: str, code: Column) -> Column:
+    """A part with its attempt, gender and seed. ``code`` is 4 * attempt + the gender that the corpus settles (0: its own)."""
+    gender = F.when(F.pmod(code, F.lit(4)) > 0, F.element_at(F.array(*map(F.lit, GENDERS)), F.greatest(F.pmod(code, F.lit(4)), F.lit(1)).cast("int"))).otherwise(part["gender"])
+    attempt = F.shiftright(code, 2)
+    seed = F.sha2(F.concat_ws("|", F.lit(key), part["kind"], attempt.cast("string"), part["norm"]), 256)
+    return F.struct(part["e"].alias("e"), part["kind"].alias("kind"), gender.alias("gender"), attempt.alias("attempt"), seed.alias("seed"))
 
 
-def _letters(seed: Column) -> Column:
-    return F.translate(F.substring(seed, F.lit(1), F.lit(8)), "0123456789", "ghijklmnop")
+def surrogates(known: Column, key: str, code_of) -> Column:
+    """Surrogates of described entities; ``code_of`` gives a part's code. A transform for each step, so that a step is computed once."""
+    seeded = F.transform(known, lambda x: F.struct(x["head"].alias("head"), F.transform(x["parts"], lambda p: _seeded(p, key, code_of(p))).alias("parts")))
+    return F.transform(seeded, lambda x: F.concat(x["head"], F.array_join(F.transform(x["parts"], _made), " ")))
 
 
-def later_attempts(docs: DataFrame, key: str) -> DataFrame:
-    """(kind, norm, attempt > 0) of the entities whose first surrogate clashes.
+def _value(kind: Column, norm: Column, made: Column) -> Column:
+    """What must be distinct: a surrogate's normal form; of a given name, together with the surnames it stands before."""
+    rest = F.regexp_replace(norm, r"^\S+ ", "")
+    return F.when(kind == "given", F.concat_ws("|", F.lower(made), rest)).when(kind == "surname", F.lower(made)).otherwise(normal_form(kind, made))
 
-    A surrogate clashes with a real entity of its kind, or with the surrogate of another
-    entity; of the latter the smallest in order keeps it. Rounds go on until none clashes.
-    """
-    shared_dir(docs.sparkSession)
-    found = docs.select(F.explode(F.array_distinct(entities(F.col("text")))).alias("e")).distinct()
-    found = found.select(F.explode(described(F.array("e"))).alias("x")).select("x.*")
-    real = stored(found.groupBy("kind", "norm").agg(F.min("e").alias("e")), "entities")
-    taken = real.select("kind", F.col("norm").alias("made"))
 
-    def with_made(df: DataFrame) -> DataFrame:
-        entity = F.array(F.struct("e", "kind", "norm"))
-        made = df.withColumn("made", surrogates(entity, key, lambda x: F.col("attempt"))[0])
-        return made.select("kind", "norm", "e", "attempt", normal_form(F.col("kind"), F.col("made")).alias("made"))
+def later_attempts(docs: DataFrame, key: str, rounds: int = ROUNDS) -> DataFrame:
+    """(kind, norm, code) of the parts whose first surrogate clashes or whose gender their own form of address doesn't settle.
 
+    A surrogate clashes with a real entity of its kind, or with another's surrogate; of
+    several in one round the smallest normal form keeps it. A round looks at the losers of the round before
+    only; its tables go at the end. Given names that occur with forms of address of
+    several genders take the one of m and f that occurs, or a neutral one.
+    """
+    spark = docs.sparkSession
+    shared_dir(spark)
+    found = docs.select(F.explode(F.array_distinct(entities(F.col("text")))).alias("e")).distinct()
+    found = found.select(F.explode(_parts(F.col("e"))).alias("x")).select("x.*")
+    has = lambda g: F.bool_or(F.col("gender") == g)
+    settled = F.when(has("m") & ~has("f"), 1).when(has("f") & ~has("m"), 2).otherwise(3)
+    mixed = F.coalesce(F.min("gender") != F.max("gender"), F.lit(False))
+    real = stored(found.groupBy("kind", "norm").agg(F.min("e").alias("e"), F.min("gender").alias("gender"), F.when(mixed, settled).otherwise(0).cast("long").alias("told")), "entities")
     # few bytes but many computations a row: dealt over all tasks, which run-time coalescing would undo without a number
-    tasks = int(real.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    settled = stored(with_made(real.withColumn("attempt", F.lit(0)).repartition(tasks, "norm")), "surrogates")
-    late = None
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+    def made(parts: DataFrame) -> DataFrame:
+        one = F.array(F.struct(F.lit("").alias("head"), F.array(F.struct("e", "kind", "norm", "gender")).alias("parts")))
+        out = parts.withColumn("made", surrogates(one, key, lambda p: F.col("attempt") * 4 + F.col("told"))[0])
+        return out.withColumn("made", _value(F.col("kind"), F.col("norm"), F.col("made")))
+
+    def lost(tried: DataFrame, taken: list[DataFrame], many: bool) -> DataFrame:
+        """Those of ``tried`` that meet a taken value or another that keeps it."""
+        rivals = tried.groupBy("kind", "made").agg(F.count("*").alias("n"), F.min("norm").alias("keeps")).where("n > 1").drop("n")
+        losers = tried.join(rivals, ["kind", "made"]).where("norm <> keeps").select("kind", "norm")
+        wanted = tried.select("kind", "made").distinct()
+        for values in taken:
+            met = values.select("kind", "made").join(wanted if many else F.broadcast(wanted), ["kind", "made"], "left_semi").distinct()
+            losers = losers.unionByName(tried.join(met, ["kind", "made"], "left_semi").select("kind", "norm"))
+        return losers.distinct()
+
+    taken, late, mine = [real.select("kind", F.col("norm").alias("made"))], [], [real]
+
+    def kept(df: DataFrame, name: str) -> DataFrame:
+        mine.append(stored(df, name))
+        return mine[-1]
+
+    at, span = 0, None
+    parts = real.withColumn("attempt", F.lit(0).cast("long")).repartition(tasks, "norm")
     while True:
-        twice = settled.groupBy("kind", "made").agg(F.count("*").alias("n"), F.min(F.struct("attempt", "norm")).alias("keeps")).where("n > 1")
-        rivals = settled.join(twice, ["kind", "made"]).where(F.struct("attempt", "norm") != F.col("keeps")).select("kind", "norm")
-        clash = rivals.union(settled.join(taken, ["kind", "made"], "left_semi").select("kind", "norm")).distinct()
-        clash = clash.checkpoint()
-        if clash.isEmpty():
-            return late if late is not None else settled.where("attempt > 0").select("kind", "norm", "attempt")
-        again = with_made(settled.join(clash, ["kind", "norm"], "left_semi").withColumn("attempt", F.col("attempt") + 1))
-        settled = stored(settled.join(clash, ["kind", "norm"], "left_anti").unionByName(again), "surrogates")
-        late = settled.where("attempt > 0").select("kind", "norm", "attempt")
-
-
-def _rewrite(text: Column, known: Column, key: str, attempt_of) -> Column:
-    made = surrogates(known, key, attempt_of)
+        tried = kept(made(parts), "surrogates")
+        losers = kept(lost(tried, taken, tried.count() > BROADCAST_MADE), "losers")
+        known = tried if at else tried.where("told > 0")
+        late.append(known.join(losers, ["kind", "norm"], "left_anti").select("kind", "norm", (F.col("attempt") * 4 + F.col("told")).alias("code")))
+        left = losers.count()
+        if not left:
+            break
+        again = tried.drop("made").join(losers, ["kind", "norm"], "left_semi")
+        if at < rounds:
+            taken.append(tried.select("kind", "made"))
+        at += 1
+        if at < rounds:
+            parts = again.withColumn("attempt", F.lit(at).cast("long"))
+        elif span is None:
+            span = left
+            parts = _ranked(again).withColumn("attempt", F.lit(ROUNDS) + F.col("nth")).drop("nth")
+        else:  # the next block of numbers
+            parts = again.withColumn("attempt", F.col("attempt") + span)
+    out = late[0]
+    for more in late[1:]:
+        out = out.unionByName(more)
+    out = stored(out, "late-attempts")
+    for table in mine:
+        discarded(table)
+    return out
+
+
+def _ranked(rows: DataFrame) -> DataFrame:
+    """``rows`` (kind, norm, ...) with ``nth``, their place from 0 within the kind, counted in hash buckets."""
+    from pyspark.sql import Window
+
+    rows = rows.withColumn("bucket", F.pmod(F.xxhash64("norm"), F.lit(NUMBER_BUCKETS)))
+    sizes = rows.groupBy("kind", "bucket").agg(F.count("*").alias("size"))
+    before = F.sum("size").over(Window.partitionBy("kind").orderBy("bucket")) - F.col("size")
+    offsets = sizes.select("kind", "bucket", before.alias("before"))
+    place = F.row_number().over(Window.partitionBy("kind", "bucket").orderBy("norm")) - 1
+    return rows.withColumn("place", place).join(F.broadcast(offsets), ["kind", "bucket"]).withColumn("nth", F.col("before") + F.col("place")).drop("bucket", "place", "before")
+
+
+def _rewrite(text: Column, known: Column, key: str, code_of) -> Column:
+    made = surrogates(known, key, code_of)
     pieces = F.split(text, MASTER, -1)
     return F.when(F.size(known) > 0, F.array_join(F.zip_with(pieces, F.concat(made, F.array(F.lit(""))), lambda s, r: F.concat(s, r)), "")).otherwise(text)
 
@@ -263,24 +399,28 @@ def replace_pii(docs: DataFrame, key: str) -> DataFrame:
     """``docs`` with every entity in ``text`` replaced, and a last column n_entities (replacing a namesake).
 
     Null and empty texts stay as they are, with n_entities 0; texts without entities stay as they are.
-    All other columns and all rows stay, repeated ones too.
+    All other columns and all rows stay, repeated ones too, whatever their names. Texts of any length are
+    taken whole. Equal texts get equal results; an empty table gives no rows.
     """
-    late = stored(later_attempts(docs, key), "late-attempts")
+    late = later_attempts(docs, key)
     count = late.count()
     name = lambda x: F.concat_ws("|", x["kind"], x["norm"])
-    pairs = F.map_from_entries(F.collect_list(F.struct(F.concat_ws("|", "kind", "norm"), F.col("attempt"))))
-    rows = docs.drop("n_entities")
+    pairs = F.map_from_entries(F.collect_list(F.struct(F.concat_ws("|", "kind", "norm"), F.col("code"))))
+    rows = docs.select([F.col(f"`{c}`") for c in docs.columns if c.lower() != "n_entities"])
     columns = rows.columns
+    mark, own, known = (fresh_name(columns, n) for n in ("text_mark", "own_attempts", "known_entities"))
     found = F.coalesce(entities(F.col("text")), F.array().cast("array<string>"))
     if count > LITERAL_ATTEMPTS:
-        mark = F.xxhash64("text")
-        met = rows.select(mark.alias("text_mark"), F.explode(described(found)).alias("x")).select("text_mark", "x.kind", "x.norm").distinct()
-        maps = met.join(late, ["kind", "norm"]).groupBy("text_mark").agg(pairs.alias("own_attempts"))
-        rows = rows.withColumn("text_mark", mark).join(maps, "text_mark", "left")
+        # few texts hold such an entity: their marks meet the codes, and only a text's own codes come back to it
+        met = rows.select(F.xxhash64("text").alias("mark"), F.explode(F.flatten(F.transform(found, _parts))).alias("x")).select("mark", "x.kind", "x.norm").distinct()
+        maps = stored(met.join(late, ["kind", "norm"]).groupBy("mark").agg(pairs.alias(own)), "text-attempts").withColumnRenamed("mark", mark)
+        if maps.count() <= BROADCAST_MADE:
+            maps = F.broadcast(maps)
+        rows = rows.withColumn(mark, F.xxhash64("text")).join(maps, mark, "left")
     elif count:
-        rows = rows.withColumn("own_attempts", late.select(pairs).scalar())
-    attempt_of = (lambda x: F.coalesce(F.element_at(F.col("own_attempts"), name(x)), F.lit(0))) if count else (lambda x: F.lit(0))
-    rows = rows.withColumn("known_entities", described(found))
-    known = F.col("known_entities")
-    out = [_rewrite(F.col("text"), known, key, attempt_of).alias("text") if c == "text" else F.col(c) for c in columns]
+        rows = rows.withColumn(own, late.select(pairs).scalar())
+    none = F.lit(0).cast("long")
+    code_of = (lambda x: F.coalesce(F.element_at(F.col(own), name(x)), none)) if count else (lambda x: none)
+    rows = rows.withColumn(known, described(found))
+    out = [_rewrite(F.col("text"), F.col(known), key, code_of).alias(c) if c.lower() == "text" else F.col(f"`{c}`") for c in columns]
     return rows.select(*out, F.size(known).cast("long").alias("n_entities"))

@@ -68,18 +68,98 @@ def test_surrogates_keep_format_and_coreference(spark):
     assert rewritten(spark, texts, "other")[0]["text"] != a and rewritten(spark, texts)[1]["text"] == b
 
 
-@pytest.mark.parametrize("literal", [500, 0])
-def test_surrogates_stay_distinct_where_room_is_short(spark, monkeypatch, literal):
+def pairs_of(texts, got):
+    """Entities as written to what stands in their places."""
+    out = {}
+    for i, t in enumerate(texts):
+        old, new = re.compile(t[1]).findall(t[0]), re.compile(t[1]).findall(got[i]["text"])
+        assert len(old) == len(new)
+        for x, y in zip(old, new):
+            assert out.setdefault(x, y) == y
+    return out
+
+
+@pytest.mark.parametrize("literal,rounds", [(500, 8), (0, 8), (500, 1)])
+def test_surrogates_stay_distinct_where_room_is_short(spark, monkeypatch, literal, rounds):
     monkeypatch.setattr(pii, "LITERAL_ATTEMPTS", literal)
+    monkeypatch.setattr(pii.later_attempts, "__defaults__", (rounds,))
     ips = [f"{a}.{b}.7.8" for a in range(1, 10) for b in range(1, 10)]
     ips = random.Random(5).sample([f"{a}.{b}.{c}.{d}" for a in range(1, 10) for b in range(1, 10) for c in range(1, 10) for d in range(1, 4)], 600) + ips
     ips = list(dict.fromkeys(ips))
-    got = rewritten(spark, [f"at {x} and {y}." for x, y in zip(ips, ips[1:])])
-    pairs = {}
-    for i, (x, y) in enumerate(zip(ips, ips[1:])):
-        for old, new in zip((x, y), re.findall(r"[\d.]+\d", got[i]["text"])):
-            assert pairs.setdefault(old, new) == new
+    texts = [(f"at {x} and {y}.", r"[\d.]+\d") for x, y in zip(ips, ips[1:])]
+    pairs = pairs_of(texts, rewritten(spark, [t for t, _ in texts]))
     assert len(set(pairs.values())) == len(pairs) and not set(pairs.values()) & set(pairs)
+    assert all(0 <= int(o) <= 255 for v in pairs.values() for o in v.split("."))
+
+
+def test_surrogates_at_every_attempt_keep_their_kind(spark, monkeypatch):
+    """With clashes all along, numbers take over; they are distinct, valid and of the kind."""
+    monkeypatch.setattr(pii.later_attempts, "__defaults__", (1,))
+    monkeypatch.setattr(pii, "_swap", lambda c, dice, alphabets: c)
+    texts = ["ann@x.org bob@y.org", "+1 (499) 555-6503 (499) 555-6503", "4111 1111 1111 1111 9807915762804490", "token=aaaaaaaaaaaaaaaaaaaaaaaa TOKEN=bbbbbbbbbbbbbbbbbbbbbbbb", "Mr Li, Mr Wu, Госпожа Ли", "İő@őő.hu"]
+    got = rewritten(spark, texts)
+    assert re.fullmatch(r"person(\d+)@example\.org person(\d+)@example\.org", got[0]["text"]) and len(set(got[0]["text"].split())) == 2
+    assert re.fullmatch(r"\+999 \d{4} \d{4} \d{4} \+999 \d{4} \d{4} \d{4}", got[1]["text"])
+    a, b = got[2]["text"].split()
+    assert a != b and luhn(a) and luhn(b)
+    assert re.fullmatch(r"token=[0-9a-f]{32} TOKEN=[0-9a-f]{32}", got[3]["text"]) and re.fullmatch(r"Mr [A-Z][a-j]+, Mr [A-Z][a-j]+, Госпожа [А-Я][а-я]+", got[4]["text"])
+    assert got[5]["text"].startswith("person") and not any(old in got[i]["text"] for i, old in enumerate(("ann", "555", "4111", "aaaa", "Li", "ő")))
+
+
+def test_addresses_that_start_like_a_keyword(spark):
+    """A keyword needs ``=`` or ``:``; else its letters are those of an address."""
+    texts = ["apinto@example.org", "access.desk@example.org access.desk2@example.org", "tokens@mail.example.com", "passwd@a.de secret@a.de", "api-key@a.de", "api_key: 0123456789abcdef0123 and password='AbCdEfGhIjKlMnOpQrSt'"]
+    got = rewritten(spark, texts)
+    assert [got[i]["n_entities"] for i in range(6)] == [1, 2, 1, 2, 1, 2]
+    for i, t in enumerate(texts[:5]):
+        old, new = t.split(), got[i]["text"].split()
+        assert len(old) == len(new) == len(set(new)) and not set(old) & set(new) and all("@" in x for x in new)
+    assert re.fullmatch(r"api_key: [0-9a-f]{20} and password='[A-Za-z]{20}'", got[5]["text"]) and "0123456789" not in got[5]["text"]
+
+
+def test_surnames_keep_coreference_and_whole_names_stay_distinct(spark):
+    r = random.Random(9)
+    word = lambda: "".join(r.choice("abcdefghijklm") for _ in range(7)).capitalize()
+    givens = sorted({word() for _ in range(100)})
+    texts = [f"Mr {g} Abcdef and Mr Abcdef; Frau {g} Bcdefg" for g in givens]
+    got = rewritten(spark, texts)
+    seen = [re.fullmatch(r"Mr (\S+) (\w{6}) and Mr (\w{6}); Frau (\S+) (\w{6})", got[i]["text"]).groups() for i in range(len(texts))]
+    assert {(s[1], s[2], s[4]) for s in seen} == {(seen[0][1], seen[0][1], seen[0][4])} and seen[0][1] not in ("Abcdef", "Bcdefg")
+    assert len({s[0] for s in seen}) == len({s[3] for s in seen}) == len(givens)
+    both = rewritten(spark, ["Mr John Smith, Ms John Smith, Dr. John Smith, Mr SMITH", "Dr Kim Lee and Mrs Kim Lee", "Mr Tom Ray; Dr Tom Ray"])
+    given, surname = re.fullmatch(r"Mr (\w+) (\w{5}), .*", both[0]["text"]).groups()
+    assert both[0]["text"] == f"Mr {given} {surname}, Ms {given} {surname}, Dr. {given} {surname}, Mr {surname.upper()}" and given in pii.GIVEN["latin", "n"]
+    a, b = re.fullmatch(r"Dr (\w+ \w+) and Mrs (\w+ \w+)", both[1]["text"]).groups()
+    assert a == b and a.split()[0] in pii.GIVEN["latin", "f"]
+    assert re.fullmatch(r"Mr (\w+) (\w+); Dr \1 \2", both[2]["text"])
+
+
+def test_surrogates_leave_other_columns_and_take_long_texts(spark):
+    long = ("word " * 200_000) + "ann.lee@example.org" + " Mr " + "-".join(["Ab"] * 2_000) + " a@" + "b." * 3_000 + "org"
+    df = spark.createDataFrame([(1, long, "k", "o", "m", "x"), (1, long, "k", "o", "m", "x"), (2, None, None, None, None, None)], "doc_id long, text string, known_entities string, Own_Attempts string, text_mark string, n_entities string")
+    got = pii.replace_pii(df, "k").collect()
+    assert got[0].asDict().keys() == {*df.columns} and [r["known_entities"] for r in got if r["doc_id"] == 1] == ["k", "k"]
+    one, two = (r for r in got if r["doc_id"] == 1)
+    assert one == two and (one["Own_Attempts"], one["text_mark"]) == ("o", "m") and "ann.lee" not in one["text"] and one["text"].startswith("word word") and one["n_entities"] >= 2
+
+
+def test_surrogates_equal_a_plain_version(spark):
+    """What is replaced, against a plain pass over the texts: all else stays, equal entities stay equal and different ones different."""
+    r = random.Random(4)
+    pool = ["ann@x.org", "ANN@x.org", "bob.b@mail.example.com", "10.0.0.1", "10.0.0.2", "+1 (499) 555-6503", "(499) 555-6503", "4111 1111 1111 1111", "4111111111111111", "123-45-6789", "api_key=0123456789abcdef0123456789abcdef"]
+    norm = lambda e: e.lower() if "@" in e else e if "." in e else ("+" if e[0] == "+" else "") + re.sub(r"[^0-9A-Za-z]", "", e)
+    texts = []
+    for _ in range(60):
+        some = [r.choice(pool) for _ in range(r.randint(0, 5))]
+        texts.append(([*some], " ; ".join(["start", *some, "end"])))
+    got = rewritten(spark, [t for _, t in texts])
+    pairs = {}
+    for i, (some, text) in enumerate(texts):
+        new = got[i]["text"].split(" ; ")
+        assert new[0] == "start" and new[-1] == "end" and len(new) == len(some) + 2 and got[i]["n_entities"] == len(some)
+        for x, y in zip(some, new[1:-1]):
+            assert x != y and len(x) == len(y) and pairs.setdefault(norm(x), norm(y)) == norm(y)
+    assert len(set(pairs.values())) == len(pairs) and not set(pairs) & set(pairs.values())
 
 
 def test_surrogates_of_given_documents(spark):
