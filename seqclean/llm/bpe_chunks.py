@@ -1,27 +1,35 @@
 """BPE encoding and decoding with reuse of content-defined chunks.
 
 A rolling hash over a window of characters cuts every text where its content
-says so, hence texts that share a passage share its chunks. A worker encodes
-a chunk once and keeps its ids for all documents it meets. A cut may fall inside
-a word, so each join is repaired: the window around the cut is encoded again and
-grows, chunk by chunk where need be, until both its ends stand at white space.
-There its ids agree exactly with what the neighbours hold: for this
-tokenizer white space always ends a word and no pattern looks across it.
-
-The reuse stays in the worker's memory, because a shuffle of all chunks would
-move more bytes than it saves. It is bounded by CHUNKS: a full cache starts anew, so a
-chunk is encoded again in a worker if a clear lies between its uses.
+says so, hence texts that share a passage share its chunks.
+
+1. All texts are cut, and the 64-bit hashes of their chunks are counted; only hashes and counts are
+   shuffled, after counting on the map side.
+2. The chunks that occur most, SHARED of them, are picked up from the texts and each encoded once, in a table that
+   is broadcast. Its bytes are bounded: a shared chunk has at most SHARED_CHARS characters.
+3. Texts are encoded chunk by chunk: a chunk is looked up by its whole text in the shared table and then among those
+   the worker has kept, and encoded on its own otherwise.
+4. A cut may fall inside a word, so each join is repaired: the words that are still open before the cut are encoded
+   again with the next chunk's first words, then with twice as many, ... until a whole word of the result stands where
+   a word of the chunk on its own stands, with the same ids. From there on the chunk's own ids hold, because a
+   word depends on what follows its start only. Where no word agrees, the open stretch grows by the whole chunk.
+
+Which chunks are shared or kept only saves work; ids are the same for any choice.
 """
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import unicodedata
+import uuid
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import regex
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -29,15 +37,21 @@ from .common import map_arrow
 
 #: Characters the rolling hash sees, and the mean chunk length is 1 / density.
 WINDOW, DENSITY_BITS = 8, 8
+#: Chunks of the shared table and characters of each: with ids and tokens a chunk takes about 1 KB, and no more than 8 KB.
+SHARED, SHARED_CHARS = 16_384, 1_024
 #: Entries of the worker's caches; a full cache starts anew.
-CHUNKS, WORDS = 12_000, 120_000
+CHUNKS, WORDS = 4_000, 120_000
 #: Characters of a text that are cut and encoded at a time.
 PIECE = 1 << 19
+#: Hashes that a task counts before it hands them on.
+COUNTED = 200_000
 
 # Pattern of the tokenizer file (fixed value).
 WORD = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
-# Outside these blocks, or at the capital sigma, letter case or composition may differ from the library's.
-_UNUSUAL = regex.compile(r"[^\u0000-\u02FF\u0370-\u03A2\u03A4-\u0482\u048A-\u052F\u2010-\u2027\u2030-\u205E\u20A0-\u20BF\u4E00-\u9FFF]")
+#: Characters from its start that decide whether a word is one of the pattern's fixed ones.
+LOOK = 3
+# Outside these blocks, or at the capital sigma, classes, letter case or composition may differ from the library's, which is asked then.
+UNUSUAL = regex.compile(r"[^\u0000-\u02FF\u0370-\u03A2\u03A4-\u0482\u048A-\u052F\u2010-\u2027\u2030-\u205E\u20A0-\u20BF\u4E00-\u9FFF]")
 _MULTIPLY = np.uint32(0x9E3779B1)
 
 
@@ -55,10 +69,57 @@ def cuts(text: str) -> list[int]:
     return at[at < len(c)].tolist()
 
 
+def chunks_of(text: str) -> Iterator[str]:
+    """Normal text cut into chunks, a bounded piece at a time."""
+    for at in range(0, len(text), PIECE):
+        piece = text[at : at + PIECE]
+        start = 0
+        for cut in [*cuts(piece), len(piece)]:
+            yield piece[start:cut]
+            start = cut
+
+
+class Chunk:
+    """A chunk encoded on its own: where its words start and end, their ids and tokens, and how many of them are settled."""
+
+    __slots__ = ("text", "starts", "ends", "ids", "tokens", "settled", "inner")
+
+    def __init__(self, text: str, spans: list[tuple[int, int]], ids: list[bytes], tokens: list[str]):
+        self.text, self.ids, self.tokens = text, ids, tokens
+        self.starts, self.ends = [a for a, _ in spans], [b for _, b in spans]
+        self.settled = _settled(spans, len(text))
+        # what most uses need in one piece: the settled words but the first
+        self.inner = (b"".join(ids[1 : self.settled]), " ".join(tokens[1 : self.settled]))
+
+    def open_text(self) -> str:
+        return self.text[self.starts[self.settled] :] if self.settled < len(self.starts) else ""
+
+    def packed(self) -> tuple:
+        """Spans, ids of a word and ids as 32-bit numbers, and the tokens: what ``unpacked`` makes the chunk of again."""
+        as_bytes = lambda xs: np.array(xs, dtype="<u4").tobytes()
+        return as_bytes(self.starts + self.ends), as_bytes([len(x) // 4 for x in self.ids]), b"".join(self.ids), " ".join(self.tokens)
+
+    @classmethod
+    def unpacked(cls, text: str, spans: bytes, counts: bytes, ids: bytes, tokens: str) -> Chunk:
+        edges, each = np.frombuffer(spans, dtype="<u4").tolist(), np.frombuffer(counts, dtype="<u4").tolist()
+        at = [0, *np.cumsum(each).tolist()] if each else [0]
+        words = tokens.split(" ")
+        half = len(edges) // 2
+        return cls(text, list(zip(edges[:half], edges[half:])), [ids[4 * a : 4 * b] for a, b in zip(at, at[1:])], [" ".join(words[a:b]) for a, b in zip(at, at[1:])])
+
+
+def _settled(spans: list[tuple[int, int]], length: int) -> int:
+    """Words that stay as they are whatever follows: they end before the stretch does and leave the pattern's fixed words enough to look at."""
+    n = len(spans)
+    while n and (spans[n - 1][1] == length or spans[n - 1][0] + LOOK > length):
+        n -= 1
+    return n
+
+
 class ChunkCoder:
     """Encodes and decodes whole texts as the tokenizers library does for a word-end BPE file."""
 
-    def __init__(self, tokenizer_json: str):
+    def __init__(self, tokenizer_json: str, shared: dict[str, tuple] | None = None):
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_str(tokenizer_json)
@@ -70,14 +131,15 @@ class ChunkCoder:
         self.special_ids = {t.content: i for i, t in self.tok.get_added_tokens_decoder().items()}
         self.to_bytes = {b: c for b, c in zip(range(256), _byte_alphabet())}
         self.words: dict[str, tuple[bytes, str]] = {}
-        self.chunks: dict[str, tuple] = {}
-        self.encoded = self.reused = self.repaired = 0
+        self.shared: dict[str, tuple | Chunk] = dict(shared or {})
+        self.chunks: dict[str, Chunk] = {}
+        self.encoded = self.reused = self.repaired = self.widened = 0
 
     def normal(self, text: str) -> str:
         """The file's normaliser: canonical composition, one space for white space, lower case."""
         if text.isascii():
             return text.lower()
-        if _UNUSUAL.search(text):
+        if UNUSUAL.search(text):
             return self.tok.normalizer.normalize_str(text)
         return unicodedata.normalize("NFC", text).lower()
 
@@ -89,68 +151,95 @@ class ChunkCoder:
         self.words[word] = found
         return found
 
-    def _encode(self, text: str) -> tuple[list[bytes], list[str]]:
-        """Ids and tokens of each word of a stretch of normal text."""
-        words, known = WORD.findall(text), self.words.get
-        pairs = [known(w) or self._word(w) for w in words]
-        return [p[0] for p in pairs], [p[1] for p in pairs]
+    def _spans(self, text: str) -> list[tuple[int, int]]:
+        """Where the words of a stretch of normal text are; the library says it where its classes may differ from ours."""
+        if not text.isascii() and UNUSUAL.search(text):
+            return [at for _, at in self.tok.pre_tokenizer.pre_tokenize_str(text)]
+        return [m.span() for m in WORD.finditer(text)]
 
-    def _chunk(self, text: str) -> tuple:
-        """What a chunk holds: first partial word, inner ids and tokens, last partial word.
+    def alone(self, text: str) -> Chunk:
+        """A stretch of normal text encoded on its own."""
+        spans, known = self._spans(text), self.words.get
+        pairs = [known(w) or self._word(w) for w in (text[a:b] for a, b in spans)]
+        return Chunk(text, spans, [p[0] for p in pairs], [p[1] for p in pairs])
 
-        The partial words lie outside the first and last white space; without any, all is partial.
-        """
+    def _chunk(self, text: str) -> Chunk:
         found = self.chunks.get(text)
+        if found is None and (packed := self.shared.get(text)) is not None:
+            found = packed if isinstance(packed, Chunk) else Chunk.unpacked(text, *packed)
+            self.shared[text] = found
         if found is not None:
             self.reused += 1
             return found
         self.encoded += 1
-        spaces = WHITE.search(text)
-        if spaces is None:
-            found = (text, None, None, "")
-        else:
-            first = spaces.start()
-            last = WHITE_LAST.search(text).end()
-            ids, tokens = self._encode(text[first:last])
-            found = (text[:first], b"".join(ids), " ".join(tokens), text[last:])
+        found = self.alone(text)
         if len(self.chunks) >= CHUNKS:
             self.chunks.clear()
         self.chunks[text] = found
         return found
 
-    def _join(self, open_word: str, head: str) -> tuple[bytes, str]:
-        """Ids of the word or words across a join, encoded anew."""
+    def _joined(self, before: str, chunk: Chunk) -> tuple[bytes, str, int | None, str]:
+        """Repair of a join: ids and tokens of what precedes the first agreeing word of ``chunk``, that word's number, and the open text.
+
+        Without an agreeing word the number is None, and the open text is what even the whole chunk leaves unsettled.
+        """
         self.repaired += 1
-        ids, tokens = self._encode(open_word + head)
-        return b"".join(ids), " ".join(tokens)
+        shift, take = len(before), 3  # the open word, a word that may agree, and one that settles it
+        while True:
+            whole = take >= len(chunk.starts)
+            window = self.alone(before + (chunk.text if whole else chunk.text[: chunk.ends[take - 1]]))
+            for n in range(window.settled):
+                at = window.starts[n] - shift
+                if at < 0:
+                    continue
+                own = bisect.bisect_left(chunk.starts, at)
+                if own < chunk.settled and chunk.starts[own] == at and chunk.ids[own] == window.ids[n] and chunk.ends[own] == window.ends[n] - shift:
+                    return b"".join(window.ids[:n]), " ".join(window.tokens[:n]), own, ""
+            if whole:
+                return b"".join(window.ids[: window.settled]), " ".join(window.tokens[: window.settled]), None, window.open_text()
+            take *= 2
+            self.widened += 1
 
     def _plain(self, text: str) -> Iterator[tuple[bytes, str]]:
         """Ids and tokens of normal text without special strings, in order."""
-        open_words: list[str] = []  # text since the last white space: its encoding isn't settled yet
-        for at in range(0, len(text), PIECE):
-            piece = text[at : at + PIECE]
-            start = 0
-            for cut in [*cuts(piece), len(piece)]:
-                head, ids, tokens, tail = self._chunk(piece[start:cut])
-                start = cut
-                if ids is None:  # no white space: the window grows by the whole chunk
-                    open_words.append(head)
-                    continue
-                if open_words or head:
-                    yield self._join("".join(open_words), head)
+        left = ""  # words whose encoding isn't settled yet
+        for stretch in chunks_of(text):
+            chunk, own = self._chunk(stretch), 0
+            if left:
+                ids, tokens, own, left = self._joined(left, chunk)
                 yield ids, tokens
-                open_words = [tail] if tail else []
-        if open_words:
-            yield self._join("".join(open_words), "")
+                if own is None:
+                    continue
+            if own == 0 and chunk.settled:
+                yield chunk.ids[0], chunk.tokens[0]
+            if own <= 1:
+                yield chunk.inner
+            else:
+                yield b"".join(chunk.ids[own : chunk.settled]), " ".join(chunk.tokens[own : chunk.settled])
+            left = chunk.open_text()
+        if left:
+            last = self.alone(left)
+            yield b"".join(last.ids), " ".join(last.tokens)
+
+    def stretches(self, text: str | None) -> Iterator[tuple[str, str | None]]:
+        """Normal text and the special string behind it, if any."""
+        text, at = text or "", 0
+        for m in self.special.finditer(text) if self.special else ():
+            yield self.normal(text[at : m.start()]), m[0]
+            at = m.end()
+        yield self.normal(text[at:] if at else text), None
 
     def parts(self, text: str | None) -> Iterator[tuple[bytes, str]]:
         """Little-endian 32-bit ids and space-separated tokens of a text, piece by piece."""
-        text, at = text or "", 0
-        for m in self.special.finditer(text) if self.special and "<" in text else ():
-            yield from self._plain(self.normal(text[at : m.start()]))
-            yield self.special_ids[m[0]].to_bytes(4, "little"), m[0]
-            at = m.end()
-        yield from self._plain(self.normal(text[at:] if at else text))
+        for plain, special in self.stretches(text):
+            yield from self._plain(plain)
+            if special is not None:
+                yield self.special_ids[special].to_bytes(4, "little"), special
+
+    def chunks_in(self, text: str | None) -> Iterator[str]:
+        """The chunks that ``parts`` will look up."""
+        for plain, _ in self.stretches(text):
+            yield from chunks_of(plain)
 
     def encode(self, text: str | None) -> np.ndarray:
         return np.frombuffer(b"".join(ids for ids, _ in self.parts(text)), dtype="<u4")
@@ -170,10 +259,6 @@ class ChunkCoder:
         return n, ids_hash.hexdigest(), text_hash.hexdigest()
 
 
-WHITE = regex.compile(r"\s")
-WHITE_LAST = regex.compile(r"(?r)\s")
-
-
 def _byte_alphabet() -> list[str]:
     """The printable stand-ins of byte-level BPE: printable Latin-1 bytes stay, the others move up from 256."""
     keep = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
@@ -181,26 +266,26 @@ def _byte_alphabet() -> list[str]:
     return [chr(b if b in keep else next(moved)) for b in range(256)]
 
 
-_CODERS: dict[int, ChunkCoder] = {}
+_CODERS: dict[str, ChunkCoder] = {}
 
 
 def worker_coder(shared) -> ChunkCoder:
-    """The worker's coder for a broadcast tokenizer file; lives as long as the worker."""
+    """The worker's coder for a broadcast tokenizer file and chunk table; lives as long as the worker."""
     if shared.id not in _CODERS:
         _CODERS.clear()
-        _CODERS[shared.id] = ChunkCoder(shared.value)
+        _CODERS[shared.id] = ChunkCoder(*shared.value)
     return _CODERS[shared.id]
 
 
 class _Shared:
-    """A broadcast text with an id that names the worker's cache entry."""
+    """A broadcast value with an id that names the worker's cache entry."""
 
-    def __init__(self, spark, text: str):
-        self.cast = spark.sparkContext.broadcast(text)
-        self.id = hash(text)
+    def __init__(self, spark, value):
+        self.cast = spark.sparkContext.broadcast(value)
+        self.id = uuid.uuid4().hex
 
     @property
-    def value(self) -> str:
+    def value(self):
         return self.cast.value
 
 
@@ -209,6 +294,67 @@ def _read(path: str) -> str:
         return f.read()
 
 
+def _hash(chunk: str) -> int:
+    return xxhash.xxh3_64_intdigest(chunk.encode()) - (1 << 63)
+
+
+def shared_chunks(texts: DataFrame, tokenizer_json: str, most: int | None = None) -> dict[str, tuple]:
+    """The ``most`` chunks that occur most in all of ``texts`` (column text), twice at least, each encoded once, by their text.
+
+    Chunks of more than SHARED_CHARS characters are left out. Hashes are shuffled, not texts; of the texts only those of
+    chosen chunks leave their task, once a task.
+    """
+    most = SHARED if most is None else most
+    spark = texts.sparkSession
+    file = _Shared(spark, (tokenizer_json,))
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coder, seen = worker_coder(file), Counter()
+
+        def handed() -> pa.RecordBatch:
+            found = pa.RecordBatch.from_arrays([pa.array(list(seen), pa.int64()), pa.array(list(seen.values()), pa.int64())], names=["h", "n"])
+            seen.clear()
+            return found
+
+        for batch in batches:
+            for text in batch.column(0):
+                seen.update(_hash(c) for c in coder.chunks_in(text.as_py()) if 0 < len(c) <= SHARED_CHARS)
+                if len(seen) > COUNTED:
+                    yield handed()
+        yield handed()
+
+    counts = map_arrow(texts, count, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where("n > 1")
+    often = spark.sparkContext.broadcast({r["h"] for r in counts.orderBy(F.desc("n"), "h").limit(most).collect()})
+
+    def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coder, met = worker_coder(file), {}
+        for batch in batches:
+            for text in batch.column(0):
+                for c in coder.chunks_in(text.as_py()):
+                    if 0 < len(c) <= SHARED_CHARS and (h := _hash(c)) in often.value:
+                        met.setdefault(h, c)
+        yield pa.RecordBatch.from_arrays([pa.array(list(met), pa.int64()), pa.array(list(met.values()), pa.string())], names=["h", "chunk"])
+
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coder = worker_coder(file)
+        for batch in batches:
+            parts = zip(*(coder.alone(c.as_py()).packed() for c in batch.column(0))) if batch.num_rows else ((), (), (), ())
+            kinds = (pa.binary(), pa.binary(), pa.binary(), pa.string())
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(p, k) for p, k in zip(parts, kinds))], names=["chunk", "spans", "counts", "ids", "tokens"])
+
+    if not often.value:
+        return {}
+    chosen = map_arrow(texts, pick, "h long, chunk string").groupBy("h").agg(F.min("chunk").alias("chunk")).select("chunk")
+    encoded = map_arrow(chosen, encode, "chunk string, spans binary, counts binary, ids binary, tokens string")
+    return {r["chunk"]: (bytes(r["spans"]), bytes(r["counts"]), bytes(r["ids"]), r["tokens"]) for r in encoded.collect()}
+
+
+def _prepared(docs: DataFrame, tokenizer_path: str) -> tuple[DataFrame, _Shared]:
+    json = _read(tokenizer_path)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return rows, _Shared(docs.sparkSession, (json, shared_chunks(rows.select("text"), json)))
+
+
 def bpe_digests(docs: DataFrame, tokenizer_path: str) -> DataFrame:
     """Per document: doc_id, n_tokens, ids_sha256, decoded_sha256 of the whole text.
 
@@ -216,7 +362,7 @@ def bpe_digests(docs: DataFrame, tokenizer_path: str) -> DataFrame:
     and null ids give a row each; other columns are ignored. Special strings in
     a text become their special ids, as the library does by default.
     """
-    shared = _Shared(docs.sparkSession, _read(tokenizer_path))
+    rows, shared = _prepared(docs, tokenizer_path)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = worker_coder(shared)
@@ -225,13 +371,12 @@ def bpe_digests(docs: DataFrame, tokenizer_path: str) -> DataFrame:
             n, ids, decoded = zip(*found) if found else ((), (), ())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return map_arrow(rows, run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def bpe_encode_decode(docs: DataFrame, tokenizer_path: str) -> DataFrame:
     """Per document: doc_id, ids array<int> and the decoded text; same rules as ``bpe_digests``."""
-    shared = _Shared(docs.sparkSession, _read(tokenizer_path))
+    rows, shared = _prepared(docs, tokenizer_path)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = worker_coder(shared)
@@ -242,5 +387,4 @@ def bpe_encode_decode(docs: DataFrame, tokenizer_path: str) -> DataFrame:
                 ids = pa.array([coder.encode(t).astype(np.int32) for t in texts], pa.list_(pa.int32()))
                 yield pa.RecordBatch.from_arrays([part.column(0), ids, pa.array([coder.decode(t) for t in texts], pa.string())], names=["doc_id", "ids", "decoded"])
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return map_arrow(rows, run, "doc_id long, ids array<int>, decoded string")

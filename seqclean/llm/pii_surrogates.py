@@ -85,13 +85,21 @@ PATTERNS = {
     "name": rf"(?<![\p{{L}}\p{{N}}]){_TITLE}\.? {_NAME}(?: {_NAME}){{0,2}}",
 }
 MASTER = "|".join(PATTERNS[k] for k in ("secret", "email", "ip", "phone", "number", "name"))
-#: What a text must hold for any pattern to match.
-_HINT = rf"[0-9@]|{_TITLE}\.? \p{{Lu}}|(?i:token|secret|passw|key) ?[=:]"
+# What a text must hold for a pattern to match, as tests that fail fast at most characters.
+_INITIALS = "".join(sorted({t[0] for ts in TITLES.values() for t in ts}))
+_TITLED = rf"(?=[{_INITIALS}]){_TITLE}\.? \p{{Lu}}"
+_FIGURES = r"[0-9][0-9 .()-]{5,}[0-9]|\+[0-9]|[A-Z]{2}[0-9]{2} ?[A-Z0-9]{4}"
+
+
+def may_hold(text: Column) -> Column:
+    """False only for texts without any entity."""
+    keyed = (text.contains("=") | text.contains(":")) & text.rlike(_KEYWORD)
+    return text.contains("@") | text.rlike(_FIGURES) | text.rlike(_TITLED) | keyed
 
 
 def entities(text: Column) -> Column:
     """All entities of a text, in order."""
-    return F.when(text.rlike(_HINT), F.regexp_extract_all(text, F.lit(MASTER), F.lit(0))).otherwise(F.array().cast("array<string>"))
+    return F.when(may_hold(text), F.regexp_extract_all(text, F.lit(MASTER), F.lit(0))).otherwise(F.array().cast("array<string>"))
 
 
 def kind_of(e: Column) -> Column:

@@ -2,9 +2,11 @@
 
 Tier one is a compact broadcast table: 64-bit hashes of frequent pre-tokens,
 sorted, with the number of tokens of each. It holds the pre-tokens that are one
-entry of the vocabulary and those that a bounded sample of documents shows to be frequent.
+entry of the vocabulary and those most frequent over all documents. The latter are found by
+heavy-hitter counts: a task counts its pre-tokens in a summary of KEPT entries, whose smallest give way,
+and hands on its HANDED largest; only these bounded summaries meet.
 Tier two is the worker's cache: a pre-token that misses the table is encoded
-once and remembered. No pre-token is ever shuffled. Counts are exact whatever
+once and remembered. Texts' pre-tokens are never shuffled. Counts are exact whatever
 the table holds; it only saves encoding.
 """
 
@@ -20,17 +22,18 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe_chunks import _byte_alphabet, _read, _Shared
+from .bpe_chunks import UNUSUAL, _byte_alphabet, _read, _Shared
 from .common import map_arrow
 
 # Pattern of byte-level pre-tokenisation (fixed value).
 PRE_TOKEN = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
-#: Documents whose pre-tokens may enter the table, and entries taken from them.
-SAMPLE_DOCS, SAMPLE_ENTRIES = 1_000, 32_768
+#: Entries of a task's summary, those of them it hands on, and those of the table that come from all summaries.
+KEPT, HANDED, FREQUENT = 65_536, 4_096, 32_768
 #: Entries of a worker's cache; a full cache starts anew.
 CACHE = 200_000
-#: Characters of a text whose pre-tokens are held at a time, roughly.
+#: Characters of a text whose pre-tokens are held at a time, roughly: pieces end before a space that follows a letter, where none can span.
 PIECE = 1 << 20
+_EDGE = regex.compile(r"(?<=[A-Za-z]) ")
 #: Characters after which a token run is counted by the library instead of the cache.
 LONG = 256
 
@@ -54,6 +57,24 @@ class LengthTable:
         return len(self.keys)
 
 
+def pieces(text: str) -> Iterator[str]:
+    """A text in pieces of about PIECE characters that no pre-token spans."""
+    at = 0
+    while len(text) - at > PIECE and (m := _EDGE.search(text, at + PIECE)):
+        yield text[at : m.start()]
+        at = m.start()
+    yield text[at:] if at else text
+
+
+def pre_tokens(tok, text: str) -> Iterator[list[str]]:
+    """The pre-tokens of a text, a piece at a time; the library splits where its classes may differ from ours."""
+    for piece in pieces(text):
+        if not piece.isascii() and UNUSUAL.search(piece):
+            yield [piece[a:b] for _, (a, b) in tok.pre_tokenizer.pre_tokenize_str(piece)]
+        else:
+            yield PRE_TOKEN.findall(piece)
+
+
 class TokenCounter:
     def __init__(self, tokenizer_json: str, table: LengthTable | None):
         from tokenizers import Tokenizer
@@ -84,27 +105,21 @@ class TokenCounter:
 
     def _plain(self, text: str) -> int:
         total, known = 0, self.cache.get
-        if len(text) <= PIECE:
-            for pre in PRE_TOKEN.findall(text):
+        for some in pre_tokens(self.tok, text):
+            for pre in some:
                 total += known(pre) or self.length(pre)
-            return total
-        for m in PRE_TOKEN.finditer(text):  # a long text is never turned into a whole list
-            total += known(m[0]) or self.length(m[0])
         return total
 
     def count(self, text: str | None) -> int:
-        text = text or ""
-        if self.special is None or "<" not in text:
-            return self._plain(text)
-        total, at = 0, 0
-        for m in self.special.finditer(text):
+        text, total, at = text or "", 0, 0
+        for m in self.special.finditer(text) if self.special else ():
             total += self._plain(text[at : m.start()]) + 1
             at = m.end()
-        return total + self._plain(text[at:])
+        return total + self._plain(text[at:] if at else text)
 
 
 def length_table(docs: DataFrame, tokenizer_json: str) -> LengthTable:
-    """The first tier: whole-vocabulary pre-tokens, and the most frequent ones of about SAMPLE_DOCS documents."""
+    """The first tier: whole-vocabulary pre-tokens, and the most frequent ones of all documents."""
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_str(tokenizer_json)
@@ -119,28 +134,28 @@ def length_table(docs: DataFrame, tokenizer_json: str) -> LengthTable:
         if len(token) == len(raw) and PRE_TOKEN.fullmatch(word):
             lengths[word] = len(tok.model.tokenize(token))
 
+    file = _Shared(docs.sparkSession, tokenizer_json)
+
     def often(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: Counter[str] = Counter()
+        own, seen = Tokenizer.from_str(file.value), Counter()
         for batch in batches:
             for text in batch.column(0):
-                seen.update(p for p in PRE_TOKEN.findall(text.as_py() or "") if len(p) <= LONG)
-        top = [(k, c) for k, c in seen.most_common(SAMPLE_ENTRIES) if c > 1]
+                for some in pre_tokens(own, text.as_py() or ""):
+                    seen.update(some)
+                if len(seen) > 2 * KEPT:
+                    seen = Counter(dict(seen.most_common(KEPT)))
+        top = [(k, c) for k, c in seen.most_common(HANDED) if c > 1 and len(k) <= LONG]
         yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in top], pa.string()), pa.array([c for _, c in top], pa.int64())], names=["pre", "c"])
 
-    # a hash picks about SAMPLE_DOCS documents where they lie; their counts meet on the driver, bounded by the sample
-    share = max(1, docs.count() // SAMPLE_DOCS)
-    some = docs.where(F.pmod(F.xxhash64("text"), F.lit(share)) == 0).select("text")
-    counts: Counter[str] = Counter()
-    for r in map_arrow(some, often, "pre string, c long").collect():
-        counts[r["pre"]] += r["c"]
+    counts = map_arrow(docs.select("text"), often, "pre string, c long").groupBy("pre").agg(F.sum("c").alias("c"))
     alphabet = _byte_alphabet()
-    for pre, _ in counts.most_common(SAMPLE_ENTRIES):
+    for (pre,) in counts.orderBy(F.desc("c"), "pre").limit(FREQUENT).select("pre").collect():
         if pre not in lengths:
             lengths[pre] = len(tok.model.tokenize("".join([alphabet[b] for b in pre.encode()])))
     return LengthTable(lengths)
 
 
-_COUNTERS: dict[int, TokenCounter] = {}
+_COUNTERS: dict[str, TokenCounter] = {}
 
 
 def token_counts(docs: DataFrame, tokenizer_path: str, limit: int = 1024) -> DataFrame:

@@ -1,11 +1,14 @@
 """Language ID, quality, token counts and BPE against brute force, the library and held-out rows."""
 
 import hashlib
+import random
 import zlib
+from collections import Counter
 
 import numpy as np
 from seqclean import _tokenizer_assets
 import pytest
+import xxhash
 from tokenizers import Tokenizer
 
 from seqclean.llm import bpe_chunks, language_id, quality, registry, token_counts
@@ -48,6 +51,64 @@ def test_chunked_bpe_is_the_library(texts, monkeypatch):
         assert coder.reused > 0 and coder.repaired > 0
 
 
+def every_code_point():
+    """Texts that put each code point (but surrogates) between letters, before a contraction, doubled, and among spaces."""
+    for low in range(0, 0x110000, 64):
+        if not 0xD800 <= low < 0xE000 and not 0x40000 <= low < 0xE0000 and low < 0xF0100:
+            yield " . ".join(f"a{c}b 1{c}'s {c}{c}  {c} {c}'ll" for c in map(chr, range(low, low + 64)))
+
+
+def random_texts(count, seed):
+    r = random.Random(seed)
+    bits = [" ", "  ", "\n", "'", "'s", "'re", "'ll", "a", "bc", "Don't", "é", "1", "23", "!", "?!", "...", "中", "ß", "Σ", "İ", "́", "ا", "֋", "₏", "₞", "\xa0", "\x85", "😀", "ﬁ", "<|endoftext|>", "<", "|"]
+    for _ in range(count):
+        yield "".join(r.choice(bits) for _ in range(r.randint(0, 40)))
+
+
+def test_bpe_and_counts_are_the_library_at_every_code_point(monkeypatch):
+    monkeypatch.setattr(bpe_chunks, "DENSITY_BITS", 4)
+    read = lambda name: open(_tokenizer_assets.path(name), encoding="utf-8").read()
+    coder, counter = bpe_chunks.ChunkCoder(read("word_bpe_49k.json")), token_counts.TokenCounter(read("byte_bpe_50k.json"), None)
+    words, tokens = library("word_bpe_49k.json"), library("byte_bpe_50k.json")
+    for t in [*every_code_point(), *random_texts(10_000, 1)]:
+        found = words.encode(t, add_special_tokens=False)
+        assert coder.encode(t).tolist() == found.ids, repr(t)[:80]
+        assert coder.decode(t) == words.decode(found.ids, skip_special_tokens=False)
+        assert counter.count(t) == len(tokens.encode(t, add_special_tokens=False).ids), repr(t)[:80]
+
+
+def test_joins_are_encoded_again_until_a_word_agrees(monkeypatch):
+    """Cuts at every place, inside words and contractions, with and without white space near."""
+    tok = library("word_bpe_49k.json")
+    coder = bpe_chunks.ChunkCoder(open(_tokenizer_assets.path("word_bpe_49k.json"), encoding="utf-8").read())
+    for t in ["it's we'll they're 'tis can't", "aaaa''''ssss", "x" * 30 + " yy", "..!!''re 12345 'll", "ab 'r e's"]:
+        for bits in range(0, 1 << min(len(t) - 1, 11)):
+            monkeypatch.setattr(bpe_chunks, "cuts", lambda text, b=bits: [k + 1 for k in range(len(text) - 1) if b >> (k % 11) & 1])
+            assert coder.encode(t).tolist() == tok.encode(t, add_special_tokens=False).ids, (t, bits)
+    assert coder.repaired > 0 and coder.widened > 0
+
+
+def test_shared_chunks_are_counted_over_all_texts_and_encoded_once(spark):
+    json = open(_tokenizer_assets.path("word_bpe_49k.json"), encoding="utf-8").read()
+    r = random.Random(8)
+    passage = " ".join("".join(r.choice("abcdefghij") for _ in range(r.randint(1, 9))) for _ in range(1_500))
+    df = spark.createDataFrame([(f"own start {k} " + passage + f" and end {k}",) for k in range(20)] + [(None,), ("",), ("once only " * 3,)], "text string").repartition(5)
+    found = bpe_chunks.shared_chunks(df, json)
+    cutter = bpe_chunks.ChunkCoder(json)
+    want = Counter(c for (t,) in df.collect() for c in cutter.chunks_in(t))
+    assert len(found) > 5 and set(found) == {c for c, n in want.items() if n > 1}
+    few = bpe_chunks.shared_chunks(df, json, 3)
+    assert set(few) <= set(found) and len(few) == 3
+    coder, alone = bpe_chunks.ChunkCoder(json, found), bpe_chunks.ChunkCoder(json)
+    for (t,) in df.collect():
+        assert coder.digest(t) == alone.digest(t)
+    assert coder.encoded < alone.encoded
+    for c, packed in found.items():
+        again, first = bpe_chunks.Chunk.unpacked(c, *packed), alone.alone(c)
+        assert all(getattr(again, k) == getattr(first, k) for k in bpe_chunks.Chunk.__slots__)
+    assert bpe_chunks.shared_chunks(df.limit(0), json) == {}
+
+
 def test_rolling_cuts_follow_content():
     rng = np.random.default_rng(1)
     shared = "".join(chr(97 + x) for x in rng.integers(0, 26, 5000))
@@ -64,6 +125,22 @@ def test_token_counts_are_the_library(texts):
             assert counter.count(t) == len(tok.encode(t or "", add_special_tokens=False).ids), repr(t)[:80]
 
 
+def test_pieces_of_long_texts_cut_no_pre_token(monkeypatch):
+    tok = library("byte_bpe_50k.json")
+    counter = token_counts.TokenCounter(open(_tokenizer_assets.path("byte_bpe_50k.json"), encoding="utf-8").read(), None)
+    monkeypatch.setattr(token_counts, "PIECE", 5)
+    for t in [*random_texts(2_000, 2), "ab  cd   ef \n gh don't 12 ab", "x" * 50]:
+        assert counter.count(t) == len(tok.encode(t, add_special_tokens=False).ids), repr(t)
+
+
+def test_frequent_pre_tokens_come_from_all_documents(spark):
+    json = open(_tokenizer_assets.path("byte_bpe_50k.json"), encoding="utf-8").read()
+    df = spark.createDataFrame([(k, f" zqxjkvw rare{k}") for k in range(90)], "doc_id long, text string")
+    found = token_counts.length_table(df, json)
+    has = lambda p: bool(np.isin(np.uint64(xxhash.xxh3_64_intdigest(p.encode())), found.keys))
+    assert has(" zqxjkvw") and has(" the") and not has(" zqxjkvwonce")
+
+
 def test_token_and_bpe_queries(spark):
     for query, name in (("op6_token_counts", "byte_bpe_50k.json"), ("op8_bpe_chunks", "word_bpe_49k.json")):
         tok = library(name)
