@@ -19,12 +19,11 @@ Which chunks are shared or kept only saves work; ids are the same for any choice
 
 from __future__ import annotations
 
-import bisect
 import hashlib
 import unicodedata
 import uuid
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -36,11 +35,11 @@ from pyspark.sql import functions as F
 from .common import map_arrow
 
 #: Characters the rolling hash sees, and the mean chunk length is 1 / density.
-WINDOW, DENSITY_BITS = 8, 8
+WINDOW, DENSITY_BITS = 8, 9
 #: Chunks of the shared table and characters of each: with ids and tokens a chunk takes about 1 KB, and no more than 8 KB.
 SHARED, SHARED_CHARS = 16_384, 1_024
-#: Entries of the worker's caches; a full cache starts anew.
-CHUNKS, WORDS = 4_000, 120_000
+#: Entries of the worker's cache of chunks, which starts anew when full, and of either half of its cache of words.
+CHUNKS, WORDS = 2_000, 150_000
 #: Characters of a text that are cut and encoded at a time.
 PIECE = 1 << 19
 #: Hashes that a task counts before it hands them on.
@@ -80,40 +79,50 @@ def chunks_of(text: str) -> Iterator[str]:
 
 
 class Chunk:
-    """A chunk encoded on its own: where its words start and end, their ids and tokens, and how many of them are settled."""
+    """A stretch of normal text encoded on its own: its words, their ids and tokens, and how many of them are settled.
 
-    __slots__ = ("text", "starts", "ends", "ids", "tokens", "settled", "inner")
+    Between words is white space only, so that a word's place follows from the words before it, or behind it.
+    """
 
-    def __init__(self, text: str, spans: list[tuple[int, int]], ids: list[bytes], tokens: list[str]):
-        self.text, self.ids, self.tokens = text, ids, tokens
-        self.starts, self.ends = [a for a, _ in spans], [b for _, b in spans]
-        self.settled = _settled(spans, len(text))
+    __slots__ = ("text", "words", "ids", "tokens", "settled", "rest", "inner")
+
+    def __init__(self, text: str, words: list[str], ids: Sequence[bytes], tokens: Sequence[str]):
+        self.text, self.words, self.ids, self.tokens = text, words, ids, tokens
+        # settled words stay as they are whatever follows: they end before the stretch and leave the pattern's fixed words enough to look at
+        n, length, rest = len(words), len(text), ""
+        end = length
+        while n:
+            at = text.rfind(words[n - 1], 0, end)
+            if at + len(words[n - 1]) < length and at + LOOK <= length:
+                break
+            n, end, rest = n - 1, at, text[at:]
+        self.settled, self.rest = n, rest
         # what most uses need in one piece: the settled words but the first
-        self.inner = (b"".join(ids[1 : self.settled]), " ".join(tokens[1 : self.settled]))
+        self.inner = (b"".join(ids[1:n]), " ".join(tokens[1:n]))
 
-    def open_text(self) -> str:
-        return self.text[self.starts[self.settled] :] if self.settled < len(self.starts) else ""
+    def places(self, most: int) -> list[tuple[int, int]]:
+        """Start and end of the first ``most`` words."""
+        out, at = [], 0
+        for w in self.words[:most]:
+            at = self.text.index(w, at)
+            out.append((at, at + len(w)))
+            at += len(w)
+        return out
 
     def packed(self) -> tuple:
-        """Spans, ids of a word and ids as 32-bit numbers, and the tokens: what ``unpacked`` makes the chunk of again."""
+        """Lengths of words, numbers of their ids, the ids as 32-bit numbers, and the tokens: what ``unpacked`` makes the chunk of again."""
         as_bytes = lambda xs: np.array(xs, dtype="<u4").tobytes()
-        return as_bytes(self.starts + self.ends), as_bytes([len(x) // 4 for x in self.ids]), b"".join(self.ids), " ".join(self.tokens)
+        starts = [a for a, _ in self.places(len(self.words))]
+        return as_bytes(starts + [len(w) for w in self.words]), as_bytes([len(x) // 4 for x in self.ids]), b"".join(self.ids), " ".join(self.tokens)
 
     @classmethod
     def unpacked(cls, text: str, spans: bytes, counts: bytes, ids: bytes, tokens: str) -> Chunk:
         edges, each = np.frombuffer(spans, dtype="<u4").tolist(), np.frombuffer(counts, dtype="<u4").tolist()
         at = [0, *np.cumsum(each).tolist()] if each else [0]
-        words = tokens.split(" ")
+        values = tokens.split(" ")
         half = len(edges) // 2
-        return cls(text, list(zip(edges[:half], edges[half:])), [ids[4 * a : 4 * b] for a, b in zip(at, at[1:])], [" ".join(words[a:b]) for a, b in zip(at, at[1:])])
-
-
-def _settled(spans: list[tuple[int, int]], length: int) -> int:
-    """Words that stay as they are whatever follows: they end before the stretch does and leave the pattern's fixed words enough to look at."""
-    n = len(spans)
-    while n and (spans[n - 1][1] == length or spans[n - 1][0] + LOOK > length):
-        n -= 1
-    return n
+        words = [text[a : a + n] for a, n in zip(edges[:half], edges[half:])]
+        return cls(text, words, tuple(ids[4 * a : 4 * b] for a, b in zip(at, at[1:])), tuple(" ".join(values[a:b]) for a, b in zip(at, at[1:])))
 
 
 class ChunkCoder:
@@ -131,6 +140,7 @@ class ChunkCoder:
         self.special_ids = {t.content: i for i, t in self.tok.get_added_tokens_decoder().items()}
         self.to_bytes = {b: c for b, c in zip(range(256), _byte_alphabet())}
         self.words: dict[str, tuple[bytes, str]] = {}
+        self.older: dict[str, tuple[bytes, str]] = {}
         self.shared: dict[str, tuple | Chunk] = dict(shared or {})
         self.chunks: dict[str, Chunk] = {}
         self.encoded = self.reused = self.repaired = self.widened = 0
@@ -144,24 +154,30 @@ class ChunkCoder:
         return unicodedata.normalize("NFC", text).lower()
 
     def _word(self, word: str) -> tuple[bytes, str]:
-        tokens = self.model.tokenize("".join(map(self.to_bytes.__getitem__, word.encode())))
-        found = (b"".join(t.id.to_bytes(4, "little") for t in tokens), " ".join(t.value for t in tokens))
+        """Ids and tokens of a word, from the older half of the cache or the model; the cache is halved when its younger half is full."""
+        found = self.older.get(word)
+        if found is None:
+            tokens = self.model.tokenize(word if word.isascii() else "".join(map(self.to_bytes.__getitem__, word.encode())))
+            if len(tokens) == 1:
+                found = (tokens[0].id.to_bytes(4, "little"), tokens[0].value)
+            else:
+                found = (b"".join([t.id.to_bytes(4, "little") for t in tokens]), " ".join([t.value for t in tokens]))
         if len(self.words) >= WORDS:
-            self.words.clear()
+            self.older, self.words = self.words, {}
         self.words[word] = found
         return found
 
-    def _spans(self, text: str) -> list[tuple[int, int]]:
-        """Where the words of a stretch of normal text are; the library says it where its classes may differ from ours."""
+    def _words(self, text: str) -> list[str]:
+        """The words of a stretch of normal text; the library splits where its classes may differ from ours."""
         if not text.isascii() and UNUSUAL.search(text):
-            return [at for _, at in self.tok.pre_tokenizer.pre_tokenize_str(text)]
-        return [m.span() for m in WORD.finditer(text)]
+            return [text[a:b] for _, (a, b) in self.tok.pre_tokenizer.pre_tokenize_str(text)]
+        return WORD.findall(text)
 
     def alone(self, text: str) -> Chunk:
         """A stretch of normal text encoded on its own."""
-        spans, known = self._spans(text), self.words.get
-        pairs = [known(w) or self._word(w) for w in (text[a:b] for a, b in spans)]
-        return Chunk(text, spans, [p[0] for p in pairs], [p[1] for p in pairs])
+        words, known = self._words(text), self.words.get
+        pairs = [known(w) or self._word(w) for w in words]
+        return Chunk(text, words, *(zip(*pairs) if pairs else ((), ())))
 
     def _chunk(self, text: str) -> Chunk:
         found = self.chunks.get(text)
@@ -186,17 +202,16 @@ class ChunkCoder:
         self.repaired += 1
         shift, take = len(before), 3  # the open word, a word that may agree, and one that settles it
         while True:
-            whole = take >= len(chunk.starts)
-            window = self.alone(before + (chunk.text if whole else chunk.text[: chunk.ends[take - 1]]))
-            for n in range(window.settled):
-                at = window.starts[n] - shift
-                if at < 0:
-                    continue
-                own = bisect.bisect_left(chunk.starts, at)
-                if own < chunk.settled and chunk.starts[own] == at and chunk.ids[own] == window.ids[n] and chunk.ends[own] == window.ends[n] - shift:
-                    return b"".join(window.ids[:n]), " ".join(window.tokens[:n]), own, ""
+            whole = take >= len(chunk.words)
+            own = chunk.places(take)
+            window = self.alone(before + (chunk.text if whole else chunk.text[: own[-1][1]]))
+            at = {place: k for k, place in enumerate(own) if k < chunk.settled}
+            for n, (a, b) in enumerate(window.places(window.settled)):
+                k = at.get((a - shift, b - shift))
+                if k is not None and chunk.ids[k] == window.ids[n]:
+                    return b"".join(window.ids[:n]), " ".join(window.tokens[:n]), k, ""
             if whole:
-                return b"".join(window.ids[: window.settled]), " ".join(window.tokens[: window.settled]), None, window.open_text()
+                return b"".join(window.ids[: window.settled]), " ".join(window.tokens[: window.settled]), None, window.rest
             take *= 2
             self.widened += 1
 
@@ -216,7 +231,7 @@ class ChunkCoder:
                 yield chunk.inner
             else:
                 yield b"".join(chunk.ids[own : chunk.settled]), " ".join(chunk.tokens[own : chunk.settled])
-            left = chunk.open_text()
+            left = chunk.rest
         if left:
             last = self.alone(left)
             yield b"".join(last.ids), " ".join(last.tokens)

@@ -2,8 +2,8 @@
 
 Tier one is a compact broadcast table: 64-bit hashes of frequent pre-tokens,
 sorted, with the number of tokens of each. It holds the pre-tokens that are one
-entry of the vocabulary and those most frequent over all documents. The latter are found by
-heavy-hitter counts: a task counts its pre-tokens in a summary of KEPT entries, whose smallest give way,
+entry of the vocabulary and those of the words most frequent over all documents. The latter are found by
+heavy-hitter counts: a task counts what stands between white space in a summary of KEPT entries, whose smallest give way,
 and hands on its HANDED largest; only these bounded summaries meet.
 Tier two is the worker's cache: a pre-token that misses the table is encoded
 once and remembered. Texts' pre-tokens are never shuffled. Counts are exact whatever
@@ -134,24 +134,23 @@ def length_table(docs: DataFrame, tokenizer_json: str) -> LengthTable:
         if len(token) == len(raw) and PRE_TOKEN.fullmatch(word):
             lengths[word] = len(tok.model.tokenize(token))
 
-    file = _Shared(docs.sparkSession, tokenizer_json)
-
     def often(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, seen = Tokenizer.from_str(file.value), Counter()
+        seen: Counter[str] = Counter()
         for batch in batches:
             for text in batch.column(0):
-                for some in pre_tokens(own, text.as_py() or ""):
-                    seen.update(some)
+                for piece in pieces(text.as_py() or ""):
+                    seen.update(piece.split())
                 if len(seen) > 2 * KEPT:
                     seen = Counter(dict(seen.most_common(KEPT)))
         top = [(k, c) for k, c in seen.most_common(HANDED) if c > 1 and len(k) <= LONG]
-        yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in top], pa.string()), pa.array([c for _, c in top], pa.int64())], names=["pre", "c"])
+        yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in top], pa.string()), pa.array([c for _, c in top], pa.int64())], names=["word", "c"])
 
-    counts = map_arrow(docs.select("text"), often, "pre string, c long").groupBy("pre").agg(F.sum("c").alias("c"))
+    counts = map_arrow(docs.select("text"), often, "word string, c long").groupBy("word").agg(F.sum("c").alias("c"))
     alphabet = _byte_alphabet()
-    for (pre,) in counts.orderBy(F.desc("c"), "pre").limit(FREQUENT).select("pre").collect():
-        if pre not in lengths:
-            lengths[pre] = len(tok.model.tokenize("".join([alphabet[b] for b in pre.encode()])))
+    for (word,) in counts.orderBy(F.desc("c"), "word").limit(FREQUENT).select("word").collect():
+        for pre in (p for some in pre_tokens(tok, " " + word) for p in some):
+            if pre not in lengths:
+                lengths[pre] = len(tok.model.tokenize("".join([alphabet[b] for b in pre.encode()])))
     return LengthTable(lengths)
 
 

@@ -4,6 +4,10 @@ A file starts with a Zstandard skippable frame that carries a dictionary built f
 the file's own first records; each record then is a frame of its own compressed with it, so
 a reader can start at any record's offset. Records with equal payloads are stored
 once: the one with the largest page id is the response, the others are revisits of it.
+
+Pages are written where they lie. Only (page id, digest) is shuffled to find the digests that several pages
+share; these, or beyond BROADCAST_DIGESTS the light rows of their pages, are brought to the pages, never
+pages to their digest: a payload that a third of all pages have makes no task or file larger than others.
 """
 
 from __future__ import annotations
@@ -28,12 +32,21 @@ DICTIONARY_FRAME = 0x184D2A5D
 #: Bytes of the dictionary; records and bytes of a file it may be built from.
 DICTIONARY_BYTES, SAMPLE_RECORDS, SAMPLE_BYTES = 32_768, 256, 1 << 20
 #: Compressed bytes after which a task starts a new file.
-FILE_BYTES = 1 << 30
+FILE_BYTES = 1 << 28
+#: Digests that several pages share, up to this many (some 100 bytes each), are broadcast to the pages.
+BROADCAST_DIGESTS = 500_000
 LEVEL = 3
 DATE = "2024-01-01T00:00:00Z"
 _SPACE = uuid.uuid5(uuid.NAMESPACE_URL, "urn:page")
 
 
+def file_system(folder: str) -> tuple[pyarrow.fs.FileSystem, str]:
+    """The file system of a URI and the path in it. Hadoop's names of stores are told as pyarrow's; a scheme that neither knows is refused."""
+    scheme, _, rest = folder.partition("://")
+    known = {"s3a": "s3", "s3n": "s3", "abfss": "abfss", "gs": "gs"}.get(scheme, scheme)
+    return pyarrow.fs.FileSystem.from_uri(f"{known}://{rest}" if rest else folder)
+
+
 def _record_id(page_id: int | None) -> str:
     return f"<urn:uuid:{uuid.uuid5(_SPACE, str(page_id))}>"
 
@@ -78,7 +91,7 @@ class ArchiveWriter:
     """Writes one task's records; a file appears under its name only when it is whole."""
 
     def __init__(self, folder: str, task: int):
-        self.fs, self.folder = pyarrow.fs.FileSystem.from_uri(folder)
+        self.fs, self.folder = file_system(folder)
         self.task, self.waiting, self.held, self.out = task, [], 0, None
 
     def _open(self) -> None:
@@ -132,22 +145,31 @@ def write_archives(pages: DataFrame, folder: str, least_bytes: int = 0) -> DataF
     responses; a record without page_id revisits, if there is one to revisit. A task that runs twice
     leaves a file that the table does not name.
     """
-    fs, path = pyarrow.fs.FileSystem.from_uri(folder)
+    fs, path = file_system(folder)
     fs.create_dir(path, recursive=True)
     rows = pages.select(
         F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"),
         F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"),
-    ).withColumn("sha1", F.sha1(F.col("html").cast("binary")))
-    first = rows.where(F.octet_length("html") >= least_bytes).groupBy("sha1").agg(F.max("page_id").alias("response"))
-    records = rows.join(first.hint("shuffle_hash"), "sha1", "left")
-    records = records.select("page_id", "url", "html", "sha1", F.when(~F.col("page_id").eqNullSafe(F.col("response")), F.col("response")).alias("refers_to"))
+    ).withColumn("sha1", F.unhex(F.sha1(F.col("html").cast("binary"))))
+    light = rows.where(F.octet_length("html") >= least_bytes).select("page_id", "sha1")
+    shared = light.groupBy("sha1").agg(F.max("page_id").alias("response"), F.count("*").alias("n")).where("n > 1 and response is not null").drop("n")
+    shared = stored(shared, "shared-digests")
+    other = ~F.col("page_id").eqNullSafe(F.col("response"))
+    if shared.count() <= BROADCAST_DIGESTS:
+        records = rows.join(F.broadcast(shared), "sha1", "left").withColumn("refers_to", F.when(other & (F.octet_length("html") >= least_bytes), F.col("response")))
+    else:
+        # stored, so that the join below can split the rows of a digest that very many pages share
+        light = stored(light, "page-digests")
+        visits = light.join(shared.hint("shuffle_hash"), "sha1").where(other).select(F.col("page_id").alias("id"), F.col("sha1").alias("digest"), F.col("response").alias("refers_to")).distinct()
+        records = rows.join(visits.hint("shuffle_hash"), F.col("page_id").eqNullSafe(F.col("id")) & (F.col("sha1") == F.col("digest")), "left")
+    records = records.select("page_id", "url", "html", "sha1", "refers_to")
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         writer = ArchiveWriter(folder, TaskContext.get().partitionId())
         done: list[tuple[str, int, int]] = []
         for batch in batches:
             for page_id, url, html, sha1, refers_to in zip(*batch.columns):
-                digest = base64.b32encode(bytes.fromhex(sha1.as_py())).decode()
+                digest = base64.b32encode(sha1.as_py()).decode()
                 payload = html.as_py().encode("utf-8", "surrogatepass")
                 done += writer.add(make_record(page_id.as_py(), url.as_py(), payload, digest, refers_to.as_py()))
         done += writer.end()
@@ -208,7 +230,7 @@ def read_archives(files: DataFrame, folder: str) -> DataFrame:
     """
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fs, path = pyarrow.fs.FileSystem.from_uri(folder)
+        fs, path = file_system(folder)
         names = ["page_id", "url", "payload_bytes", "payload_digest", "record_type", "refers_to"]
         kinds = [pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.int64()]
 

@@ -7,6 +7,7 @@ import re
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 import zstandard
 
@@ -252,7 +253,7 @@ def test_url_verdicts(spark, monkeypatch):
 # -- archives
 
 
-def test_archive_round_trip(spark, tmp_path):
+def test_archive_round_trip(spark, tmp_path, monkeypatch):
     rows = [(1, "http://a/", "same"), (2, None, "same"), (3, "b\r\nX: y", "WARC/1.1\r\n\r\nfalse é"), (4, "c", None), (5, "d", ""), (None, "e", "same"), (2, None, "same"), (6, "f", "long " * 60_000)]
     pages = spark.createDataFrame([(*r, 1) for r in rows], "page_id long, url string, html string, sha1 int")
 
@@ -267,8 +268,9 @@ def test_archive_round_trip(spark, tmp_path):
             out.append((i, len(raw), base64.b32encode(hashlib.sha1(raw).digest()).decode(), "response" if i == best else "revisit", None if i == best else best))
         return sorted(out, key=str)
 
-    for least in (0, 5):
-        folder = f"file://{tmp_path}/out{least}"
+    for least, limit in ((0, 500_000), (5, 500_000), (0, 0), (5, 0)):
+        monkeypatch.setattr(warc_zstd, "BROADCAST_DIGESTS", limit)
+        folder = f"file://{tmp_path}/out{least}" + ("-dealt" if not limit else "")
         got = warc_zstd.archive_round_trip(pages, least, folder)
         assert sorted((tuple(r) for r in got.collect()), key=str) == expect(least)
     name = next((tmp_path / "out0").glob("*.zst"))
@@ -278,6 +280,8 @@ def test_archive_round_trip(spark, tmp_path):
     press = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(raw[8 : 8 + size]))
     assert press.decompress(raw[8 + size :]).startswith(b"WARC/1.1\r\n")  # the first frame is one record
     assert warc_zstd.archive_round_trip(pages.limit(0)).collect() == []
+    with pytest.raises(pa.ArrowInvalid):
+        warc_zstd.file_system("nostore://x/y")
 
 
 def test_archive_dictionary_and_new_files(monkeypatch, tmp_path):

@@ -42,7 +42,7 @@ def test_chunked_bpe_is_the_library(texts, monkeypatch):
     for piece in (1 << 19, 700):
         monkeypatch.setattr(bpe_chunks, "PIECE", piece)
         coder = bpe_chunks.ChunkCoder(open(_tokenizer_assets.path("word_bpe_49k.json"), encoding="utf-8").read())
-        for t in texts + texts[:50]:
+        for t in texts + texts[-50:]:
             ids = tok.encode(t or "", add_special_tokens=False).ids
             decoded = tok.decode(ids, skip_special_tokens=False)
             assert coder.encode(t).tolist() == ids, repr(t)[:80]
