@@ -157,7 +157,7 @@ class ChunkCoder:
         """Ids and tokens of a word, from the older half of the cache or the model; the cache is halved when its younger half is full."""
         found = self.older.get(word)
         if found is None:
-            tokens = self.model.tokenize(word if word.isascii() else "".join(map(self.to_bytes.__getitem__, word.encode())))
+            tokens = self.model.tokenize(word if word.isascii() and word.isprintable() else "".join(map(self.to_bytes.__getitem__, word.encode())))
             if len(tokens) == 1:
                 found = (tokens[0].id.to_bytes(4, "little"), tokens[0].value)
             else:
