@@ -36,8 +36,8 @@ from .common import map_arrow
 
 #: Characters the rolling hash sees, and the mean chunk length is 1 / density.
 WINDOW, DENSITY_BITS = 8, 9
-#: Chunks of the shared table and characters of each: with ids and tokens a chunk takes about 1 KB, and no more than 8 KB.
-SHARED, SHARED_CHARS = 16_384, 1_024
+#: Chunks of the shared table and most characters of each: with ids and tokens a chunk takes about 2 KB, and no more than 20 KB.
+SHARED, SHARED_CHARS = 8_192, 2_048
 #: Entries of the worker's cache of chunks, which starts anew when full, and of either half of its cache of words.
 CHUNKS, WORDS = 2_000, 150_000
 #: Characters of a text that are cut and encoded at a time.

@@ -96,7 +96,7 @@ def test_shared_chunks_are_counted_over_all_texts_and_encoded_once(spark):
     found = bpe_chunks.shared_chunks(df, json)
     cutter = bpe_chunks.ChunkCoder(json)
     want = Counter(c for (t,) in df.collect() for c in cutter.chunks_in(t))
-    assert len(found) > 5 and set(found) == {c for c, n in want.items() if n > 1}
+    assert len(found) > 5 and set(found) == {c for c, n in want.items() if n > 1 and len(c) <= bpe_chunks.SHARED_CHARS}
     few = bpe_chunks.shared_chunks(df, json, 3)
     assert set(few) <= set(found) and len(few) == 3
     coder, alone = bpe_chunks.ChunkCoder(json, found), bpe_chunks.ChunkCoder(json)
