@@ -10,6 +10,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 import zstandard
+from pyspark.sql import functions as F
 
 from seqclean.llm import decontaminate as dec
 from seqclean.llm import hamming_search, pii_surrogates as pii, registry, url_filter, warc_zstd
@@ -244,12 +245,25 @@ def test_url_verdicts(spark, monkeypatch):
     ], key=str)
     for limit, most in ((100_000, 1 << 18), (0, 1)):
         monkeypatch.setattr(url_filter, "BROADCAST_ENTRIES", limit)
+        monkeypatch.setattr(url_filter, "BROADCAST_SETS", limit)
         monkeypatch.setattr(url_filter, "MOST_BLOCKS", most)
         assert sorted((tuple(r) for r in url_filter.judge_urls(pages, rules, listed).collect()), key=str) == want
     assert url_filter.judge_urls(pages.limit(0), rules, listed).collect() == []
     assert {r["verdict"] for r in url_filter.judge_urls(pages, rules.limit(0), listed.limit(0)).collect()} == {"allow"}
 
 
+def test_url_filter_holds_back_what_is_not_listed(spark):
+    """A listing of many blocks: all listed sites are found, and few others pass the filter."""
+    listed = spark.range(3_000).selectExpr("concat('site', id, '.net/') as key")
+    pages = spark.range(6_000).selectExpr("id as page_id", "concat('http://www.site', id, '.net/a/', id) as url")
+    rules = spark.createDataFrame([("net", "/a/7", "allow")], "host string, path string, verdict string")
+    got = {r["page_id"]: r for r in url_filter.judge_urls(pages, rules, listed).collect()}
+    assert all(got[i]["verdict"] == ("allow" if str(i).startswith("7") or i >= 3_000 else "block") for i in range(6_000))
+    words = url_filter.bloom_words(listed, 200)
+    passing = sum(all(r) for r in pages.select(*[(F.element_at(words, url_filter._block(F.concat(F.lit("other"), "url"), 200) * 4 + (j + 1)).bitwiseAND(m) != 0) for j, m in enumerate(url_filter._masks(F.concat(F.lit("other"), "url")))]).collect())
+    assert passing < 60
+
+
 # -- archives
 
 
