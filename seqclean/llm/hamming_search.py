@@ -1,30 +1,36 @@
 """Exact top-k search of binary codes by incremental multi-index hashing.
 
-A code of b bits is cut into m segments, each with an index from segment value to
-the codes that hold it. A query probes the indexes at segment radius 0, 1, 2, ...;
-after radius r every code within distance m(r+1) - 1 has been met, for a code
-further than r in all segments differs in at least m(r+1) bits. The search of a query
-ends when its k-th verified distance is within that bound.
-
-The stated query set runs against all codes in blocks: a block of codes carries its
-own index, a block of queries probes it, and only k rows a query and block go on.
+A code of b bits is cut into m segments. The index is one table over all codes, (segment, value, code), m rows a
+code. A query probes it at segment radius r = 0, 1, 2, ...: all values that differ from its own segment's in
+exactly r bits. After radius r every code within distance m(r+1) - 1 has been met, for a code
+further than r in all segments differs in at least m(r+1) bits. The search of a query ends when its k-th verified
+distance is within that bound; until then its k-th distance so far cuts what later radii return.
+
+Segments are about as long as the logarithm of the number of codes, so that a probe meets few codes whatever the size. Index
+and probes meet in a hash join by (segment, value): each code and each probe goes to one place only. An index of
+bounded size is broadcast instead, and no probe moves. All of it is DataFrame operations, each round's answers being stored
+in the shared folder.
+
 Codes are deduplicated before indexing; a code keeps its k + 1 smallest ids, the only
 ones that can enter a result ordered by distance and id.
 """
 
 from __future__ import annotations
 
+import math
 from itertools import combinations
 
-import numpy as np
-import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Codes in a block, queries in a block, bits of a segment.
-BASE_BLOCK, QUERY_BLOCK, SEGMENT = 32_768, 2_048, 16
-#: Probes of queries handled at a time in a worker.
-AT_ONCE = 64
+from .common import stored
+
+#: Least and most bits of a segment; the number of codes decides between them.
+LEAST_SEGMENT, MOST_SEGMENT = 8, 22
+#: Probes of a segment that the first round may make: radii that need no more are searched together.
+FIRST_PROBES = 200
+#: Index rows up to this many (24 bytes each) are broadcast to the probes.
+BROADCAST_INDEX = 1_000_000
 
 
 def sign_codes(vectors: DataFrame, id_col: str, vector_col: str, bits: int) -> DataFrame:
@@ -40,88 +46,34 @@ def sign_codes(vectors: DataFrame, id_col: str, vector_col: str, bits: int) -> D
     return fit.select("id", F.aggregate(high, F.lit(0).cast("long"), lambda a, x: a.bitwiseOR(x)).alias("code"))
 
 
-class SegmentIndex:
-    """Segment tables of one block of distinct codes."""
-
-    def __init__(self, codes: np.ndarray, bits: int):
-        self.codes = codes
-        count = -(-bits // SEGMENT)
-        edges = np.linspace(0, bits, count + 1).astype(int)
-        self.shifts = [(int(a), int(b - a)) for a, b in zip(edges, edges[1:])]
-        self.tables = []
-        for shift, width in self.shifts:
-            value = self.segment(codes, shift, width)
-            order = np.argsort(value, kind="stable")
-            self.tables.append((order, np.searchsorted(value[order], np.arange((1 << width) + 1))))
-
-    @staticmethod
-    def segment(codes: np.ndarray, shift: int, width: int) -> np.ndarray:
-        return ((codes >> np.uint64(shift)) & np.uint64((1 << width) - 1)).astype(np.int64)
-
-    def probe(self, query: np.ndarray, segment: int, radius: int) -> tuple[np.ndarray, np.ndarray]:
-        """(query position, code position) of codes whose segment differs from the query's in exactly ``radius`` bits."""
-        shift, width = self.shifts[segment]
-        if radius > width:
-            return np.empty(0, np.int64), np.empty(0, np.int64)
-        order, start = self.tables[segment]
-        masks = _masks(width, radius)
-        values = self.segment(query, shift, width)[:, None] ^ masks[None, :]
-        lo, n = start[values], start[values + 1] - start[values]
-        row, col = np.nonzero(n)
-        n, lo = n[row, col], lo[row, col]
-        total = int(n.sum())
-        at = np.arange(total) - np.repeat(np.cumsum(n) - n, n) + np.repeat(lo, n)
-        return np.repeat(row, n), order[at]
-
-    def nearest(self, query: np.ndarray, weight: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(query position, code position, distance): for each query enough codes to hold its k nearest ids, ties included.
-
-        ``weight`` is the number of ids kept for each code.
-        """
-        open_q = np.arange(len(query))
-        met: list[np.ndarray] = []
-        out: list[tuple] = []
-        pairs = np.empty(0, dtype=np.int64)
-        most = max(w for _, w in self.shifts)
-        for radius in range(most + 1):
-            found = [pairs]
-            for s in range(len(self.shifts)):
-                q, c = self.probe(query[open_q], s, radius)
-                found.append(open_q[q] * len(self.codes) + c)
-            pairs = np.unique(np.concatenate(found))
-            q, c = np.divmod(pairs, len(self.codes))
-            distance = np.bitwise_count(query[q] ^ self.codes[c]).astype(np.int64)
-            order = np.lexsort((distance, q))
-            q, c, distance = q[order], c[order], distance[order]
-            first = np.searchsorted(q, open_q)
-            last = np.searchsorted(q, open_q, side="right")
-            upto = np.cumsum(weight[c])
-            before = np.where(first > 0, upto[first - 1], 0) if len(upto) else np.zeros(len(open_q), dtype=np.int64)
-            kth = np.full(len(open_q), 1 << 30)
-            if len(upto):
-                at = np.searchsorted(upto, before + k)
-                enough = at < last
-                kth[enough] = distance[at[enough]]
-            done = (kth <= len(self.shifts) * (radius + 1) - 1) | (radius == most)
-            limit = np.full(len(query), -1)
-            limit[open_q[done]] = kth[done]
-            keep = distance <= limit[q]
-            out.append((q[keep], c[keep], distance[keep]))
-            open_q = open_q[~done]
-            pairs = pairs[np.isin(pairs // len(self.codes), open_q)]
-            if not len(open_q):
-                break
-        return tuple(np.concatenate([o[i] for o in out]) for i in range(3))
-
-
-_MASKS: dict[tuple[int, int], np.ndarray] = {}
-
-
-def _masks(width: int, radius: int) -> np.ndarray:
-    key = (width, radius)
-    if key not in _MASKS:
-        _MASKS[key] = np.array([sum(1 << b for b in bits) for bits in combinations(range(width), radius)], dtype=np.int64)
-    return _MASKS[key]
+def segments(bits: int, count: int) -> list[tuple[int, int]]:
+    """(shift, width) of the segments for ``count`` codes."""
+    width = min(MOST_SEGMENT, max(LEAST_SEGMENT, math.ceil(math.log2(max(2, count)))), bits)
+    m = max(1, round(bits / width))
+    edges = [bits * k // m for k in range(m + 1)]
+    return [(a, b - a) for a, b in zip(edges, edges[1:])]
+
+
+def _cut(code: Column, shift: int, width: int) -> Column:
+    return F.shiftrightunsigned(code, shift).bitwiseAND(F.lit((1 << width) - 1))
+
+
+def _masks(width: int, radius: int) -> Column:
+    """All numbers of ``width`` bits with exactly ``radius`` of them set, as a literal array."""
+    numbers = (sum(1 << b for b in chosen) for chosen in combinations(range(width), radius))
+    return F.split(F.lit(",".join(map(str, numbers))), ",").cast("array<bigint>")
+
+
+def _probes(segment: int, shift: int, width: int, radius: int) -> Column:
+    value = _cut(F.col("own"), shift, width)
+    return F.transform(_masks(width, radius), lambda mask: F.struct(F.lit(segment).alias("segment"), value.bitwiseXOR(mask).alias("value")))
+
+
+def _nearest(found: DataFrame, k: int) -> DataFrame:
+    """(query_id, neighbor_id, distance) with an id's smallest distance, cut to the k nearest ids of each query, with their rank."""
+    best = found.groupBy("query_id", "neighbor_id").agg(F.min("distance").alias("distance"))
+    rank = F.row_number().over(Window.partitionBy("query_id").orderBy("distance", "neighbor_id"))
+    return best.withColumn("rank", rank).where(F.col("rank") <= k)
 
 
 def hamming_topk(base: DataFrame, queries: DataFrame, k: int, bits: int) -> DataFrame:
@@ -129,52 +81,45 @@ def hamming_topk(base: DataFrame, queries: DataFrame, k: int, bits: int) -> Data
 
     ``base`` and ``queries`` hold (id, code). Returns query_id, rank (from 1), neighbor_id,
     distance; fewer than k rows where the base is smaller. Exact, ties by id. An id that
-    repeats counts once with its smallest distance. Empty inputs give no rows.
+    repeats counts once with its smallest distance, also where its codes differ; a query id with several
+    codes is searched by all of them. Empty inputs give no rows.
     """
     own = Window.partitionBy("code").orderBy("id")
     kept = base.distinct().withColumn("nth", F.row_number().over(own)).where(F.col("nth") <= k + 1)
-    blocks = max(1, -(-base.count() // BASE_BLOCK))
-    query_blocks = max(1, -(-queries.count() // QUERY_BLOCK))
-
-    left = kept.select(
-        F.pmod(F.xxhash64("code"), F.lit(blocks)).cast("int").alias("block"),
-        F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1))).alias("part"),
-        "id", "code",
-    )
-    right = queries.distinct().select(
-        F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"),
-        F.pmod(F.xxhash64("id"), F.lit(query_blocks)).cast("int").alias("part"),
-        "id", "code",
-    )
-
-    def search(base_block: pd.DataFrame, query_block: pd.DataFrame) -> pd.DataFrame:
-        parts = []
-        if len(base_block) and len(query_block):
-            held = base_block["code"].to_numpy().view(np.uint64)
-            ids = base_block["id"].to_numpy()[np.lexsort((base_block["id"].to_numpy(), held))]
-            codes, weight = np.unique(held, return_counts=True)
-            start = np.cumsum(weight) - weight
-            index = SegmentIndex(codes, bits)
-            for at in range(0, len(query_block), AT_ONCE):
-                some = query_block.iloc[at : at + AT_ONCE]
-                own_id, own_code = some["id"].to_numpy(), some["code"].to_numpy().view(np.uint64)
-                q, c, d = index.nearest(own_code, weight, k + 1)
-                n = weight[c]
-                row = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + np.repeat(start[c], n)
-                q, d, near = np.repeat(q, n), np.repeat(d, n), ids[row]
-                other = near != own_id[q]
-                q, d, near = q[other], d[other], near[other]
-                best = np.lexsort((near, d, q))
-                q, d, near = q[best], d[best], near[best]
-                nth = np.arange(len(q)) - np.searchsorted(q, q)
-                q, d, near = q[nth < k], d[nth < k], near[nth < k]
-                parts.append(pd.DataFrame({"query_id": own_id[q], "neighbor_id": near, "distance": d}))
-        return pd.concat(parts) if parts else pd.DataFrame({"query_id": [], "neighbor_id": [], "distance": []}, dtype="int64")
-
-    near = left.groupBy("block", "part").cogroup(right.groupBy("block", "part")).applyInPandas(search, "query_id long, neighbor_id long, distance long")
-    best = near.groupBy("query_id", "neighbor_id").agg(F.min("distance").cast("int").alias("distance"))
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy("distance", "neighbor_id"))
-    return best.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "neighbor_id", "distance")
+    codes = stored(kept.groupBy("code").agg(F.sort_array(F.collect_list("id")).alias("ids")), "codes")
+    count = codes.count()
+    asked = stored(queries.distinct().select(F.col("id").alias("query_id"), F.col("code").alias("own")), "code-queries")
+    parts = segments(bits, count)
+    m, widest = len(parts), max(w for _, w in parts)
+
+    rows = F.array(*[F.struct(F.lit(s).alias("segment"), _cut(F.col("code"), *p).alias("value")) for s, p in enumerate(parts)])
+    index = codes.select("code", "ids", F.explode(rows).alias("p")).select("p.segment", "p.value", "code", "ids")
+    index = F.broadcast(index) if count * m <= BROADCAST_INDEX else stored(index, "segment-index")
+
+    closed, best, left = [], None, asked.withColumn("bound", F.lit(bits))
+    radii = [r for r in range(widest + 1) if sum(math.comb(widest, x) for x in range(r + 1)) <= FIRST_PROBES]
+    while radii and not left.isEmpty():
+        radius = radii[-1]
+        each = F.concat(*[_probes(s, *p, r) for r in radii for s, p in enumerate(parts) if r <= p[1]])
+        probes = left.select("query_id", "own", "bound", F.explode(each).alias("p")).select("query_id", "own", "bound", "p.segment", "p.value")
+        met = probes.join(index, ["segment", "value"])
+        met = met.withColumn("distance", F.bit_count(F.col("own").bitwiseXOR(F.col("code")))).where("distance <= bound")
+        met = met.select("query_id", F.explode("ids").alias("neighbor_id"), "distance").where("neighbor_id <> query_id")
+        before = met if best is None else met.unionByName(best.select("query_id", "neighbor_id", "distance").join(left.select("query_id").distinct(), "query_id", "left_semi"))
+        best = stored(_nearest(before, k), "nearest")
+        # the k-th distance so far: queries that have it within what this radius covers are done
+        reach = best.where(F.col("rank") == k).select("query_id", F.col("distance").alias("kth"))
+        covered = F.coalesce(F.col("kth") <= m * (radius + 1) - 1, F.lit(False)) | F.lit(radius == widest)
+        judged = stored(left.drop("bound").join(reach, "query_id", "left").withColumn("covered", covered), "judged-queries")
+        closed.append(best.join(judged.where("covered").select("query_id").distinct(), "query_id", "left_semi"))
+        left = judged.where("not covered").select("query_id", "own", F.coalesce("kth", F.lit(bits)).alias("bound"))
+        radii = [radius + 1] if radius < widest else []
+    if not closed:
+        return _nearest(asked.select("query_id", F.col("query_id").alias("neighbor_id"), F.lit(0).alias("distance")).limit(0), k).select("query_id", "rank", "neighbor_id", "distance")
+    out = closed[0]
+    for more in closed[1:]:
+        out = out.unionByName(more)
+    return out.select("query_id", "rank", "neighbor_id", "distance")
 
 
 def embedding_topk(vectors: DataFrame, k: int = 10, bits: int = 64, every: int = 20) -> DataFrame:

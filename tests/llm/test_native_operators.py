@@ -324,10 +324,10 @@ def brute_top(codes, queries, k):
     return out
 
 
-@pytest.mark.parametrize("bits,base,queries", [(64, 32_768, 2048), (64, 37, 3), (20, 50, 5)])
-def test_topk_equals_brute_force(spark, monkeypatch, bits, base, queries):
-    monkeypatch.setattr(hamming_search, "BASE_BLOCK", base)
-    monkeypatch.setattr(hamming_search, "QUERY_BLOCK", queries)
+@pytest.mark.parametrize("bits,base,least", [(64, 1_000_000, 8), (64, 0, 16), (20, 1_000_000, 5)])
+def test_topk_equals_brute_force(spark, monkeypatch, bits, base, least):
+    monkeypatch.setattr(hamming_search, "BROADCAST_INDEX", base)
+    monkeypatch.setattr(hamming_search, "LEAST_SEGMENT", least)
     r = random.Random(bits + base)
     hot = r.getrandbits(bits)
     codes = [(i, hot if i % 3 == 0 else (hot ^ (1 << r.randrange(bits)) if i % 3 == 1 else r.getrandbits(bits))) for i in range(150)]
@@ -337,6 +337,27 @@ def test_topk_equals_brute_force(spark, monkeypatch, bits, base, queries):
     assert {tuple(x) for x in got.collect()} == brute_top(codes, [c for c in codes if c[0] % 20 == 0], 7)
 
 
+def test_topk_of_ids_with_several_codes(spark):
+    """An id counts once, with its smallest distance; its other codes take no other's place."""
+    rows = [(0, 0), (20, 1), *((1, (1 << j) - 1) for j in range(12)), (2, 7), (3, 15), (4, 31), (4, 255), (5, 4095), (6, 2**40 - 1), (20, 1), (20, 3)]
+    df = spark.createDataFrame(rows, "id long, code long")
+    got = {tuple(r) for r in hamming_search.hamming_topk(df, df.where("id % 20 = 0"), 4, 64).collect()}
+    want = set()
+    for q in (0, 20):
+        near = {}
+        for own in (c for i, c in rows if i == q):
+            for i, c in rows:
+                if i != q:
+                    near[i] = min(near.get(i, 99), bin(own ^ c).count("1"))
+        want |= {(q, r + 1, i, d) for r, (d, i) in enumerate(sorted((d, i) for i, d in near.items())[:4])}
+    assert got == want
+
+
+def test_segments_grow_with_the_number_of_codes():
+    assert [len(hamming_search.segments(64, n)) for n in (10, 25_000, 10**6, 10**9)] == [8, 4, 3, 3]
+    assert all(sum(w for _, w in hamming_search.segments(b, n)) == b for b in (1, 4, 20, 63, 64) for n in (0, 1, 1000, 10**8))
+
+
 def test_topk_odd_vectors(spark):
     nan = float("nan")
     rows = [(0, [1.0, -1.0, nan, None]), (1, [1.0, -1.0, 0.0, 0.0]), (2, None), (3, [1.0]), (None, [1.0] * 4), (4, [-1.0] * 4), (4, [-1.0] * 4), (5, [])]
