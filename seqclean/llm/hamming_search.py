@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from .common import stored
 
 #: Least and most bits of a segment; the number of codes decides between them.
-LEAST_SEGMENT, MOST_SEGMENT = 8, 22
+LEAST_SEGMENT, MOST_SEGMENT = 16, 22
 #: Probes of a segment that the first round may make: radii that need no more are searched together.
 FIRST_PROBES = 200
 #: Index rows up to this many (24 bytes each) are broadcast to the probes.
@@ -96,12 +96,14 @@ def hamming_topk(base: DataFrame, queries: DataFrame, k: int, bits: int) -> Data
     index = codes.select("code", "ids", F.explode(rows).alias("p")).select("p.segment", "p.value", "code", "ids")
     index = F.broadcast(index) if count * m <= BROADCAST_INDEX else stored(index, "segment-index")
 
+    tasks = int(base.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     closed, best, left = [], None, asked.withColumn("bound", F.lit(bits))
     radii = [r for r in range(widest + 1) if sum(math.comb(widest, x) for x in range(r + 1)) <= FIRST_PROBES]
     while radii and not left.isEmpty():
         radius = radii[-1]
         each = F.concat(*[_probes(s, *p, r) for r in radii for s, p in enumerate(parts) if r <= p[1]])
-        probes = left.select("query_id", "own", "bound", F.explode(each).alias("p")).select("query_id", "own", "bound", "p.segment", "p.value")
+        # few rows that grow to very many: dealt over all tasks first, which run-time coalescing would undo without a number
+        probes = left.repartition(tasks, "query_id").select("query_id", "own", "bound", F.explode(each).alias("p")).select("query_id", "own", "bound", "p.segment", "p.value")
         met = probes.join(index, ["segment", "value"])
         met = met.withColumn("distance", F.bit_count(F.col("own").bitwiseXOR(F.col("code")))).where("distance <= bound")
         met = met.select("query_id", F.explode("ids").alias("neighbor_id"), "distance").where("neighbor_id <> query_id")

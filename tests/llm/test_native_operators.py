@@ -324,7 +324,7 @@ def brute_top(codes, queries, k):
     return out
 
 
-@pytest.mark.parametrize("bits,base,least", [(64, 1_000_000, 8), (64, 0, 16), (20, 1_000_000, 5)])
+@pytest.mark.parametrize("bits,base,least", [(64, 1_000_000, 16), (64, 0, 8), (20, 1_000_000, 5)])
 def test_topk_equals_brute_force(spark, monkeypatch, bits, base, least):
     monkeypatch.setattr(hamming_search, "BROADCAST_INDEX", base)
     monkeypatch.setattr(hamming_search, "LEAST_SEGMENT", least)
@@ -354,7 +354,7 @@ def test_topk_of_ids_with_several_codes(spark):
 
 
 def test_segments_grow_with_the_number_of_codes():
-    assert [len(hamming_search.segments(64, n)) for n in (10, 25_000, 10**6, 10**9)] == [8, 4, 3, 3]
+    assert [len(hamming_search.segments(64, n)) for n in (10, 25_000, 10**6, 10**9)] == [4, 4, 3, 3]
     assert all(sum(w for _, w in hamming_search.segments(b, n)) == b for b in (1, 4, 20, 63, 64) for n in (0, 1, 1000, 10**8))
 
 
