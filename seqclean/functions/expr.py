@@ -203,18 +203,25 @@ def pushed_not(e: Expr, negate: bool = False) -> Expr:
     return Not(e)
 
 
+class TooManyAlternatives(ValueError):
+    """The disjunctive normal form of a condition is too long to reason about."""
+
+
 def dnf(e: Expr, most: int = 256) -> list[list[Expr]]:
     """Disjunctive normal form as lists of conjuncts; more than ``most`` disjuncts are refused."""
 
     def go(x: Expr) -> list[list[Expr]]:
         if isinstance(x, Or):
-            return [d for y in x.items for d in go(y)]
+            out = [d for y in x.items for d in go(y)]
+            if len(out) > most:
+                raise TooManyAlternatives("condition has too many alternatives")
+            return out
         if isinstance(x, And):
             out: list[list[Expr]] = [[]]
             for y in x.items:
                 out = [a + b for a in out for b in go(y)]
                 if len(out) > most:
-                    raise ValueError("condition has too many alternatives")
+                    raise TooManyAlternatives("condition has too many alternatives")
             return out
         return [[]] if x == TRUE else [] if x == FALSE else [[x]]
 

@@ -11,7 +11,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.expr import Cmp, Col, Lit
-from ..plans.context import need_closure
 from ..rules.ast import Rule, SequenceSpec
 from ..rules.compile import apply_rules
 
@@ -22,6 +21,8 @@ class UnboundedRule(ValueError):
 
 def reach(rules: list[Rule]) -> tuple[int, int]:
     """How far back and forth the chain looks from a row, in units of the sequence key."""
+    from ..plans.context import need_closure  # the plans use this module
+
     skey, at = rules[0].seq.skey, 10**15
     here = Cmp("=", Col(skey), Lit(at))
     need = need_closure(here, rules)

@@ -10,7 +10,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass
 
-from ..functions.expr import Cmp, Col, CountAtLeast, Expr, In, Lit, Not, all_of, any_of, columns_of, conjuncts, dnf, rebuilt, refs_of, to_sql, with_ref
+from ..functions.expr import Cmp, Col, CountAtLeast, Expr, In, Lit, Not, Or, TooManyAlternatives, all_of, any_of, columns_of, conjuncts, dnf, rebuilt, refs_of, to_sql, with_ref
 from ..rules.ast import Modify, Ref, Rule, SequenceSpec, differences
 
 
@@ -69,7 +69,18 @@ def _top(c: float, strict: bool) -> int:
 
 
 def need_of(s: Expr, skey: str) -> Need:
-    return simplified([region_of(d, skey) for d in dnf(s)])
+    """The rows of ``s`` as regions. Conjuncts that would make too many of them are left out, which can only add rows."""
+    try:
+        return simplified([region_of(d, skey) for d in dnf(s)])
+    except TooManyAlternatives:
+        taken: list[Expr] = []
+        for e in sorted(conjuncts(s), key=lambda x: isinstance(x, Or)):
+            try:
+                dnf(all_of([*taken, e]))
+            except TooManyAlternatives:
+                continue
+            taken.append(e)
+        return simplified([region_of(d, skey) for d in dnf(all_of(taken))])
 
 
 def simplified(need: Need) -> Need:
@@ -184,7 +195,11 @@ def context_condition(rule: Rule, asked: Need) -> Need | None:
     if isinstance(rule.action, Modify):
         value_refs = {r for _, v in rule.action.values for r in refs_of(v)}
     out: Need = []
-    for terms in dnf(_positive(rule.when, sets)):
+    try:
+        alternatives = dnf(_positive(rule.when, sets))
+    except TooManyAlternatives:
+        return None
+    for terms in alternatives:
         mentioned = set().union(value_refs, *map(refs_of, terms)) if terms else value_refs
         for ref in rule.contexts:
             if ref.name not in mentioned:
@@ -222,7 +237,11 @@ def preimage(rule: Rule, need: Need) -> Need:
 def _fixed_before(rule: Rule, column: str) -> object | None:
     """The value a written column must have had, if the condition fixes it in every alternative."""
     found = set()
-    for terms in dnf(rule.when):
+    try:
+        alternatives = dnf(rule.when)
+    except TooManyAlternatives:
+        return None
+    for terms in alternatives:
         own = [e.right.value for e in terms if isinstance(e, Cmp) and e.op == "=" and e.left == Col(column, rule.target.name) and isinstance(e.right, Lit)]
         if not own:
             return None

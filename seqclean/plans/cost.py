@@ -11,32 +11,43 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.halo import UnboundedRule, reach
 from ..rules.ast import Rule
-from ..rules.compile import Compiler, presorted
-from .query import DerivedReads, ReadsQuery, rows_where
+from ..rules.compile import Compiler, apply_rules, presorted
+from .query import ReadsQuery, rows_where
 from .rewrites import Plan
 
-# Relative weights of a row scanned, a row dealt by key, a row compared in sorting, a row in a rule, a row joined.
+# Microseconds of a core for a row scanned, dealt by key, sorted (for each doubling of the rows), tested by a rule, and probed in a
+# join; measured by ``calibrated`` on 2 million reads (experiments/calibrate.py).
 WEIGHTS = {"scan": 0.2, "deal": 1.0, "sort": 0.05, "rule": 0.3, "join": 0.3}
+#: Rows of a sequence that one task may cleanse.
+LONG_SEQUENCE = 5_000_000
 
 
 @dataclass
 class TableProfile:
     """A sample of whole sequences of a table, small enough to try plans on, with the factor it stands for.
 
-    Whole sequences keep what a filter on rows touches in sequences, which tells join-back from expanded.
+    Whole sequences keep what a filter on rows touches in sequences, which tells join-back from expanded. ``longest`` is the
+    number of rows of the longest sequence of the whole table, ``span`` the range of the sequence key in it.
     """
 
     sample: DataFrame
     factor: float
     rows: int
+    longest: int = 0
+    span: int = 0
 
     @classmethod
-    def of(cls, reads: DataFrame, ckey: str, most_rows: int = 200_000) -> TableProfile:
-        rows = reads.count()
+    def of(cls, reads: DataFrame, ckey: str, skey: str | None = None, most_rows: int = 200_000) -> TableProfile:
+        """One job: rows are counted by sequence where they lie, and only counts are dealt."""
+        span = (F.max(skey) - F.min(skey)).cast("long") if skey else F.lit(0).cast("long")
+        by = reads.groupBy(ckey).agg(F.count("*").alias("n"), span.alias("span"))
+        rows, top = by.agg(F.sum("n"), F.max(F.struct("n", "span"))).first()
+        rows = rows or 0
         share = max(1, rows // most_rows)
         sample = reads.where(F.pmod(F.xxhash64(ckey), F.lit(share)) == 0) if share > 1 else reads
-        return cls(sample, float(share), rows)
+        return cls(sample, float(share), rows, top["n"] if top else 0, (top["span"] or 0) if top else 0)
 
     def key_selectivity(self, skey: str, low: int | None = None, high: int | None = None, buckets: int = 200) -> float:
         """Share of rows whose sequence key lies in [low, high], from a histogram of equal counts."""
@@ -47,19 +58,89 @@ class TableProfile:
         return inside / len(marks)
 
 
+def chunk_width(profile: TableProfile, rules: list[Rule]) -> int | None:
+    """How much of the sequence key a task may take of the longest sequence; None if whole sequences are fine or the chain has no bound."""
+    if profile.longest <= LONG_SEQUENCE or any(r.moves_rows for r in rules):
+        return None
+    try:
+        back, forth = reach(rules)
+    except UnboundedRule:
+        return None
+    return max(1, profile.span * LONG_SEQUENCE // (2 * profile.longest), 4 * (back + forth))
+
+
+def _counted(plans: list[Plan], profile: TableProfile) -> list[tuple[int, int]]:
+    """(rows, sequences) that each plan would cleanse of the sample, in one job.
+
+    A row's membership in each dimension, in each plan's condition, and, over its sequence, in what its search asks for are flags;
+    the sums over sequences give all plans at once.
+    """
+    rules = next(p.rules for p in plans if p.rules)
+    ckey = rules[0].seq.ckey
+    rows, flags = profile.sample, {}
+    for d in {d.name: d for p in plans for d in p.pushed}.values():
+        flags[d.name] = f"__in_{len(flags)}"
+        keys = d.keys().distinct().withColumn(flags[d.name], F.lit(True))
+        rows = rows.join(keys, d.reads_key, "left")
+    sums = [F.count("*").alias("__all")]
+    for k, p in enumerate(plans):
+        inside, found = F.lit(True), F.lit(True)
+        for d in p.pushed:
+            if p.kind == "expanded":
+                inside = inside & F.col(flags[d.name])
+            else:
+                found = found & F.col(flags[d.name])
+        if p.ec is not None:
+            inside = inside & rows_where(p.ec)
+        if p.safe is not None:
+            found = found & rows_where(p.safe)
+        sums.append(F.sum(F.when(inside, 1).otherwise(0)).alias(f"__n{k}"))
+        sums.append(F.max(F.when(found, 1).otherwise(0)).alias(f"__hit{k}") if p.safe is not None else F.lit(1).alias(f"__hit{k}"))
+    by = rows.groupBy(ckey).agg(*sums)
+    total = [x for k in range(len(plans)) for x in (F.sum(F.col(f"__n{k}") * F.col(f"__hit{k}")), F.sum(f"__hit{k}"))]
+    got = by.agg(*total).first()
+    return [(got[2 * k] or 0, got[2 * k + 1] or 0) for k in range(len(plans))]
+
+
+def estimates(plans: list[Plan], profile: TableProfile) -> list[float]:
+    """Cost of each plan in core seconds: its rows counted on the profile's sample and scaled."""
+    out = []
+    for p, (rows, sequences) in zip(plans, _counted(plans, profile)):
+        cleaned, keys = rows * profile.factor, sequences * profile.factor
+        cost = WEIGHTS["scan"] * profile.rows * p.scans + WEIGHTS["deal"] * cleaned
+        cost += WEIGHTS["sort"] * cleaned * math.log2(max(2.0, cleaned)) + WEIGHTS["rule"] * cleaned * max(1, len(p.rules))
+        if p.scans == 2:  # the reads are probed against the keys, which are dealt and stored first
+            cost += WEIGHTS["join"] * profile.rows + WEIGHTS["deal"] * keys
+        out.append((cost + WEIGHTS["join"] * cleaned * len(p.pushed)) / 1e6)
+    return out
+
+
 def estimate(plan: Plan, profile: TableProfile | None = None) -> float:
-    """Abstract cost of a plan: its rows counted on the profile's sample and scaled."""
-    ckey = plan.rules[0].seq.ckey if plan.rules else "epc"
-    profile = profile or TableProfile.of(plan.query.source(), ckey)
-    if isinstance(plan.query.reads, DerivedReads) and plan.kind == "joinback":
-        cleaned = plan.to_clean().count()
-    else:
-        cleaned = plan.fetch(profile.sample).count() * profile.factor
-    rules = max(1, len(plan.rules))
-    cost = WEIGHTS["scan"] * profile.rows * plan.scans + WEIGHTS["deal"] * cleaned + WEIGHTS["sort"] * cleaned * math.log2(max(2.0, cleaned)) + WEIGHTS["rule"] * cleaned * rules
-    if plan.scans == 2:
-        cost += WEIGHTS["join"] * profile.rows
-    return cost + WEIGHTS["join"] * cleaned * len(plan.pushed)
+    """Cost of one plan; ``estimates`` takes many in one pass."""
+    if not plan.rules:
+        return 0.0
+    seq = plan.rules[0].seq
+    return estimates([plan], profile or TableProfile.of(plan.query.source(), seq.ckey, seq.skey))[0]
+
+
+def calibrated(reads: DataFrame, rules: list[Rule], keys: DataFrame, repeats: int = 3) -> dict[str, float]:
+    """Weights as measured: microseconds of a core that the steps of a plan add for a row of ``reads``.
+
+    Each step is timed on top of the one before, without output; ``keys`` (the cluster key, a part of all) is joined.
+    """
+    spark, seq = reads.sparkSession, rules[0].seq
+    rows = reads.count()
+    cores = spark.sparkContext.defaultParallelism
+    scan = time_plan(reads, repeats)
+    dealt = time_plan(reads.repartition(seq.ckey), repeats)
+    ordered = time_plan(presorted(reads, seq), repeats)
+    ruled = time_plan(apply_rules(reads, rules), repeats)
+    joined = time_plan(reads.join(F.broadcast(keys), seq.ckey, "left_semi"), repeats)
+    each = lambda seconds: round(max(1e-3, seconds * cores * 1e6 / rows), 4)
+    return {
+        "scan": each(scan), "deal": each(dealt - scan), "sort": round(each(ordered - dealt) / math.log2(max(2, rows)), 4),
+        "rule": round(each(ruled - ordered) / len(rules), 4), "join": each(joined - scan),
+    }
 
 
 def spark_estimate(df: DataFrame) -> int:
@@ -79,11 +160,12 @@ def pushed_filters(df: DataFrame) -> list[str]:
     return re.findall(r"PushedFilters: \[([^\]]*)\]", df._jdf.queryExecution().executedPlan().toString())
 
 
-def time_plan(df: DataFrame, repeats: int = 3) -> float:
-    """Median seconds to run without output."""
+def time_plan(plan: Plan | DataFrame, repeats: int = 3) -> float:
+    """Median seconds to run without output; of a plan, with the work of building it, such as storing keys."""
     took = []
     for _ in range(repeats):
         at = time.perf_counter()
+        df = plan.df() if isinstance(plan, Plan) else plan
         df.write.format("noop").mode("overwrite").save()
         took.append(time.perf_counter() - at)
     return statistics.median(took)
@@ -91,7 +173,7 @@ def time_plan(df: DataFrame, repeats: int = 3) -> float:
 
 def overhead(plan: Plan, dirty: Plan, repeats: int = 3) -> float:
     """Time of a plan as a multiple of the dirty query's."""
-    return time_plan(plan.df(), repeats) / time_plan(dirty.df(), repeats)
+    return time_plan(plan, repeats) / time_plan(dirty, repeats)
 
 
 def answer_diff(a: DataFrame, b: DataFrame) -> int:

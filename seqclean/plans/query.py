@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.expr import TRUE, Expr, parse, to_column
+from ..operators.membership import KeySet
 
 
 def rows_where(e: Expr | str) -> Column:
@@ -27,6 +28,7 @@ class Dim:
     where: str = ""
     select: list[str] = field(default_factory=list)
     unique: bool = True
+    share: float | None = field(default=None, repr=False)  # what its filter leaves, once counted
 
     def filtered(self) -> DataFrame:
         return self.df.where(rows_where(self.where)) if self.where else self.df
@@ -36,29 +38,70 @@ class Dim:
         return keys if self.unique else keys.distinct()
 
     def selectivity(self) -> float:
-        """Share of the dimension that its own filter leaves."""
-        if not self.where:
-            return 1.0
-        n = self.df.count()
-        return self.filtered().count() / n if n else 1.0
+        """Share of the dimension that its own filter leaves; counted once."""
+        if self.share is None:
+            measure_dims([self])
+        return self.share
+
+
+def measure_dims(dims: list[Dim]) -> None:
+    """Count the shares of all dimensions not yet counted, in one job."""
+    open_dims = [d for d in dims if d.share is None]
+    counts = None
+    for k, d in enumerate(open_dims):
+        if not d.where:
+            d.share = 1.0
+            continue
+        kept = F.sum(F.when(rows_where(d.where), 1).otherwise(0))
+        one = d.df.agg(F.lit(k).alias("dim"), F.count("*").alias("n"), kept.alias("kept"))
+        counts = one if counts is None else counts.unionByName(one)
+    for r in counts.collect() if counts is not None else []:
+        open_dims[r["dim"]].share = (r["kept"] or 0) / r["n"] if r["n"] else 1.0
 
 
 @dataclass
 class DerivedReads:
-    """Actual reads plus the reads that a parent's reads lead one to expect; restricted by key on both sides."""
+    """Actual reads plus the reads that a parent's reads lead one to expect; searched and restricted on both sides.
+
+    ``combine`` builds them. An expected read has the parent read's values in the ``copied`` columns, which is what
+    allows a condition on these to be tested on the parent's reads themselves.
+    """
 
     actual: DataFrame
     parent_reads: DataFrame
     parent: DataFrame
     child_key: str
     combine: Callable[[DataFrame, DataFrame, DataFrame], DataFrame]
+    parent_key: str = "parent_epc"
+    copied: tuple[str, ...] = ("rtime", "biz_loc", "reader", "biz_step", "sk")
 
     def df(self) -> DataFrame:
         return self.combine(self.actual, self.parent_reads, self.parent)
 
-    def restricted(self, keys: DataFrame, ckey: str) -> DataFrame:
-        own = keys.withColumnRenamed(ckey, self.child_key)
-        return self.combine(self.actual.join(keys, ckey, "left_semi"), self.parent_reads, self.parent.join(own, self.child_key, "left_semi"))
+    def keys_of(self, ckey: str, columns: set[str], found: Callable[[DataFrame], DataFrame], dims: list[Dim]) -> DataFrame:
+        """Cluster keys of the rows that ``found`` (a filter over ``columns``) and the dimensions leave.
+
+        Both sides are searched apart, and a parent's reads are reduced to keys before they meet the children. A
+        filter over columns that are not copied is tested on the combined reads.
+        """
+        beside = [d for d in dims if d.reads_key != ckey]
+        if not columns | {d.reads_key for d in beside} <= set(self.copied):
+            return _semi(found(self.df()), dims).select(ckey)
+        own = _semi(found(self.actual), dims).select(ckey)
+        parents = _semi(found(self.parent_reads), beside).select(F.col(ckey).alias(self.parent_key)).distinct()
+        children = self.parent.join(parents, self.parent_key, "left_semi").select(F.col(self.child_key).alias(ckey))
+        return own.unionByName(_semi(children, [d for d in dims if d.reads_key == ckey]))
+
+    def restricted(self, keys: KeySet, ckey: str) -> DataFrame:
+        actual, _ = keys.rows_in(self.actual, ckey)
+        parent, _ = keys.rows_in(self.parent, self.child_key)
+        return self.combine(actual, self.parent_reads, parent)
+
+
+def _semi(rows: DataFrame, dims: list[Dim]) -> DataFrame:
+    for d in dims:
+        rows = rows.join(d.keys(), d.reads_key, "left_semi")
+    return rows
 
 
 @dataclass

@@ -42,8 +42,8 @@ class DeferredSession:
         rules = self.rules(app, table)
         query = query or ReadsQuery(self._input(table, rules), **parts)
         if table not in self._profiles and rules:
-            self._profiles[table] = TableProfile.of(query.source(), rules[0].seq.ckey)
-        return choose(query, rules, self._profiles.get(table)) if rules else Plan("dirty", query, [], lambda r: r, query.where)
+            self._profiles[table] = TableProfile.of(query.source(), rules[0].seq.ckey, rules[0].seq.skey)
+        return choose(query, rules, self._profiles.get(table)) if rules else Plan("dirty", query, [], lambda: (query.source(), False), query.where)
 
     def query(self, app: str, table: str, **parts) -> DataFrame:
         return self.plan(app, table, **parts).df()

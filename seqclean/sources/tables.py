@@ -125,6 +125,12 @@ def products(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def case_products(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tag info of the cases: each has its pallet's product."""
+    parent = parents(spark, sf_dir).withColumnRenamed("parent_epc", "tag")
+    return parent.join(products(spark, sf_dir), "tag").select(F.col("child_epc").alias("tag"), "segment", "product", "manufacturer")
+
+
 def suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
     n, r = table(spark, sf_dir, "nation"), table(spark, sf_dir, "region")
     s = table(spark, sf_dir, "supplier")

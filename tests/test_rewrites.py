@@ -10,12 +10,15 @@ from seqclean.functions.expr import micros, parse, to_sql
 from seqclean.operators.analytics import with_previous
 from seqclean.operators.halo import UnboundedRule, apply_rules_in_chunks, reach
 from seqclean.plans import (
-    ReadsQuery, choose, expanded_candidates, joinback_candidates, rewrite_dirty, rewrite_expanded, rewrite_joinback, rewrite_naive,
+    ReadsQuery, candidates, choose, expanded_candidates, joinback_candidates, rewrite_dirty, rewrite_expanded, rewrite_joinback, rewrite_naive,
     rewrite_pushdown_unsafe,
 )
 from seqclean.plans.context import Region, is_position_preserving, need_closure, preimage, residual, to_expr
-from seqclean.plans.cost import TableProfile, answer_diff, plan_shape, pushed_filters
+from seqclean.operators import membership
+from seqclean.plans import cost
+from seqclean.plans.cost import TableProfile, _counted, answer_diff, estimates, plan_shape, pushed_filters
 from seqclean.plans.query import check_unique
+from seqclean.plans.rewrites import relevant_keys
 from seqclean.rules import Modify, apply_rules, parse_rule
 from seqclean.rules import library as lib
 from seqclean.rules.catalog import RuleCatalog
@@ -141,7 +144,8 @@ def test_rules_that_move_rows_are_only_naive(spark):
 def test_null_cluster_keys(spark):
     q = ReadsQuery(spark.createDataFrame([(1, None, 1, "A", "x", 0), (2, None, 2, "A", "x", 0), (3, 1, 1, "A", "x", 0)], SCHEMA), "sk < 5")
     rules = [lib.duplicate(None)]
-    assert ids(rewrite_naive(q, rules).df()) == [1, 3] == ids(rewrite_joinback(q, rules, null_keys=True).df()) and ids(rewrite_joinback(q, rules).df()) == [3]
+    assert ids(rewrite_naive(q, rules).df()) == [1, 3] == ids(rewrite_joinback(q, rules).df()) == ids(choose(q, rules).df())
+    assert all(ids(p.df()) == [1, 3] for p in candidates(q, rules))
 
 
 def test_candidates_and_choice(spark):
@@ -150,14 +154,88 @@ def test_candidates_and_choice(spark):
     assert len(expanded_candidates(corr, [wl.READER])) == 2 == len(joinback_candidates(corr, [wl.READER]))
     assert choose(q1, [wl.READER]).kind == "expanded"
     picked = choose(corr, [wl.READER])
-    assert picked.pushed == ["products"] and "estimated cost" in picked.explain()
+    assert [d.name for d in picked.pushed] == ["products"] and "estimated cost" in picked.explain()
     bare = [p for p in expanded_candidates(corr, [wl.READER]) if not p.pushed][0]
     # without a push the expanded plan cleanses more rows than the sequences that matter hold
-    assert rewrite_joinback(corr, [wl.READER], dims=[d for d in corr.dims if d.where]).to_clean().count() < bare.to_clean().count()
-    assert check_unique(corr.dims[2]) and TableProfile.of(q1.source(), "epc", 2000).factor == 5
+    assert rewrite_joinback(corr, [wl.READER]).to_clean().count() < bare.to_clean().count() < rewrite_joinback(corr, [wl.READER], dims=[]).to_clean().count()
+    assert check_unique(corr.dims[2]) and TableProfile.of(q1.source(), "epc", "sk", 2000).factor == 5
     assert abs(TableProfile.of(q1.source(), "epc").key_selectivity("sk", high=micros(wl.T1[10])) - 0.1) < 0.02
 
 
+def plan_text(df):
+    return df._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
+
+
+@pytest.mark.parametrize("bytes_,keys", [(1 << 25, 1 << 23), (0, 1 << 23), (0, 0)])
+def test_joinback_by_size_of_the_keys(spark, monkeypatch, bytes_, keys):
+    """Broadcast, Bloom filter before a hash join, hash join: the same answer, null keys included."""
+    monkeypatch.setattr(membership, "BROADCAST_BYTES", bytes_)
+    monkeypatch.setattr(membership, "FILTER_KEYS", keys)
+    q = wl.event_query("q2corr", spark, SF, 10)
+    naive, joinback = rewrite_naive(q, [wl.READER]), rewrite_joinback(q, [wl.READER])
+    assert answer_diff(naive.df(), joinback.df()) == 0 and joinback.to_clean().count() < naive.to_clean().count() / 2
+    assert ("ShuffledHashJoin" in plan_text(joinback.cleaned())) == (bytes_ == 0)
+    rows = spark.createDataFrame([(None, 1), (None, 2), (1, 3), (2, 4)], "epc long, rid long")
+    for wanted in ([(None,), (2,)], [(2,), (7,)], []):
+        found, _ = membership.KeySet.of(spark.createDataFrame(wanted, "epc long")).rows_in(rows, "epc")
+        assert ids(found) == sorted(r for e, r in [(None, 1), (None, 2), (1, 3), (2, 4)] if (e,) in wanted)
+
+
+def test_the_bloom_filter_holds_back_other_rows(spark):
+    rows, keys = spark.range(20_000).withColumnRenamed("id", "epc"), spark.range(500).withColumnRenamed("id", "__key")
+    left = membership._maybe_in(rows, "epc", keys, 500, False)
+    assert left.where("epc < 500").count() == 500 and left.count() < 1_500
+
+
+def test_joinback_on_derived_reads_searches_both_sides(spark):
+    for make in (wl._supply_q1, wl._supply_q2):
+        q = make(spark, SF)
+        naive, joinback = rewrite_naive(q, wl.SUPPLY_CHAIN), rewrite_joinback(q, wl.SUPPLY_CHAIN)
+        assert answer_diff(naive.df(), joinback.df()) == 0 and joinback.to_clean().count() <= naive.to_clean().count()
+    built = relevant_keys(q, wl.SUPPLY_CHAIN, [d for d in q.dims if d.where]).distinct()
+    assert plan_shape(built)["windows"] == 0 and built.count() == joinback.to_clean().select("epc").distinct().count()
+    assert joinback.to_clean().count() < naive.to_clean().count() / 2
+
+
+def test_choice_takes_three_jobs(spark):
+    """Profile, dimensions, and one count of all candidates."""
+    q = wl.event_query("q2corr", spark, SF, 10)
+    tracker, group = spark.sparkContext.statusTracker(), "choice"
+    spark.sparkContext.setJobGroup(group, "")
+    plan = choose(q, [wl.READER])
+    jobs = len(tracker.getJobIdsForGroup(group))
+    spark.sparkContext.setJobGroup("", "")
+    assert plan.cost > 0 and jobs <= 10  # a count is two or three jobs to Spark's scheduler, one for each of its stages and broadcasts
+    assert min(estimates(candidates(q, [wl.READER]), TableProfile.of(q.source(), "epc", "sk"))) == pytest.approx(plan.cost)
+
+
+def test_counts_of_candidates_are_what_they_cleanse(spark):
+    for name, rules in (("q2corr", [wl.READER]), ("q1", wl.CHAIN[:3]), ("q2unc", wl.CHAIN)):
+        q = wl.event_query(name, spark, SF, 10)
+        plans = candidates(q, rules)
+        for p, (rows, _) in zip(plans, _counted(plans, TableProfile.of(q.source(), "epc", "sk"))):
+            assert rows == p.to_clean().count(), (name, p.explain())
+
+
+def test_conditions_with_too_many_alternatives(spark):
+    data = spark.createDataFrame([(k, k % 3, k, "ABC"[k % 3], "x", 0) for k in range(30)], SCHEMA)
+    wide = " AND ".join(f"(rid <> {k} OR sk <> {k + 1})" for k in range(12)) + " AND sk < 20"
+    q, rules = ReadsQuery(data, wide), [lib.duplicate(None)]
+    want = ids(rewrite_naive(q, rules).df())
+    assert want and all(ids(p.df()) == want for p in candidates(q, rules)) and ids(choose(q, rules).df()) == want == ids(rewrite_dirty(q).df())[: len(want)]
+    assert rewrite_expanded(q, rules) is not None
+    many = parse_rule("RULE m ON reads PER epc ALONG sk SHAPE a, b WHEN " + " AND ".join(f"(a.rid <> {k} OR b.rid <> {k})" for k in range(12)) + " THEN DROP b")
+    assert rewrite_expanded(q, [many]) is None and ids(rewrite_joinback(q, [many]).df()) == ids(rewrite_naive(q, [many]).df())
+
+
+def test_long_sequences_are_chosen_in_chunks(spark, monkeypatch):
+    monkeypatch.setattr(cost, "LONG_SEQUENCE", 30)
+    q = wl.event_query("q1", spark, SF, 40)
+    plan = choose(q, wl.CHAIN[:3])
+    assert plan.chunk and "chunks" in plan.explain() and answer_diff(rewrite_naive(q, wl.CHAIN[:3]).df(), plan.df()) == 0
+    assert choose(q, wl.CHAIN).chunk is None  # a cycle looks any time away
+
+
 def test_plan_shapes(spark):
     reads = src.reads_events(spark, SF)
     for k in range(1, 5):
@@ -170,10 +248,11 @@ def test_plan_shapes(spark):
     bare = rewrite_expanded(ReadsQuery(reads, q.where, [], lambda df: with_previous(df, src.EVENTS)), [wl.READER])
     assert plan_shape(bare.df())["sorts"] == plan_shape(expanded.cleaned())["sorts"] == 1 and plan_shape(bare.df())["windows"] == 2
     assert plan_shape(naive.df())["exchanges"] == plan_shape(expanded.df())["exchanges"]
-    # the key join and the rules share one exchange of the reads; the other is the keys' own
-    assert plan_shape(joinback.cleaned())["sorts"] == 1 and plan_shape(joinback.cleaned())["exchanges"] == 2
+    # few keys are broadcast to the reads: nothing but relevant reads is dealt, once
+    assert plan_shape(joinback.cleaned())["sorts"] == 1 == plan_shape(joinback.cleaned())["exchanges"]
+    assert 0 < plan_text(joinback.cleaned()).index("Exchange hashpartitioning") < plan_text(joinback.cleaned()).index("BroadcastHashJoin")
     # bounds on the key reach the scan through the stored time; the key finder reads two columns only
-    assert any("LessThanOrEqual(ts" in x for x in pushed_filters(expanded.df())) and any("LessThanOrEqual(ts" in x for x in pushed_filters(joinback.df()))
+    assert any("LessThanOrEqual(ts" in x for x in pushed_filters(expanded.df())) and any("LessThanOrEqual(ts" in x for x in pushed_filters(relevant_keys(q, [wl.READER])))
     ts = ReadsQuery(spark.read.parquet(f"{SF}/events.parquet").selectExpr("event_id rid", "user_id epc", "event_id sk", "event_type biz_loc", "'r' reader"), "sk < 100")
     assert any("LessThan" in x for x in pushed_filters(rewrite_expanded(ts, [lib.duplicate(5)]).df()))
 
