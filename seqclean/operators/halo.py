@@ -7,6 +7,8 @@ their chunk's core go. A sequence of any length is then spread over many tasks.
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -42,5 +44,5 @@ def apply_rules_in_chunks(df: DataFrame, rules: list[Rule], width: int) -> DataF
     pair = "__chunk_key"
     spread = spread.withColumn(pair, F.struct(seq.ckey, "__chunk")).withColumn("__core", F.col("__chunk") == own)
     chunked = SequenceSpec(pair, seq.skey, seq.tie)
-    moved = [Rule(r.name, r.on, chunked, r.pattern, r.when, r.action, r.source) for r in rules]
+    moved = [replace(r, seq=chunked) for r in rules]
     return apply_rules(spread, moved).where("__core").drop("__chunk", pair, "__core")

@@ -66,7 +66,11 @@ Action = Delete | Keep | Modify
 
 @dataclass(frozen=True)
 class Rule:
-    """A cleansing rule. ``source`` names the input it reads if that is wider than the table it is defined on."""
+    """A cleansing rule. ``source`` names the input it reads if that is wider than the table it is defined on.
+
+    ``unbounded`` allows a condition on a set of rows that only all rows before or after can decide, at a cost that grows with
+    the square of a sequence's length.
+    """
 
     name: str
     on: str
@@ -75,6 +79,7 @@ class Rule:
     when: Expr
     action: Action
     source: str | Callable[..., DataFrame] | None = field(default=None, compare=False)
+    unbounded: bool = field(default=False, compare=False)
 
     @property
     def target(self) -> Ref:

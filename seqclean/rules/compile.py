@@ -38,6 +38,19 @@ def presorted(df: DataFrame, seq: SequenceSpec) -> DataFrame:
     return df.repartition(seq.ckey).sortWithinPartitions(*seq.order)
 
 
+class UnboundedSet(ValueError):
+    """A rule would collect all rows before or after each row of a sequence."""
+
+
+def _edge(n: int | None, unbounded: str) -> str:
+    """A frame bound in SQL."""
+    return f"UNBOUNDED {unbounded}" if n is None else "CURRENT ROW" if n == 0 else f"{abs(n)} {'PRECEDING' if n < 0 else 'FOLLOWING'}"
+
+
+def _over(keys: list[str], skey: str, low: int | None, high: int | None) -> str:
+    return f"OVER (PARTITION BY {', '.join(keys)} ORDER BY {skey} RANGE BETWEEN {_edge(low, 'PRECEDING')} AND {_edge(high, 'FOLLOWING')})"
+
+
 def position_window(seq: SequenceSpec):
     return Window.partitionBy(seq.ckey).orderBy(seq.skey, *seq.tie)
 
@@ -103,7 +116,10 @@ class Compiler:
             use.mixed.append(e)
         return use
 
-    def exists(self, ref: Ref, terms: list[Expr]) -> Column:
+    def single_sql(self, c: Col) -> str:
+        return c.name if self.rule.offset(c.ref) == 0 else f"__{c.ref}_{c.name}"
+
+    def exists(self, ref: Ref, terms: list[Expr]) -> tuple[Column, str]:
         use = self.analyse(ref, terms)
         after = self.rule.pattern[-1] == ref
         near = self.neighbour_offset(ref)
@@ -112,59 +128,71 @@ class Compiler:
         keys = [ckey, *dict.fromkeys(use.equal)]
         local = all_of(use.local)
         matched = to_column(local, lambda c: F.col(c.name)) if use.local else F.lit(True)
-        known = F.lit(True)
+        text = to_sql(local, lambda c: c.name) if use.local else "TRUE"
+        known, known_sql = F.lit(True), ""
         for k in use.equal:
             known = known & F.col(k).isNotNull()
-        where = f"PARTITION BY {', '.join(keys)}"
-        text = to_sql(local, lambda c: c.name) if use.local else "TRUE"
+            known_sql += f"{k} IS NOT NULL AND "
+
+        def found(holds: Column, sql: str) -> tuple[Column, str]:
+            return known & holds, f"({known_sql}{sql})"
+
         if use.mixed or (near != 0 and (use.low is not None or use.high is not None or use.at_least is not None)):
-            return known & self.collected(use, near, after, name, keys)
+            return found(*self.collected(use, near, after, name, keys))
         if after:
             low, high = max(1, use.low if use.low is not None else 1), use.high
         else:
             low, high = use.low, min(-1, use.high if use.high is not None else -1)
+        one, one_sql = F.when(matched, 1).otherwise(0), f"CASE WHEN {text} THEN 1 ELSE 0 END"
         if (after and high is not None) or (not after and low is not None):
             if low > high:
-                return F.lit(False)
+                return F.lit(False), "FALSE"
             frame = Window.partitionBy(*keys).orderBy(skey).rangeBetween(low, high)
-            over = f"({where} ORDER BY {skey} RANGE BETWEEN {low} AND {high})"
+            over = _over(keys, skey, low, high)
             if use.at_least is not None:
-                self.helpers[name] = F.sum(F.when(matched, 1).otherwise(0)).over(frame)
-                self.sql[name] = f"sum(CASE WHEN {text} THEN 1 ELSE 0 END) OVER {over}"
-                return known & (F.coalesce(F.col(name), F.lit(0)) >= use.at_least)
-            self.helpers[name] = F.max(F.when(matched, 1).otherwise(0)).over(frame)
-            self.sql[name] = f"max(CASE WHEN {text} THEN 1 ELSE 0 END) OVER {over}"
-            return known & (F.coalesce(F.col(name), F.lit(0)) == 1)
-        edge = self.single(Col(skey, self.rule.pattern[[r.name for r in self.rule.pattern].index(ref.name) + (-1 if after else 1)].name))
+                self.helpers[name], self.sql[name] = F.sum(one).over(frame), f"sum({one_sql}) {over}"
+                return found(F.coalesce(F.col(name), F.lit(0)) >= use.at_least, f"coalesce({name}, 0) >= {use.at_least}")
+            self.helpers[name], self.sql[name] = F.max(one).over(frame), f"max({one_sql}) {over}"
+            return found(F.coalesce(F.col(name), F.lit(0)) == 1, f"coalesce({name}, 0) = 1")
+        beside = Col(skey, self.rule.pattern[[r.name for r in self.rule.pattern].index(ref.name) + (-1 if after else 1)].name)
+        edge = self.single(beside)
+        whole = f"OVER (PARTITION BY {', '.join(keys)})"
         if use.at_least is not None:
+            if (after and low > 1) or (not after and high < -1):
+                return found(*self.collected(use, near, after, name + "_far", keys))
             # rows strictly beyond: the whole sequence's count without the running count
             upto = Window.partitionBy(*keys).orderBy(skey).rangeBetween(Window.unboundedPreceding, 0 if after else -1)
-            one = F.when(matched, 1).otherwise(0)
+            running = f"sum({one_sql}) {_over(keys, skey, None, 0 if after else -1)}"
             self.helpers[name] = (F.sum(one).over(Window.partitionBy(*keys)) - F.sum(one).over(upto)) if after else F.coalesce(F.sum(one).over(upto), F.lit(0))
-            self.sql[name] = f"count of {text} {'after' if after else 'before'} ({where})"
-            if (after and low > 1) or (not after and high < -1):
-                return known & self.collected(use, near, after, name + "_far", keys)
-            return known & (F.col(name) >= use.at_least)
+            self.sql[name] = f"sum({one_sql}) {whole} - {running}" if after else f"coalesce({running}, 0)"
+            return found(F.col(name) >= use.at_least, f"{name} >= {use.at_least}")
         pick = F.when(matched, F.col(skey))
-        whole = Window.partitionBy(*keys)
-        self.helpers[name] = (F.max(pick) if after else F.min(pick)).over(whole)
-        self.sql[name] = f"{'max' if after else 'min'}(CASE WHEN {text} THEN {skey} END) OVER ({where})"
-        gap = low - 1 if after else high + 1
-        return known & F.coalesce((F.col(name) > edge + gap) if after else (F.col(name) < edge + gap), F.lit(False))
-
-    def collected(self, use: SetUse, near: int, after: bool, name: str, keys: list[str]) -> Column:
-        """The general form: the frame's rows as an array. O(rows of the frame) for each row."""
+        self.helpers[name] = (F.max(pick) if after else F.min(pick)).over(Window.partitionBy(*keys))
+        self.sql[name] = f"{'max' if after else 'min'}(CASE WHEN {text} THEN {skey} END) {whole}"
+        gap, sign = (low - 1, ">") if after else (high + 1, "<")
+        return found(F.coalesce((F.col(name) > edge + gap) if after else (F.col(name) < edge + gap), F.lit(False)), f"coalesce({name} {sign} {self.single_sql(beside)} + {gap}, FALSE)")
+
+    def collected(self, use: SetUse, near: int, after: bool, name: str, keys: list[str]) -> tuple[Column, str]:
+        """The general form: the frame's rows as an array. O(rows of the frame) for each row.
+
+        A frame without a bound in time would hold all of a sequence for each of its rows. It is refused
+        unless the rule says ``unbounded``.
+        """
         skey = self.seq.skey
         fields = sorted({c.name for e in (*use.local, *use.mixed) for c in columns_of(e) if c.ref == use.ref.name} | {skey})
+        bounded = near == 0 and (use.high if after else use.low) is not None
+        if not bounded and not self.rule.unbounded:
+            raise UnboundedSet(f"rule {self.rule.name}: the condition on {use.ref.name} needs all rows {'after' if after else 'before'} each row; bound it in {skey}, or declare the rule UNBOUNDED")
         if after:
-            frame = (use.low or 1, use.high) if use.high is not None and near == 0 else (1, Window.unboundedFollowing)
+            frame = (use.low or 1, use.high) if bounded else (1, None)
         else:
-            frame = (use.low, use.high or -1) if use.low is not None and near == 0 else (Window.unboundedPreceding, -1)
-        window = Window.partitionBy(*keys).orderBy(skey).rangeBetween(*frame)
+            frame = (use.low, use.high or -1) if bounded else (None, -1)
+        window = Window.partitionBy(*keys).orderBy(skey).rangeBetween(*(Window.unboundedPreceding if k == 0 and x is None else Window.unboundedFollowing if x is None else x for k, x in enumerate(frame)))
         self.helpers[name] = F.collect_list(F.struct(*fields)).over(window)
-        self.sql[name] = f"collect_list(struct({', '.join(fields)})) OVER (PARTITION BY {', '.join(keys)} ORDER BY {skey} RANGE BETWEEN {frame[0]} AND {frame[1]})"
+        self.sql[name] = f"collect_list(named_struct({', '.join(f'{chr(39)}{f}{chr(39)}, {f}' for f in fields)})) {_over(keys, skey, *frame)}"
         at = [r.name for r in self.rule.pattern].index(use.ref.name)
-        edge = self.single(Col(skey, self.rule.pattern[at - 1 if after else at + 1].name))
+        beside = Col(skey, self.rule.pattern[at - 1 if after else at + 1].name)
+        edge = self.single(beside)
         terms = all_of([*use.local, *use.mixed])
 
         def holds(x: Column) -> Column:
@@ -177,44 +205,51 @@ class Compiler:
                 out = out & (x[skey] - F.col(skey) <= use.high)
             return F.coalesce(out, F.lit(False))
 
+        inside = to_sql(terms, lambda c: f"x.{c.name}" if c.ref == use.ref.name else self.single_sql(c)) if terms != Lit(True) else "TRUE"
+        bounds = [inside, f"x.{skey} {'>' if after else '<'} {self.single_sql(beside)}"]
+        bounds += [f"x.{skey} - {skey} {op} {v}" for op, v in ((">=", use.low), ("<=", use.high)) if v is not None]
+        test = f"x -> coalesce({' AND '.join(bounds)}, FALSE)"
         if use.at_least is not None:
-            return F.size(F.filter(F.col(name), holds)) >= use.at_least
-        return F.exists(F.col(name), holds)
+            return F.size(F.filter(F.col(name), holds)) >= use.at_least, f"size(filter({name}, {test})) >= {use.at_least}"
+        return F.exists(F.col(name), holds), f"exists({name}, {test})"
 
     # -- conditions
 
     def condition(self, e: Expr) -> Column:
+        return self.condition_and_sql(e)[0]
+
+    def condition_and_sql(self, e: Expr) -> tuple[Column, str]:
         """Quantifiers span the smallest condition that holds the set's terms: the siblings of one conjunction.
 
         Alternatives, and what is negated, have a quantifier of their own.
         """
         sets = [r for r in self.rule.pattern if r.is_set and r.name in refs_of(e)]
         if not sets:
-            return to_column(e, self.single)
+            return to_column(e, self.single), to_sql(e, self.single_sql)
         if isinstance(e, Or):
-            out = self.condition(e.items[0])
-            for x in e.items[1:]:
-                out = out | self.condition(x)
-            return out
+            parts = [self.condition_and_sql(x) for x in e.items]
+            out = parts[0][0]
+            for c, _ in parts[1:]:
+                out = out | c
+            return out, f"({' OR '.join(t for _, t in parts)})"
         if isinstance(e, Not):
-            return ~self.condition(e.item)
+            inner, text = self.condition_and_sql(e.item)
+            return ~inner, f"(NOT {text})"
         terms = conjuncts(e) if isinstance(e, And) else [e]
-        out = None
-        grouped: dict[str, list[Expr]] = {}
+        parts, grouped = [], {}
         for x in terms:
             own = [r.name for r in sets if r.name in refs_of(x)]
             if own and (isinstance(x, Not) or (isinstance(x, Or) and not all(refs_of(y) == {own[0]} for y in x.items))):
-                part = self.condition(x)
+                parts.append(self.condition_and_sql(x))
             elif own:
                 grouped.setdefault(own[0], []).append(x)
-                continue
             else:
-                part = to_column(x, self.single)
-            out = part if out is None else out & part
-        for name, own in grouped.items():
-            part = self.exists(self.by_name[name], own)
-            out = part if out is None else out & part
-        return out
+                parts.append((to_column(x, self.single), to_sql(x, self.single_sql)))
+        parts += [self.exists(self.by_name[name], own) for name, own in grouped.items()]
+        out = parts[0][0]
+        for c, _ in parts[1:]:
+            out = out & c
+        return out, f"({' AND '.join(t for _, t in parts)})"
 
     def apply(self, df: DataFrame) -> DataFrame:
         when = self.condition(self.rule.when)
@@ -264,18 +299,26 @@ class RuleTemplate:
         self.rule = rule
 
     def render(self, columns: list[str]) -> str:
+        """The rule as one SELECT over its input; it runs and gives what ``apply`` gives."""
         c = Compiler(self.rule, columns)
-        c.condition(self.rule.when)
-        helpers = "".join(f",\n       {text} AS {name}" for name, text in sorted(c.sql.items()))
+        when = c.condition_and_sql(self.rule.when)[1]
         action = self.rule.action
-        names = [r.name for r in self.rule.pattern if r.is_set]
-        shown = to_sql(self.rule.when, lambda x: x.name if x.ref == self.rule.target.name else f"__{x.ref}_{x.name}" if x.ref not in names else f"{x.ref}.{x.name}")
+        changed = {}
+        if isinstance(action, Modify):
+            for name, value in action.values:
+                for ref in columns_of(value):
+                    c.single(ref)
+                old = name if name in columns else to_sql(Lit(action.default))
+                changed[name] = f"CASE WHEN coalesce({when}, FALSE) THEN {to_sql(value, c.single_sql)} ELSE {old} END AS {name}"
+        shown = [changed.pop(n, n) for n in columns] + list(changed.values())
         source = self.rule.source if isinstance(self.rule.source, str) else self.rule.on
-        verb = {Delete: "drop where", Keep: "keep where", Modify: "change where"}[type(action)]
-        return f"SELECT *{helpers}\nFROM {source} -- {verb}\nWHERE {shown}"
+        helpers = "".join(f",\n         {text} AS {name}" for name, text in c.sql.items())
+        inner = f"(\n  SELECT *{helpers}\n  FROM {source}\n)" if helpers else source
+        where = {Delete: f"\nWHERE NOT coalesce({when}, FALSE)", Keep: f"\nWHERE {when}", Modify: ""}[type(action)]
+        return f"SELECT {', '.join(shown)}\nFROM {inner}{where}"
 
     def apply(self, df: DataFrame) -> DataFrame:
         return apply_rule(df, self.rule)
 
 
-__all__ = ["Compiler", "IsNull", "RuleTemplate", "apply_rule", "apply_rules", "position_window", "presorted"]
+__all__ = ["Compiler", "IsNull", "RuleTemplate", "UnboundedSet", "apply_rule", "apply_rules", "position_window", "presorted"]

@@ -9,7 +9,7 @@ from seqclean.operators.independent import interpret, interpret_frame, selfjoin_
 from seqclean.rules import Rule, RuleError, apply_rule, apply_rules, parse_rule, render_rule
 from seqclean.rules import library as lib
 from seqclean.rules.catalog import RuleCatalog, register_rules_function
-from seqclean.rules.compile import RuleTemplate
+from seqclean.rules.compile import RuleTemplate, UnboundedSet
 
 SCHEMA = "rid long, epc long, sk long, biz_loc string, reader string, is_pallet int"
 MIN = 60_000_000
@@ -57,7 +57,7 @@ TEXTS = [
     "RULE dup ON reads PER epc ALONG sk SHAPE a, b WHEN a.biz_loc = b.biz_loc AND b.sk - a.sk < 6 hours THEN DROP b",
     "RULE rd ON reads READING wide PER epc ALONG sk TIES is_pallet, rid SHAPE a, *b WHEN b.reader = 'it''s' AND b.sk - a.sk < 5 minutes AND COUNT(b) >= 2 THEN DROP a",
     "RULE rp ON reads PER epc ALONG sk SHAPE a, b WHEN a.biz_loc IN ('x', 'y') AND NOT (b.sk < a.sk + 3) OR b.biz_loc IS NOT NULL THEN SET a.biz_loc = upper(b.biz_loc), a.flag = 1 ELSE 0",
-    "RULE kp ON reads PER epc ALONG sk SHAPE *a, b, c WHEN a.biz_loc = b.biz_loc OR c.sk BETWEEN 1 AND b.sk * 2 THEN KEEP b",
+    "RULE kp ON reads PER epc ALONG sk SHAPE *a, b, c WHEN a.biz_loc = b.biz_loc OR c.sk BETWEEN 1 AND b.sk * 2 THEN KEEP b UNBOUNDED",
 ]
 
 
@@ -65,7 +65,7 @@ TEXTS = [
 def test_text_form_round_trip(text):
     rule = parse_rule(text)
     assert parse_rule(render_rule(rule)) == rule and parse_rule(render_rule(rule)).source == rule.source
-    assert "SELECT *" in RuleTemplate(rule).render(["epc", "sk", "rid", "biz_loc", "reader", "is_pallet"])
+    assert rule.unbounded == parse_rule(render_rule(rule)).unbounded
 
 
 @pytest.mark.parametrize("text,error", [
@@ -109,7 +109,7 @@ PAIRS = ["a.biz_loc = b.biz_loc", "a.biz_loc <> b.biz_loc AND b.sk - a.sk < {t}"
 
 def random_rule(r: random.Random, k: int) -> Rule:
     shape = r.choice(SHAPES).replace("{p}", r.choice(PAIRS)).replace("{t}", str(r.choice([1, 3, 8])))
-    return parse_rule(f"RULE r{k} ON reads PER epc ALONG sk {shape}")
+    return parse_rule(f"RULE r{k} ON reads PER epc ALONG sk {shape} UNBOUNDED")
 
 
 def random_rows(r: random.Random, n: int):
@@ -135,11 +135,40 @@ def test_every_shape_equals_the_interpreter(spark):
     names = [c.split()[0] for c in SCHEMA.split(", ")]
     df = spark.createDataFrame(data, SCHEMA)
     for k, s in enumerate(SHAPES):
-        rule = parse_rule(f"RULE r{k} ON reads PER epc ALONG sk {s.replace('{p}', PAIRS[1]).replace('{t}', '5')}")
+        rule = parse_rule(f"RULE r{k} ON reads PER epc ALONG sk {s.replace('{p}', PAIRS[1]).replace('{t}', '5')} UNBOUNDED")
         want = sorted((tuple(x[c] for c in names) for x in interpret([dict(zip(names, d)) for d in data], [rule])), key=str)
         assert sorted((tuple(x) for x in apply_rule(df, rule).select(names).collect()), key=str) == want, s
 
 
+def test_templates_run(spark):
+    """The stored text of a rule is a query that gives what the rule gives."""
+    r = random.Random(5)
+    df = spark.createDataFrame(random_rows(r, 60), SCHEMA)
+    df.createOrReplaceTempView("reads")
+    df.createOrReplaceTempView("expected_reads")
+    df.withColumn("case_beside", df.rid % 2).createOrReplaceTempView("flagged")
+    own = [parse_rule(f"RULE r{k} ON reads PER epc ALONG sk {s.replace('{p}', PAIRS[k % 4]).replace('{t}', '5')} UNBOUNDED") for k, s in enumerate(SHAPES)]
+    own += [lib.duplicate(5), lib.duplicate(None), lib.location_changes(), lib.reader("x", 5), lib.reader("x", 9, 2), lib.replacing("A", "B", "C", 9), lib.cycle(), lib.cycle_span(3), lib.missing_flag(5), lib.again_within(7)]
+    own += [parse_rule("RULE n ON reads PER epc ALONG sk SHAPE a, b WHEN b.sk - a.sk < 9 THEN SET a.biz_loc = upper(b.reader), a.flag = b.rid + 1 ELSE 0")]
+    for rule in own:
+        got = spark.sql(RuleTemplate(rule).render(df.columns))
+        want = RuleTemplate(rule).apply(df)
+        assert got.columns == want.columns and sorted(map(str, got.collect())) == sorted(map(str, want.collect())), RuleTemplate(rule).render(df.columns)
+    keep = lib.missing_keep()
+    text = RuleTemplate(keep).render([*df.columns, "case_beside"]).replace("expected_reads", "flagged")
+    assert sorted(map(str, spark.sql(text).collect())) == sorted(map(str, RuleTemplate(keep).apply(spark.table("flagged")).collect()))
+
+
+def test_sets_without_a_bound_in_time(spark):
+    """Conditions that only all rows before or after can decide are refused unless the rule asks for it."""
+    text = "RULE g ON reads PER epc ALONG sk SHAPE *a, b WHEN a.biz_loc = b.biz_loc AND a.is_pallet > b.is_pallet THEN DROP b"
+    df = spark.createDataFrame([], SCHEMA)
+    with pytest.raises(UnboundedSet, match="UNBOUNDED"):
+        apply_rule(df, parse_rule(text))
+    assert apply_rule(df, parse_rule(text + " UNBOUNDED")).collect() == []
+    assert apply_rule(df, parse_rule(text.replace("THEN", "AND b.sk - a.sk < 5 minutes THEN"))).collect() == []
+
+
 def test_self_joins_and_frame_interpreter(spark):
     r = random.Random(7)
     data = [d for d in random_rows(r, 80) if d[1] is not None]
