@@ -4,7 +4,7 @@ A code of b bits is cut into m segments. The index is one table over all codes,
 code. A query probes it at segment radius r = 0, 1, 2, ...: all values that differ from its own segment's in
 exactly r bits. After radius r every code within distance m(r+1) - 1 has been met, for a code
 further than r in all segments differs in at least m(r+1) bits. The search of a query ends when its k-th verified
-distance is within that bound; until then its k-th distance so far cuts what later radii return.
+distance is within that bound; until then its k-th distance so far, at first that to a fixed number of codes, cuts what a radius returns.
 
 Segments are about as long as the logarithm of the number of codes, so that a probe meets few codes whatever the size. Index
 and probes meet in a hash join by (segment, value): each code and each probe goes to one place only. An index of
@@ -29,6 +29,8 @@ from .common import stored
 LEAST_SEGMENT, MOST_SEGMENT = 16, 22
 #: Probes of a segment that the first round may make: radii that need no more are searched together.
 FIRST_PROBES = 200
+#: Codes of distinct ids whose distances give each query a first bound on its k-th distance.
+FIRST_CODES = 1_024
 #: Index rows up to this many (24 bytes each) are broadcast to the probes.
 BROADCAST_INDEX = 1_000_000
 
@@ -96,8 +98,15 @@ def hamming_topk(base: DataFrame, queries: DataFrame, k: int, bits: int) -> Data
     index = codes.select("code", "ids", F.explode(rows).alias("p")).select("p.segment", "p.value", "code", "ids")
     index = F.broadcast(index) if count * m <= BROADCAST_INDEX else stored(index, "segment-index")
 
+    # k + 1 codes of different ids hold k of other ids than the query's
+    some = codes.select("code", F.element_at("ids", 1).alias("id")).groupBy("id").agg(F.min("code").alias("code")).orderBy(F.xxhash64("id"), "id").limit(FIRST_CODES)
+    known = [r["code"] for r in some.select("code").collect()]
+    reach = F.lit(bits)
+    if len(known) > k:
+        away = F.transform(F.split(F.lit(",".join(map(str, known))), ",").cast("array<bigint>"), lambda c: F.bit_count(F.col("own").bitwiseXOR(c)))
+        reach = F.element_at(F.array_sort(away), k + 1)
     tasks = int(base.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    closed, best, left = [], None, asked.withColumn("bound", F.lit(bits))
+    closed, best, left = [], None, asked.withColumn("bound", reach)
     radii = [r for r in range(widest + 1) if sum(math.comb(widest, x) for x in range(r + 1)) <= FIRST_PROBES]
     while radii and not left.isEmpty():
         radius = radii[-1]
@@ -110,11 +119,11 @@ def hamming_topk(base: DataFrame, queries: DataFrame, k: int, bits: int) -> Data
         before = met if best is None else met.unionByName(best.select("query_id", "neighbor_id", "distance").join(left.select("query_id").distinct(), "query_id", "left_semi"))
         best = stored(_nearest(before, k), "nearest")
         # the k-th distance so far: queries that have it within what this radius covers are done
-        reach = best.where(F.col("rank") == k).select("query_id", F.col("distance").alias("kth"))
+        kth_now = best.where(F.col("rank") == k).select("query_id", F.col("distance").alias("kth"))
         covered = F.coalesce(F.col("kth") <= m * (radius + 1) - 1, F.lit(False)) | F.lit(radius == widest)
-        judged = stored(left.drop("bound").join(reach, "query_id", "left").withColumn("covered", covered), "judged-queries")
+        judged = stored(left.join(kth_now, "query_id", "left").withColumn("covered", covered), "judged-queries")
         closed.append(best.join(judged.where("covered").select("query_id").distinct(), "query_id", "left_semi"))
-        left = judged.where("not covered").select("query_id", "own", F.coalesce("kth", F.lit(bits)).alias("bound"))
+        left = judged.where("not covered").select("query_id", "own", F.least("bound", "kth").alias("bound"))
         radii = [radius + 1] if radius < widest else []
     if not closed:
         return _nearest(asked.select("query_id", F.col("query_id").alias("neighbor_id"), F.lit(0).alias("distance")).limit(0), k).select("query_id", "rank", "neighbor_id", "distance")
