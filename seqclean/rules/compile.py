@@ -9,13 +9,15 @@ cluster key and sorted once.
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from dataclasses import dataclass, field
+from itertools import takewhile
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.expr import (
-    And, Cmp, Col, CountAtLeast, Expr, IsNull, Lit, Not, Or, all_of, columns_of, conjuncts, refs_of, to_column, to_sql,
+    And, Cmp, Col, CountAtLeast, Expr, IsNull, Lit, Not, Or, TooManyAlternatives, all_of, columns_of, conjuncts, dnf, refs_of, to_column, to_sql,
 )
 from .ast import Delete, Keep, Modify, Ref, Rule, SequenceSpec, check, differences
 
@@ -33,9 +35,33 @@ class SetUse:
     at_least: int | None = None
 
 
-def presorted(df: DataFrame, seq: SequenceSpec) -> DataFrame:
-    """One shuffle by cluster key, one sort; later windows over the same keys need neither."""
-    return df.repartition(seq.ckey).sortWithinPartitions(*seq.order)
+def presorted(df: DataFrame, seq: SequenceSpec, shared: Sequence[str] = ()) -> DataFrame:
+    """One shuffle by cluster key (and shared columns), one sort; later windows over the same keys need neither."""
+    return df.repartition(seq.ckey, *shared).sortWithinPartitions(seq.ckey, *shared, *seq.order[1:])
+
+
+def shared_columns(rules: list[Rule]) -> list[str]:
+    """Columns in which all rows that a rule of the chain looks at agree with its target, none of them written.
+
+    Rows may then be dealt by the cluster key and these columns: long sequences, such as all documents of a
+    language, fall into as many parts as there are values.
+    """
+    common = None
+    for rule in rules:
+        try:
+            alternatives = dnf(rule.when)
+        except TooManyAlternatives:
+            return []
+        if any(not r.is_set for r in rule.contexts):  # neighbours have any values
+            return []
+        for terms in alternatives:
+            for ref in rule.contexts:
+                mine = [e for e in terms if ref.name in refs_of(e)]
+                if mine:
+                    equal = {e.left.name for e in mine if isinstance(e, Cmp) and e.op == "=" and isinstance(e.left, Col) and isinstance(e.right, Col) and e.left.name == e.right.name and refs_of(e) == {ref.name, rule.target.name}}
+                    common = equal if common is None else common & equal
+    written = set().union(*(r.modified for r in rules)) if rules else set()
+    return sorted((common or set()) - written - {c for r in rules for c in (r.seq.ckey, r.seq.skey)})
 
 
 class UnboundedSet(ValueError):
@@ -284,9 +310,10 @@ def apply_rules(df: DataFrame, rules: list[Rule], dealt: bool = False) -> DataFr
     changes keys, and one that has other keys than the rule before it, deals them again.
     """
     seq = None
-    for rule in rules:
+    for k, rule in enumerate(rules):
         if rule.seq != seq:
-            df = df.sortWithinPartitions(*rule.seq.order) if dealt else presorted(df, rule.seq)
+            run = list(takewhile(lambda r: r.seq == rule.seq, rules[k:]))  # noqa: B023
+            df = df.sortWithinPartitions(*rule.seq.order) if dealt else presorted(df, rule.seq, shared_columns(run))
         df = apply_rule(df, rule, sort=False)
         seq, dealt = None if rule.moves_rows else rule.seq, False
     return df
