@@ -212,6 +212,20 @@ def sequence_selectivity(reads: DataFrame, where: str, ckey: str = "epc") -> Dat
     return by.agg(F.sum("hits").alias("rows_touched"), F.sum("rows").alias("rows_all"), F.sum(F.when(F.col("hits") > 0, 1).otherwise(0)).alias("sequences_touched"), F.count("*").alias("sequences_all"))
 
 
+def order_sensitivity(df: DataFrame, rules: list[Rule]) -> DataFrame:
+    """What the order of creation decides: for each two rules in a row, the rows by which the chain's result changes if they change places.
+
+    Orders are never exchanged to save work; this only tells where it would matter.
+    """
+    truth, out = apply_rules(df, rules), None
+    for k in range(len(rules) - 1):
+        other = apply_rules(df, [*rules[:k], rules[k + 1], rules[k], *rules[k + 2 :]]).select(truth.columns)
+        one = truth.exceptAll(other).unionByName(other.exceptAll(truth)).agg(F.count("*").alias("rows_differ"))
+        one = one.select(F.lit(k).alias("position"), F.lit(rules[k].name).alias("first"), F.lit(rules[k + 1].name).alias("second"), "rows_differ")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def rows_cleaned(query: ReadsQuery, rules: list[Rule], plans: list[Plan]) -> DataFrame:
     """Rows each plan cleanses."""
     out = None

@@ -82,10 +82,11 @@ def parents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return c.select((F.col("c_custkey") * 10 + F.col("j")).alias("child_epc"), F.col("c_custkey").alias("parent_epc"))
 
 
-def reads_cases(pallets: DataFrame, parent: DataFrame) -> DataFrame:
-    """Reads of the cases on the pallets: a few minutes after the pallet's, a tenth of them missed."""
+def reads_cases(pallets: DataFrame, parent: DataFrame, missed: bool = True) -> DataFrame:
+    """Reads of the cases on the pallets: a few minutes after the pallet's, a tenth of them ``missed``."""
     j = F.col("child_epc") % 10
-    both = pallets.join(parent, F.col("epc") == F.col("parent_epc")).where((F.col("rid") + 7 * j) % 10 != 0)
+    both = pallets.join(parent, F.col("epc") == F.col("parent_epc"))
+    both = both.where((F.col("rid") + 7 * j) % 10 != 0) if missed else both
     late = (1 + (F.col("rid") * 37 + j * 101) % 299).cast("long") * 1_000_000
     return both.select(
         (F.col("rid") * 10 + j).alias("rid"), F.col("child_epc").alias("epc"), F.timestamp_micros(F.col("sk") + late).cast("timestamp_ntz").alias("rtime"),

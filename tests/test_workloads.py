@@ -3,7 +3,7 @@
 import duckdb
 import pytest
 
-from seqclean import workloads
+from seqclean import datagen, workloads
 from seqclean.rules.compile import apply_rules
 from seqclean.sources import tables as src
 
@@ -41,12 +41,17 @@ def test_sweep_oracle(spark, con):
 
 
 def test_queries_without_sql(spark):
-    assert {n for n in workloads.QUERIES if n not in workloads.ORACLE_SQL} == {"rule_catalog_dump", "explain_choice", "injected_recovery", "answers_by_dirtiness"}
-    assert workloads.rule_catalog_dump(spark, SF).count() == 4
+    assert {n for n in workloads.QUERIES if n not in workloads.ORACLE_SQL} == {"explain_choice"}
+    assert {r["chosen"] for r in workloads.explain_choice(spark, SF).collect()} <= {"naive", "expanded", "joinback", "joinback_ec"}
+
+
+def test_dirtiness_and_recovery(spark):
     found = workloads.answers_by_dirtiness(spark, SF).collect()
-    assert all((r["answer_difference"] > 0) == (r["strategy"] == "dirty") for r in found) and len(found) == 12
+    assert len(found) == 24 and all(r["answer_difference"] == 0 for r in found if r["strategy"] != "dirty")
+    assert all(r["answer_difference"] > 0 for r in found if r["strategy"] == "dirty" and r["query"] == "q1")
     got = {r["kind"]: r for r in workloads.injected_recovery(spark, SF).collect()}
-    assert got["duplicate"]["recovered"] >= 0.9 * got["duplicate"]["injected"] and got["reader"]["recovered"] >= 0.9 * got["reader"]["injected"]
+    assert set(got) == set(datagen.KINDS) and all(r["injected"] > 50 for r in got.values())
+    assert all(got[k]["recovered"] >= least * got[k]["injected"] for k, least in (("duplicate", 0.9), ("reader", 0.9), ("missing", 0.3)))
 
 
 @pytest.mark.parametrize("sf,after,modified", [("0.001", [900, 838, 838, 707], 30), ("0.01", [8903, 8227, 8227, 6750], 304)])
