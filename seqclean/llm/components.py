@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_arrow, shared_dir
+from .common import discarded, map_arrow, stored
 
 _FOREST_EDGES = 200_000
 #: Rounds that rank vertices by id.
@@ -58,41 +58,34 @@ def components(edges: DataFrame) -> DataFrame:
     Edges between already joined vertices vanish, which bounds the work by the
     shrinking edge list. Nothing is collected but the count of edges left.
     """
-    shared_dir(edges.sparkSession)
-    left = (
-        map_arrow(
-            edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).where("a is not null and b is not null and a <> b"),
-            _forest, "a long, b long",
-        )
-        .distinct()
-        .checkpoint()
-    )
+    ends = edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).where("a is not null and b is not null and a <> b")
+    # tables instead of checkpoints: a checkpoint keeps the estimated size of its plan, which grows by squaring from join to join
+    left = stored(map_arrow(ends, _forest, "a long, b long").distinct(), "edges")
     labels, turn = None, 0
     while not left.isEmpty():
         turn += 1
         both = left.union(left.select(F.col("b").alias("a"), F.col("a").alias("b")))
         rank = lambda c: F.xxhash64(F.lit(turn), F.col(c)) if turn > PLAIN_ROUNDS else F.lit(0)  # noqa: B023, E731
         ranked = lambda c: F.struct(rank(c).alias("rank"), F.col(c).alias("v"))  # noqa: B023, E731
-        near = both.groupBy(F.col("a").alias("id")).agg(F.min(ranked("b")).alias("best"))
-        near = near.select("id", F.least(ranked("id"), F.col("best"))["v"].alias("low"))
-        jump = near.select(F.col("id").alias("low"), F.col("low").alias("lower"))
-        near = near.join(jump, "low").select("id", F.col("lower").alias("low"))
-        near = near.join(jump, "low").select("id", F.col("lower").alias("low")).checkpoint()
+        best = both.groupBy(F.col("a").alias("id")).agg(F.min(ranked("b")).alias("best"))
+        # stored apart from its aggregation, so that the joins below can split the vertices that follow one vertex
+        lows = stored(best.select("id", F.least(ranked("id"), F.col("best"))["v"].alias("low")), "lows")
+        jump = lows.select(F.col("id").alias("low"), F.col("low").alias("lower"))
+        once = lows.join(jump, "low").select("id", F.col("lower").alias("low"))
+        near = stored(once.join(jump, "low").select("id", F.col("lower").alias("low")), "near")
+        discarded(lows)
         if labels is None:
-            labels = near.select("id", F.col("low").alias("component"))
+            labels = stored(near.select("id", F.col("low").alias("component")), "labels")
         else:
             step = near.select(F.col("id").alias("component"), "low")
-            labels = labels.join(step, "component", "left").select("id", F.coalesce("low", "component").alias("component"))
-        labels = labels.checkpoint()
-        ends = near.select(F.col("id").alias("a"), F.col("low").alias("a_low"))
+            last, labels = labels, stored(labels.join(step, "component", "left").select("id", F.coalesce("low", "component").alias("component")), "labels")
+            discarded(last)
+        starts = near.select(F.col("id").alias("a"), F.col("low").alias("a_low"))
         other = near.select(F.col("id").alias("b"), F.col("low").alias("b_low"))
-        left = (
-            left.join(ends, "a").join(other, "b")
-            .where("a_low <> b_low")
-            .select(F.least("a_low", "b_low").alias("a"), F.greatest("a_low", "b_low").alias("b"))
-            .distinct()
-            .checkpoint()
-        )
+        joined = left.join(starts, "a").join(other, "b").where("a_low <> b_low")
+        last, left = left, stored(joined.select(F.least("a_low", "b_low").alias("a"), F.greatest("a_low", "b_low").alias("b")).distinct(), "edges")
+        discarded(last)
+        discarded(near)
     if labels is None:
         return left.select(F.col("a").alias("id"), F.col("b").alias("component"))
     if turn <= PLAIN_ROUNDS:

@@ -4,22 +4,25 @@ Two documents link when the Jaccard similarity of their sets of n-word
 shingles reaches num/den. Exact: no link is lost, whatever the group sizes.
 
 1. Every text becomes a set of 64-bit shingle hashes; documents with equal sets
-   form one class, and only its smallest doc_id goes on.
+   form one class, named by a hash of the set, and only one text of it goes on.
 2. Under one global order of shingles (rare before frequent) two linking sets
    share at least L of their first |A| - ceil(t|A|) + L shingles, L growing with
    the set. These prefixes are the sparse incidence rows that are shuffled, by shingle.
 3. A shingle column with few documents yields its pairs, cut by the size bound;
    a pair needs L common columns. A column with many documents yields a star
-   of edges only. The components of both are the groups to look into.
+   of edges only; the most frequent columns get theirs by partial aggregation, so that none
+   meets in one task. The components of both are the groups to look into.
 4. Groups are cut into blocks by size band, so that block pairs out of the size
    bound are never formed. A block pair accumulates overlap counts as a matrix
    product over slices of its n-gram columns; it returns a spanning forest of
-   its links, never the pairs. A text's set is made again for this from its text, and
-   shipped once for each block pair it is in.
-5. Components of all links.
-
-The shingle order comes from counts on every 8th document. It is a hint that
-only moves work: any order gives the same links.
+   its links, never the pairs. A text's set is made again for this from its text.
+5. First every block of a group meets the group's first block only, its pivots. In a group of near copies that
+   links nearly all documents, and documents known to be connected need not be compared: only those outside the
+   group's largest part then meet the others. So a group of near copies of any size ships each set a few times.
+6. Components of all links; texts of one doc_id are one document.
+
+The shingle order comes from counts over all documents: of every COUNTED shingles a task hands on those that occur
+several times. It is a hint that only moves work: any order gives the same links.
 """
 
 from __future__ import annotations
@@ -29,7 +32,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import map_arrow, stored
@@ -49,10 +52,12 @@ COMMON_IN, COMMON = 16, 3
 BLOCK = 256
 #: n-gram columns in a slice of the product.
 SLICE = 4096
-#: Most entries of the order hint, 8 bytes each.
-FREQUENT = 1 << 19
-#: Documents in candidate groups up to this many are broadcast (some 100 bytes each), beyond it they are shuffled.
-BROADCAST_IDS = 300_000
+#: Shingles that a task counts at a time, the least count and the most shingles it hands on of them.
+COUNTED, OFTEN, HANDED = 2_000_000, 3, 40_000
+#: Most entries of the order hint, 13 bytes each; counted occurrences from which a column's documents are looked at apart.
+FREQUENT, HOT = 1 << 19, 2_048
+#: Places of documents in block pairs up to this many are broadcast (some 60 bytes each), beyond it they are shuffled.
+BROADCAST_PLACES = 500_000
 
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -123,18 +128,31 @@ def _common(size, need):
     return np.minimum(np.maximum(COMMON, -(-size // COMMON_IN)), need)
 
 
-def _prefix(own: np.ndarray, hint: np.ndarray, rank: np.ndarray, num: int, den: int) -> np.ndarray:
-    need = _least_overlap(len(own), num, den)
-    length = len(own) - need + int(_common(len(own), need))
-    if len(hint) == 0:
-        return own[:length]
-    at = np.minimum(np.searchsorted(hint, own), len(hint) - 1)
-    known = hint[at] == own
-    rare = own[~known][:length]
-    if len(rare) == length:
-        return rare
-    often = own[known]
-    return np.concatenate([rare, often[np.argsort(rank[at[known]], kind="stable")][: length - len(rare)]])
+class Order:
+    """Frequent shingles (sorted), their rank by count, and which of them are hot; others are rare and come first, by hash."""
+
+    def __init__(self, h: np.ndarray, count: np.ndarray):
+        by_hash = np.argsort(h)
+        by_count = np.lexsort((h, count))
+        rank = np.empty(len(h), dtype=np.int32)
+        rank[by_count] = np.arange(len(h), dtype=np.int32)
+        self.h, self.rank, self.hot = h[by_hash], rank[by_hash], (count >= HOT)[by_hash]
+
+    def prefix(self, own: np.ndarray, num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
+        """The columns of a set that are shuffled: ordinary ones, hot ones."""
+        need = _least_overlap(len(own), num, den)
+        length = len(own) - need + int(_common(len(own), need))
+        if len(self.h) == 0:
+            return own[:length], own[:0]
+        at = np.minimum(np.searchsorted(self.h, own), len(self.h) - 1)
+        known = self.h[at] == own
+        rare = own[~known][:length]
+        if len(rare) == length:
+            return rare, own[:0]
+        often, at = own[known], at[known]
+        first = np.argsort(self.rank[at], kind="stable")[: length - len(rare)]
+        hot = self.hot[at[first]]
+        return np.concatenate([rare, often[first[~hot]]]), often[first[hot]]
 
 
 def _lists(arrays: list[np.ndarray]) -> pa.Array:
@@ -143,26 +161,32 @@ def _lists(arrays: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.view(np.int64)))
 
 
-def _order_hint(docs: DataFrame, n: int, every: int) -> tuple[np.ndarray, np.ndarray]:
-    """Frequent shingles (sorted) and their rank by count, from one document in ``every``; at most FREQUENT."""
+def _order_hint(docs: DataFrame, n: int) -> Order:
+    """Frequent shingles of all documents: of every COUNTED in a task those that occur OFTEN, HANDED at most; FREQUENT of their sums."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, have = [], 0
+
+        def handed() -> pa.RecordBatch:
+            h, c = np.unique(np.concatenate(held), return_counts=True) if held else (np.empty(0, np.uint64), np.empty(0, np.int64))
+            h, c = h[c >= OFTEN], c[c >= OFTEN]
+            top = np.argsort(-c, kind="stable")[:HANDED]
+            held.clear()
+            return pa.RecordBatch.from_arrays([pa.array(h[top].view(np.int64)), pa.array(c[top])], names=["h", "c"])
+
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                sets = [shingles(t.as_py(), n) for t in batch.column(0).slice(at, 256)]
-                h, c = np.unique(np.concatenate(sets), return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(c)], names=["h", "c"])
-
-    some = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).select("text")
-    rows = (
-        map_arrow(some, count, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
-        .where("c >= 3").orderBy(F.desc("c"), "h").limit(FREQUENT).toPandas()
-    )
-    h = rows["h"].to_numpy(dtype=np.int64).view(np.uint64)
-    by_hash = np.argsort(h)
-    rank = np.empty(len(h), dtype=np.int32)
-    rank[by_hash] = len(h) - by_hash  # the most frequent comes last
-    return h[by_hash], rank[by_hash]
+            for text in batch.column(0):
+                own = shingles(text.as_py(), n)
+                held.append(own)
+                have += len(own)
+                if have >= COUNTED:
+                    yield handed()
+                    have = 0
+        yield handed()
+
+    sums = map_arrow(docs.select("text"), count, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
+    rows = sums.orderBy(F.desc("c"), "h").limit(FREQUENT).toPandas()
+    return Order(rows["h"].to_numpy(dtype=np.int64).view(np.uint64), rows["c"].to_numpy(dtype=np.int64))
 
 
 def _columns_to_pairs(num: int, den: int):
@@ -264,14 +288,14 @@ def _products(num: int, den: int):
     """Rows sorted by block pair to links; holds one pair of blocks at most."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, ids, sets, low, high = None, [], [], [], []
+        last, ids, sets, low, high, have = None, [], [], [], [], set()
 
         def close():
             if len(ids) > 1:
                 a, b = _block_links(np.array(ids, dtype=np.int64), sets, np.array(low), np.array(high), num, den)
                 if len(a):
                     yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
-            for x in (ids, sets, low, high):
+            for x in (ids, sets, low, high, have):
                 x.clear()
 
         for batch in batches:
@@ -281,6 +305,9 @@ def _products(num: int, den: int):
                 if key != last:
                     yield from close()
                     last = key
+                if i in have:  # rows that repeat a document
+                    continue
+                have.add(i)
                 ids.append(i)
                 sets.append(own[k].values.to_numpy(zero_copy_only=False).copy())
                 low.append(lo)
@@ -290,72 +317,149 @@ def _products(num: int, den: int):
     return run, "a long, b long"
 
 
-def _placed(groups: DataFrame, sizes: DataFrame, num: int, den: int) -> DataFrame:
-    """(id, at): the block pairs each document of the groups takes part in; light rows without sets."""
-    ratio = float(np.log(den / num)) * (1 + 1e-9) if num < den else 1.0  # a little wider, against rounding
-    member = groups.join(sizes, "id").withColumn("band", F.floor(F.log(F.col("size").cast("double")) / F.lit(ratio)).cast("int"))
-    wide = member.groupBy("component", "band").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("blocks"))
-    # a band's partner is the next band: sizes further apart can't reach the ratio
-    after = wide.select("component", (F.col("band") - 1).alias("band"), F.col("blocks").alias("above"))
-    before = wide.select("component", (F.col("band") + 1).alias("band"), F.col("blocks").alias("below"))
-    plan = wide.join(after, ["component", "band"], "left").join(before, ["component", "band"], "left")
-    member = member.join(plan, ["component", "band"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    band, block = F.col("band"), F.col("block")
-
-    def place(lo_band, lo, hi_band, hi, in_low, in_high):
-        return F.struct(F.col("component").alias("component"), lo_band.alias("lo_band"), lo.alias("lo"), hi_band.alias("hi_band"), hi.alias("hi"), in_low.alias("in_low"), in_high.alias("in_high"))
-
-    kind = "array<struct<component:bigint,lo_band:int,lo:int,hi_band:int,hi:int,in_low:boolean,in_high:boolean>>"
-
-    def each(count, make):
-        return F.when(F.coalesce(count, F.lit(0)) > 0, F.transform(F.sequence(F.lit(0), count - 1), make)).otherwise(F.array().cast(kind))
-
-    yes, no = F.lit(True), F.lit(False)
-    places = F.concat(
-        each(F.col("blocks"), lambda o: place(band, F.least(block, o), band, F.greatest(block, o), block <= o, block >= o)),
-        each(F.col("above"), lambda o: place(band, block, band + 1, o, yes, no)),
-        each(F.col("below"), lambda o: place(band - 1, o, band, block, no, yes)),
+_PLACE = "struct<component:bigint,a_part:int,a:int,c_part:int,c:int,in_a:boolean,in_c:boolean>"
+_KEY = ["component", "a_part", "a", "c_part", "c"]
+
+
+def _place(a_part: Column, a: Column, c_part: Column, c: Column, in_a: Column, in_c: Column) -> Column:
+    """A document's place in the pair of block ``a`` of one part of a group and block ``c`` of another (or the same)."""
+    return F.struct(F.col("component").alias("component"), a_part.cast("int").alias("a_part"), a.cast("int").alias("a"), c_part.cast("int").alias("c_part"), c.cast("int").alias("c"), in_a.alias("in_a"), in_c.alias("in_c"))
+
+
+def _each(count: Column, make) -> Column:
+    """make(0), ..., make(count - 1); nothing for a null count."""
+    count = F.coalesce(count, F.lit(0))
+    return F.when(count > 0, F.transform(F.sequence(F.lit(0), F.greatest(count, F.lit(1)) - 1), make)).otherwise(F.array()).cast(f"array<{_PLACE}>")
+
+
+def _if(condition: Column, place: Column) -> Column:
+    return F.when(condition, F.array(place)).otherwise(F.array()).cast(f"array<{_PLACE}>")
+
+
+def _beside(member: DataFrame, wide: DataFrame, counts: list[str]) -> DataFrame:
+    """``member`` with the block counts of its own size band and, as above_* and below_*, of the bands next to it.
+
+    Sizes further apart can't reach the ratio.
+    """
+    out = member.join(wide, ["component", "band"])
+    for name, shift in (("above", -1), ("below", 1)):
+        next_ = wide.select("component", (F.col("band") + shift).alias("band"), *[F.col(c).alias(f"{name}_{c}") for c in counts])
+        out = out.join(next_, ["component", "band"], "left")
+    return out
+
+
+def _pivot_places(member: DataFrame) -> DataFrame:
+    """Places in the pairs of each block with the first block of its own band and of those beside it. Complete where bands have one block."""
+    wide = member.groupBy("component", "band").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("n"))
+    rows = _beside(member, wide, ["n"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("n")).cast("int"))
+    band, block, yes, no, zero = F.col("band"), F.col("block"), F.lit(True), F.lit(False), F.lit(0)
+    above, below = F.coalesce("above_n", F.lit(0)) > 0, F.coalesce("below_n", F.lit(0)) > 0
+    pivot = F.concat(
+        _each(F.col("n"), lambda o: _place(band, zero, band, o, yes, o == 0)),
+        _each(F.col("above_n"), lambda o: _place(band, zero, band + 1, o, yes, no)),
+        _each(F.col("below_n"), lambda o: _place(band - 1, o, band, zero, no, yes)),
+    )
+    other = F.concat(
+        F.array(_place(band, zero, band, block, no, yes)).cast(f"array<{_PLACE}>"),
+        _if(above, _place(band, block, band + 1, zero, yes, no)),
+        _if(below, _place(band - 1, zero, band, block, no, yes)),
+    )
+    return rows.select("id", "n", "component", F.when(block == 0, pivot).otherwise(other).alias("places"))
+
+
+def _outer_places(member: DataFrame) -> DataFrame:
+    """Places of the pairs that the pivots left open: documents outside their group's largest part (``inside`` tells) with all others in reach.
+
+    Parts are size bands, twice the band for those outside and one more for those inside.
+    """
+    share = lambda inside: F.ceil(F.sum(F.when(F.col("inside") == inside, 1).otherwise(0)) / F.lit(BLOCK)).cast("int")
+    wide = member.groupBy("component", "band").agg(share(False).alias("u"), share(True).alias("l"))
+    rows = _beside(member, wide, ["u", "l"])
+    rows = rows.withColumn("block", F.pmod(F.xxhash64("id"), F.greatest(F.when(F.col("inside"), F.col("l")).otherwise(F.col("u")), F.lit(1))).cast("int"))
+    block, yes, no = F.col("block"), F.lit(True), F.lit(False)
+    out, in_ = F.col("band") * 2, F.col("band") * 2 + 1
+    outside = F.concat(
+        _each(F.col("u"), lambda o: _place(out, F.least(block, o), out, F.greatest(block, o), block <= o, block >= o)),
+        _each(F.col("above_u"), lambda o: _place(out, block, out + 2, o, yes, no)),
+        _each(F.col("below_u"), lambda o: _place(out - 2, o, out, block, no, yes)),
+        _each(F.col("l"), lambda o: _place(out, block, in_, o, yes, no)),
+        _each(F.col("above_l"), lambda o: _place(out, block, in_ + 2, o, yes, no)),
+        _each(F.col("below_l"), lambda o: _place(out, block, in_ - 2, o, yes, no)),
+    )
+    inside = F.concat(
+        _each(F.col("u"), lambda o: _place(out, o, in_, block, no, yes)),
+        _each(F.col("below_u"), lambda o: _place(out - 2, o, in_, block, no, yes)),
+        _each(F.col("above_u"), lambda o: _place(out + 2, o, in_, block, no, yes)),
     )
-    return member.select("id", places.alias("places"))
+    return rows.select("id", F.when(F.col("inside"), inside).otherwise(outside).alias("places")).where(F.size("places") > 0)
 
 
-def _group_links(docs: DataFrame, groups: DataFrame, sizes: DataFrame, n: int, num: int, den: int) -> DataFrame:
-    """Links within the candidate groups."""
+def _products_of(docs: DataFrame, placed: DataFrame, classes: DataFrame, n: int, num: int, den: int) -> DataFrame:
+    """Links (a, b: class keys) that the block pairs of ``placed`` (id, places) hold."""
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
                 found = [shingles(t, n) for t in part.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), _lists(found), part.column(2)], names=["id", "own", "places"])
+                own = [_mark(x) for x in found]
+                keep = np.flatnonzero(np.array([k == i for k, i in zip(own, part.column(0).to_pylist())], dtype=bool))  # an id may have other texts
+                part = part.take(pa.array(keep))
+                yield pa.RecordBatch.from_arrays([part.column(0), _lists([found[k] for k in keep]), part.column(2)], names=["id", "own", "places"])
 
-    placed = stored(_placed(groups, sizes, num, den), "shingle-places")
-    if placed.count() <= BROADCAST_IDS:
+    placed = stored(placed.join(classes.select(F.col("key").alias("id"), "first"), "id"), "shingle-places")
+    if (placed.agg(F.sum(F.size("places"))).first()[0] or 0) <= BROADCAST_PLACES:
         placed = F.broadcast(placed)
-    named = docs.select(F.col("doc_id").alias("id"), "text").join(placed, "id")
+    named = docs.join(placed, F.col("doc_id") == F.col("first")).select("id", "text", "places")
     schema = named.select("id", F.array().cast("array<bigint>").alias("own"), "places").schema
     rows = map_arrow(named, sets, schema).select("id", "own", F.explode("places").alias("at"))
-    key = ["component", "lo_band", "lo", "hi_band", "hi"]
-    rows = rows.select(*[F.col(f"at.{k}").alias(k) for k in key], "id", "own", F.col("at.in_low").alias("in_low"), F.col("at.in_high").alias("in_high"))
+    rows = rows.select(*[F.col(f"at.{k}").alias(k) for k in _KEY], "id", "own", F.col("at.in_a").alias("in_low"), F.col("at.in_c").alias("in_high"))
     run, schema = _products(num, den)
-    return map_arrow(rows.repartition(*key).sortWithinPartitions(*key), run, schema)
+    return map_arrow(rows.repartition(*_KEY).sortWithinPartitions(*_KEY), run, schema)
 
 
-def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, hint_every: int = 8) -> DataFrame:
+def _group_links(docs: DataFrame, groups: DataFrame, classes: DataFrame, n: int, num: int, den: int) -> DataFrame:
+    """Links within the candidate groups (id, component)."""
+    ratio = float(np.log(den / num)) * (1 + 1e-9) if num < den else 1.0  # a little wider, against rounding
+    band = F.floor(F.log(F.col("n_shingles").cast("double")) / F.lit(ratio)).cast("int")
+    member = stored(groups.join(classes.select(F.col("key").alias("id"), "n_shingles"), "id").select("id", "component", band.alias("band")), "shingle-groups")
+    pivots = stored(_pivot_places(member), "pivot-places")
+    links = stored(_products_of(docs, pivots.select("id", "places"), classes, n, num, den), "pivot-links")
+    large = pivots.where("n > 1").select("component").distinct()
+    open_ = member.join(large, "component", "left_semi")
+    if open_.isEmpty():
+        return links
+    parts = components(links).select("id", F.col("component").alias("part"))
+    known = stored(open_.join(parts, "id", "left").select("id", "component", "band", F.coalesce("part", "id").alias("part")), "group-parts")
+    sizes = known.groupBy("component", "part").agg(F.count("*").alias("n"))
+    largest = sizes.groupBy("component").agg(F.max(F.struct("n", "part"))["part"].alias("largest"))
+    known = stored(known.join(largest, "component").select("id", "component", "band", (F.col("part") == F.col("largest")).alias("inside")), "group-insides")
+    if known.where(~F.col("inside")).isEmpty():
+        return links
+    rest = known.join(known.where(~F.col("inside")).select("component").distinct(), "component", "left_semi")
+    return links.unionByName(_products_of(docs, _outer_places(rest), classes, n, num, den))
+
+
+def _mark(own: np.ndarray) -> int | None:
+    """The name of a set's class, 64 bits; an empty set has none."""
+    return int.from_bytes(hashlib.blake2b(own.tobytes(), digest_size=8).digest(), "little", signed=True) if len(own) else None
+
+
+def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
     """Classes of documents whose n-word shingle sets have a Jaccard similarity of num/den or more.
 
     ``docs`` needs doc_id and text; other columns are ignored, whatever their
     names. Returns a row per input row: doc_id, n_shingles (size of the set) and
     component_id (the smallest doc_id reachable by links, itself included).
     A null or empty text has an empty set, which links with nothing. Equal texts
-    link. Rows that repeat a doc_id are one document with several texts; a null
+    link. Rows that repeat a doc_id are one document with several texts, each of which may link it; a null
     doc_id gets a row with a null component_id. An empty table gives no rows.
     """
     if not 0 < num <= den:
         raise ValueError("the similarity must be above 0 and at most 1")
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    hint = spark.sparkContext.broadcast(_order_hint(docs, n, hint_every))
+    order = spark.sparkContext.broadcast(_order_hint(docs, n))
 
     def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -365,23 +469,35 @@ def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
                 for text in part.column(1).to_pylist():
                     own = shingles(text, n)
                     sizes.append(len(own))
-                    marks.append(hashlib.blake2b(own.tobytes(), digest_size=16).digest() if len(own) else None)
-                    prefixes.append(_prefix(own, *hint.value, num, den) if len(own) else own)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(marks, pa.binary()), _lists(prefixes)], names=["doc_id", "n_shingles", "mark", "prefix"])
+                    marks.append(_mark(own))
+                    prefixes.append(order.value.prefix(own, num, den) if len(own) else (own, own))
+                columns = [part.column(0), pa.array(sizes, pa.int64()), pa.array(marks, pa.int64()), _lists([p for p, _ in prefixes]), _lists([h for _, h in prefixes])]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_shingles", "key", "prefix", "hot"])
 
-    seen = stored(map_arrow(docs, profile, "doc_id long, n_shingles long, mark binary, prefix array<long>"), "shingle-prefixes")
+    seen = stored(map_arrow(docs, profile, "doc_id long, n_shingles long, key long, prefix array<long>, hot array<long>"), "shingle-prefixes")
+    named = seen.where("key is not null and doc_id is not null")
     # stored, so that the joins below read it apart from its aggregation: Spark can then split a class that holds many documents
-    classes = stored(seen.where("mark is not null and doc_id is not null").groupBy("mark").agg(F.min("doc_id").alias("first")), "shingle-classes")
-    heads = seen.where("mark is not null").join(classes.select(F.col("first").alias("doc_id")).distinct().hint("shuffle_hash"), "doc_id", "left_semi")
-    rows = heads.select(F.explode("prefix").alias("h"), "doc_id", "n_shingles")
+    classes = stored(named.groupBy("key").agg(F.min("doc_id").alias("first"), F.max("n_shingles").alias("n_shingles")), "shingle-classes")
+    heads = named.join(classes.select(F.col("first").alias("doc_id"), "key").hint("shuffle_hash"), ["doc_id", "key"], "left_semi")
+
+    hot = stored(heads.select(F.explode("hot").alias("h"), "key", "n_shingles").distinct(), "hot-columns")
+    # at most FREQUENT rows of 24 bytes: only shingles of the order hint are hot
+    stars = F.broadcast(stored(hot.groupBy("h").agg(F.count("*").alias("n"), F.min("key").alias("centre")).where(F.col("n") > DENSE_COLUMN).select("h", "centre"), "star-columns"))
+    star_edges = hot.join(stars, "h").where("key <> centre").select(F.col("centre").alias("a"), F.col("key").alias("b"))
+    rows = heads.select(F.explode("prefix").alias("h"), "key", "n_shingles").unionByName(hot.join(stars, "h", "left_anti").select("h", "key", "n_shingles"))
     run, schema = _columns_to_pairs(num, den)
     found = stored(map_arrow(rows.repartition("h").sortWithinPartitions("h"), run, schema), "shingle-candidates")
 
     pairs = found.where("not dense").groupBy("a", "b").agg(F.count("*").alias("common"), F.min("need").alias("need")).where("common >= need").select("a", "b")
-    groups = components(pairs.union(found.where("dense").select("a", "b")))
-    sizes = seen.where("mark is not null").groupBy(F.col("doc_id").alias("id")).agg(F.max("n_shingles").alias("size"))
-    links = _group_links(docs, groups, sizes, n, num, den)
-    reach = components(links).withColumnRenamed("id", "first")
-    out = seen.select("doc_id", "n_shingles", "mark").join(classes, "mark", "left").join(reach, "first", "left")
-    own = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "first", "doc_id"))
-    return out.select("doc_id", "n_shingles", own.alias("component_id"))
+    groups = components(pairs.union(found.where("dense").select("a", "b")).union(star_edges))
+    links = _group_links(docs, groups, classes, n, num, den)
+    # texts of one doc_id are linked through it
+    several = named.groupBy("doc_id").agg(F.min("key").alias("a"), F.max("key").alias("b")).where("a <> b")
+    same = named.select("doc_id", F.col("key").alias("b")).join(several.select("doc_id", "a"), "doc_id").select("a", "b").where("a <> b")
+    reach = components(links.unionByName(same)).withColumnRenamed("id", "key")
+    joined = stored(reach.join(classes.select("key", "first"), "key"), "linked-classes")
+    least = joined.groupBy("component").agg(F.min("first").alias("component_id"))
+    linked = joined.join(least, "component").select("key", "component_id")
+    every = stored(classes.join(linked, "key", "left").select("key", F.coalesce("component_id", "first").alias("component_id")), "class-components")
+    out = seen.select("doc_id", "n_shingles", "key").join(every, "key", "left")
+    return out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))

@@ -58,12 +58,45 @@ def test_equals_brute_force(spark, n, num, seed):
     assert classes(spark, rows, n=n, num=num, den=100) == brute(rows, n, num, 100)
 
 
-def test_dense_groups_and_order_hint(spark, monkeypatch):
-    monkeypatch.setattr(nj, "DENSE_COLUMN", 3)
+@pytest.mark.parametrize("hot,places,seed", [(2, 500_000, 3), (10**9, 0, 4), (5, 0, 5)])
+def test_dense_groups_hot_columns_and_pivots(spark, monkeypatch, hot, places, seed):
+    """Small blocks and columns, so that groups have many blocks; hot columns apart or not; places broadcast or dealt."""
+    for name, value in (("DENSE_COLUMN", 3), ("BLOCK", 4), ("SLICE", 16), ("HOT", hot), ("OFTEN", 1), ("BROADCAST_PLACES", places)):
+        monkeypatch.setattr(nj, name, value)
+    rows = corpus(seed, groups=3, copies=40)
+    assert classes(spark, rows, n=3, num=90, den=100) == brute(rows, 3, 90, 100)
+
+
+def test_pivots_link_a_group_of_near_copies_without_all_block_pairs(spark, monkeypatch):
     monkeypatch.setattr(nj, "BLOCK", 4)
-    monkeypatch.setattr(nj, "SLICE", 16)
-    rows = corpus(3, groups=3, copies=40)
-    assert classes(spark, rows, n=3, num=90, den=100, hint_every=1) == brute(rows, 3, 90, 100)
+    r = random.Random(2)
+    base = [f"w{k}" for k in range(300)]
+    rows = [(i, " ".join(base[:i] + [f"x{i}"] + base[i + 1 :])) for i in range(200)]
+    shipped = []
+    own = nj._outer_places
+    monkeypatch.setattr(nj, "_outer_places", lambda member: shipped.append(member.count()) or own(member))
+    assert {c for _, _, c in classes(spark, rows, n=3, num=90, den=100)} == {0} and shipped == []
+    far = [(i + 1000, " ".join(base[:150] + [f"y{i}_{k}" for k in range(r.randint(140, 160))])) for i in range(30)]
+    assert classes(spark, rows + far, n=3, num=90, den=100) == brute(rows + far, 3, 90, 100)
+
+
+def test_texts_of_one_id_link_it(spark):
+    a, b, c = (" ".join(f"{x}{k}" for k in range(20)) for x in "abc")
+    rows = [(3, a), (4, b), (7, a), (7, b), (9, c), (7, c + " d"), (7, a), (11, "z")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted({(x["doc_id"], x["component_id"]) for x in nj.ngram_jaccard_join(df, 3, 90, 100).collect()})
+    assert got == [(3, 3), (4, 3), (7, 3), (9, 3), (11, 11)] and nj.ngram_jaccard_join(df, 3, 90, 100).count() == 8
+
+
+def test_order_counts_all_documents(spark, monkeypatch):
+    monkeypatch.setattr(nj, "HOT", 50)
+    df = spark.createDataFrame([(f"own{k} " + ("common words here" if k % 2 else "other two things"),) for k in range(120)], "text string").repartition(3)
+    order = nj._order_hint(df, 3)
+    common = nj.shingles("common words here", 3)
+    assert common[0] in order.h and order.hot[list(order.h).index(common[0])] and len(order.h) == 2
+    ordinary, hot = order.prefix(nj.shingles("a b common words here", 3), 90, 100)
+    assert len(ordinary) + len(hot) == 3 and hot.tolist() == common.tolist()
+    assert len(nj._order_hint(df.limit(0), 3).h) == 0
 
 
 def test_edge_tables(spark):
