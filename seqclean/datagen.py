@@ -87,6 +87,20 @@ def sizes(pallets: int) -> dict[str, int]:
     return {"pallet_reads": 30 * pallets, "case_reads": 1500 * pallets, "parent": 50 * pallets, "tag_info": 50 * pallets}
 
 
+def expected_reads(cases: DataFrame, pallets: DataFrame, parent: DataFrame) -> DataFrame:
+    """Reads of cases, and for every pallet read the read expected of each case on it, under the id that case read would have."""
+    columns = ["rtime", "biz_loc", "reader", "biz_step", "sk"]
+    both = pallets.join(parent, F.col("epc") == F.col("parent_epc"))
+    copies = both.select((F.col("rid") * 100 + F.col("child_epc") % 100).alias("rid"), F.col("child_epc").alias("epc"), *columns, F.lit(1).alias("is_pallet"))
+    return cases.select("rid", "epc", *columns, F.lit(0).alias("is_pallet")).unionByName(copies)
+
+
+def another_gate(per_site: int = 100) -> Column:
+    """Another location of the same site."""
+    site = F.floor(F.col("biz_loc") / per_site) * per_site
+    return (site + (F.col("biz_loc") - site + 1 + pick(per_site - 1, "rid", seed=31)) % per_site).cast("long")
+
+
 KINDS = ("duplicate", "reader", "replacing", "cycle", "missing")
 
 
