@@ -1,22 +1,21 @@
 """Bounded rules over streams of reads.
 
-A read's fate is known once the watermark has passed all reads its chain may look at. Until then it
-waits in the state of its sequence, together with the reads behind it that are still looked at.
+A read's fate is known once the watermark has passed all reads its chain may look at. Until then it waits in a table
+of the query's own, together with the reads behind it that are still looked at. Each micro-batch cleanses the waiting reads of the
+sequences that can change with the same window plan as a batch query: no row passes through Python.
 """
 
 from __future__ import annotations
 
-import json
-from collections.abc import Iterator
+from dataclasses import dataclass, replace
 
-import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from ..operators.halo import reach
-from ..operators.independent import interpret
+from ..functions.expr import And, Not, Or, all_of, parse, refs_of
+from ..operators.halo import UnboundedRule, reach
 from ..rules.ast import Rule
+from ..rules.compile import apply_rules
 
 
 def edge_filter(stream: DataFrame, ckey: str, loc: str, within: str, time_col: str = "rtime") -> DataFrame:
@@ -27,41 +26,110 @@ def edge_filter(stream: DataFrame, ckey: str, loc: str, within: str, time_col: s
     return stream.withWatermark(time_col, within).dropDuplicatesWithinWatermark([ckey, loc])
 
 
-def clean_stream(stream: DataFrame, rules: list[Rule], delay: str, time_col: str = "rtime") -> DataFrame:
-    """A bounded chain over a stream; rows come out in append mode once they are final.
+def within_horizon(rule: Rule, horizon: int) -> Rule:
+    """The rule with all the rows it looks at less than ``horizon`` of the sequence key from its target: unbounded rules become bounded ones."""
+    t, skey = rule.target.name, rule.seq.skey
+    bounds = []
+    for ref in rule.contexts:
+        later, earlier = (ref.name, t) if rule.offset(ref.name) > 0 else (t, ref.name)
+        bounds.append((ref, parse(f"{later}.{skey} - {earlier}.{skey} < {horizon}")))
+
+    def bounded(e):
+        """The bound beside each smallest condition on the reference, so that alternatives keep their own."""
+        if isinstance(e, Or):
+            return Or(tuple(bounded(x) for x in e.items))
+        if isinstance(e, Not) and any(r.name in refs_of(e) for r, _ in bounds):
+            return Not(bounded(e.item))
+        own = [b for r, b in bounds if r.name in refs_of(e)]
+        if isinstance(e, And):
+            nested = [bounded(x) if isinstance(x, (Or, Not)) else x for x in e.items]
+            flat = [b for r, b in bounds if any(r.name in refs_of(x) for x in e.items if not isinstance(x, (Or, Not)))]
+            return all_of([*nested, *flat])
+        return all_of([e, *own])
+
+    return replace(rule, when=bounded(rule.when))
+
+
+@dataclass
+class StreamCleaner:
+    """A bounded chain over a stream of reads, as the function of ``foreachBatch``.
+
+    ``folder`` (shared by driver and executors) gets three tables, a folder for each batch, so that a batch that runs again
+    replaces what it wrote: ``cleaned`` (final reads), ``waiting`` (reads not yet final or still looked at; the last two batches'
+    are kept) and ``marks`` (the watermark, reads that came and reads that came too late to matter, which are
+    dropped). ``delay`` is how much of the sequence key reads may come out of order. Rules without a bound need a ``horizon``.
+    """
 
-    ``stream`` has a timestamp ``time_col`` that agrees with the sequence key in microseconds. Reads later than
-    ``delay`` are dropped and counted by the engine. An unbounded rule is refused.
+    spark: SparkSession
+    rules: list[Rule]
+    folder: str
+    delay: int
+    horizon: int | None = None
+
+    def __post_init__(self):
+        if self.horizon is not None:
+            self.rules = [within_horizon(r, self.horizon) for r in self.rules]
+        self.back, self.forth = reach(self.rules)
+
+    def _path(self, table: str, batch: int | None = None) -> str:
+        return f"{self.folder}/{table}" + ("" if batch is None else f"/batch={batch}")
+
+    def _exists(self, path: str) -> bool:
+        where = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        return where.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).exists(where)
+
+    def _drop(self, path: str) -> None:
+        where = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+    def __call__(self, rows: DataFrame, batch: int) -> None:
+        """Take a micro-batch: write what has become final, and what waits."""
+        seq = self.rules[0].seq
+        sk = F.col(seq.skey)
+        before = self._mark(batch - 1)
+        rows = rows.where(sk.isNotNull())
+        # one pass over the batch tells its highest time and counts what is late: at or below what was final before
+        late = sk <= F.lit(before[1]) if before else F.lit(False)
+        found = rows.agg(F.count("*").alias("came"), F.max(sk).alias("top"), F.sum(F.when(late, 1).otherwise(0)).alias("late")).first()
+        top = max(x for x in (found["top"], before[0] if before else None, -(1 << 62)) if x is not None)
+        done = before[1] if before else -(1 << 62)
+        final = max(done, top - self.delay - self.forth - 1)
+        waiting = rows.where(~late)
+        if before and self._exists(self._path("waiting", batch - 1)):
+            waiting = waiting.unionByName(self.spark.read.schema(rows.schema).parquet(self._path("waiting", batch - 1)))
+        ready = (sk > F.lit(done)) & (sk <= F.lit(final))
+        # only sequences with a read that becomes final are cleansed
+        keys = waiting.where(ready).select(seq.ckey).distinct().withColumnRenamed(seq.ckey, "__key")
+        touched = waiting.join(keys, F.col(seq.ckey).eqNullSafe(F.col("__key")), "left_semi")
+        apply_rules(touched, self.rules).where(ready).write.mode("overwrite").parquet(self._path("cleaned", batch))
+        waiting.where(sk > F.lit(final - self.back)).write.mode("overwrite").parquet(self._path("waiting", batch))
+        marks = self.spark.range(1).select(F.lit(top).alias("top"), F.lit(final).alias("final"), F.lit(found["came"]).cast("long").alias("came"), F.lit(found["late"] or 0).cast("long").alias("late"))
+        marks.write.mode("overwrite").parquet(self._path("marks", batch))
+        self._drop(self._path("waiting", batch - 2))
+
+    def _mark(self, batch: int) -> tuple[int, int] | None:
+        """(highest time, final up to) after a batch."""
+        if batch < 0 or not self._exists(self._path("marks", batch)):
+            return None
+        r = self.spark.read.parquet(self._path("marks", batch)).first()
+        return r["top"], r["final"]
+
+    def cleaned(self) -> DataFrame:
+        """All final reads so far."""
+        return self.spark.read.parquet(self._path("cleaned")).drop("batch")
+
+    def marks(self) -> DataFrame:
+        """By batch: top, final, came, late."""
+        return self.spark.read.parquet(self._path("marks"))
+
+
+def clean_stream(stream: DataFrame, rules: list[Rule], folder: str, delay: int, horizon: int | None = None) -> tuple[StreamCleaner, object]:
+    """A cleaner and the writer of a query that feeds it: set a trigger and start it.
+
+    ``stream`` has the sequence key as an integer column. A rule without a bound is refused unless there is a ``horizon``.
     """
-    back, forth = reach(rules)
-    seq = rules[0].seq
-    columns = [f.name for f in stream.schema.fields if f.name != time_col]
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in stream.schema.fields if f.name != time_col)
-
-    def step(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        rows, done = (json.loads(state.get[0]), state.get[1]) if state.exists else ([], -(1 << 62))
-        if not state.hasTimedOut:
-            for frame in frames:
-                for r in frame[columns].to_dict("records"):
-                    rows.append({k: None if pd.isna(v) else (v.item() if hasattr(v, "item") else v) for k, v in r.items()})
-        final = state.getCurrentWatermarkMs() * 1000 - forth - 1
-        out = []
-        if final > done and any(done < r[seq.skey] <= final for r in rows):
-            out = [r for r in interpret(rows, rules) if done < r[seq.skey] <= final]
-        done = max(done, final)
-        rows = [r for r in rows if r[seq.skey] > done - back]
-        waiting = [r[seq.skey] for r in rows if r[seq.skey] > done]
-        if rows:
-            state.update((json.dumps(rows), done))
-            if waiting:
-                state.setTimeoutTimestamp(max((min(waiting) + forth) // 1000 + 2, state.getCurrentWatermarkMs() + 1))
-        elif state.exists:
-            state.remove()
-        if out:
-            yield pd.DataFrame(out, columns=columns)
-
-    marked = stream.withWatermark(time_col, delay)
-    return marked.groupBy(seq.ckey).applyInPandasWithState(step, schema, "rows string, done long", "append", GroupStateTimeout.EventTimeTimeout)
+    cleaner = StreamCleaner(stream.sparkSession, rules, folder, delay, horizon)
+    return cleaner, stream.writeStream.foreachBatch(cleaner).option("checkpointLocation", f"{folder}/query")
 
 
 def stream_window_counts(stream: DataFrame, width: str, slide: str | None, delay: str, time_col: str = "rtime") -> DataFrame:
@@ -72,3 +140,6 @@ def stream_window_counts(stream: DataFrame, width: str, slide: str | None, delay
 
 def stream_sessions(stream: DataFrame, ckey: str, gap: str, delay: str, time_col: str = "rtime") -> DataFrame:
     return stream.withWatermark(time_col, delay).groupBy(F.session_window(time_col, gap).alias("w"), ckey).agg(F.count("*").alias("n")).select("w.start", "w.end", ckey, "n")
+
+
+__all__ = ["StreamCleaner", "UnboundedRule", "clean_stream", "edge_filter", "stream_sessions", "stream_window_counts", "within_horizon"]

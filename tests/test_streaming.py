@@ -30,22 +30,51 @@ def drained(spark, df, name, tmp_path):
     return spark.table(name)
 
 
-def test_bounded_chain_equals_batch(spark, tmp_path):
+def cleaned(spark, stream, rules, folder, **how):
+    cleaner, writer = cleansing.clean_stream(stream, rules, f"file://{folder}", **how)
+    writer.trigger(availableNow=True).start().awaitTermination()
+    return cleaner
+
+
+@pytest.mark.parametrize("rules,horizon", [(wl.CHAIN[:3], None), (wl.CHAIN, 2 * wl.DAY)])
+def test_chain_equals_batch(spark, tmp_path, rules, horizon):
+    """Bounded rules; and with a horizon an unbounded one, against the batch answer of the rules within that horizon."""
     df, rows, stream = feed(spark, tmp_path)
-    chain = wl.CHAIN[:3]
-    got = drained(spark, cleansing.clean_stream(stream, chain, "1 hour"), "cleaned", tmp_path).select("rid", "biz_loc").collect()
-    last = max(r["sk"] for r in rows) - wl.HOUR - reach(chain)[1] - 2_000_000
-    want = [(r["rid"], r["biz_loc"]) for r in apply_rules(df, chain).collect() if r["sk"] <= last]
-    have = {tuple(r) for r in got}
-    assert len(have) == len(got) and set(want) <= have and len(want) > 0.5 * len(rows) * 0.8
-    full = {(r["rid"], r["biz_loc"]) for r in apply_rules(df, chain).collect()}
-    assert have <= full
+    cleaner = cleaned(spark, stream, rules, f"{tmp_path}/out", delay=wl.HOUR, horizon=horizon)
+    final = cleaner.marks().agg(F.max("final")).first()[0]
+    assert final == max(r["sk"] for r in rows) - wl.HOUR - reach(cleaner.rules)[1] - 1
+    got = sorted(map(str, cleaner.cleaned().select("rid", "biz_loc").collect()))
+    batch = apply_rules(df, [cleansing.within_horizon(r, horizon) for r in rules] if horizon else rules)
+    assert got == sorted(map(str, batch.where(F.col("sk") <= final).select("rid", "biz_loc").collect())) and len(got) > 0.4 * len(rows)
+    assert cleaner.marks().agg(F.sum("came"), F.sum("late")).first()[:] == (len(rows), 0)
+
+
+def test_late_reads_are_counted_and_a_batch_may_run_again(spark, tmp_path):
+    df, rows, stream = feed(spark, tmp_path)
+    cleaner = cleansing.StreamCleaner(spark, wl.CHAIN[:2], f"file://{tmp_path}/out", wl.HOUR)
+    half = len(rows) // 2
+    late = [r for r in rows[:half] if r["sk"] < rows[half]["sk"] - 5 * wl.DAY][:7]
+    first = [r for r in rows[:half] if r not in late]
+    for batch, part in enumerate((first, rows[half:] + late, rows[half:] + late)):
+        cleaner(spark.createDataFrame(part, df.schema), min(batch, 1))
+    marks = {r["batch"]: (r["came"], r["late"]) for r in cleaner.marks().collect()}
+    assert marks == {0: (len(first), 0), 1: (len(rows) - half + 7, 7)}
+    final = cleaner.marks().agg(F.max("final")).first()[0]
+    want = apply_rules(spark.createDataFrame(first + rows[half:], df.schema), wl.CHAIN[:2]).where(F.col("sk") <= final)
+    assert sorted(r["rid"] for r in cleaner.cleaned().collect()) == sorted(r["rid"] for r in want.collect())
+
+
+def test_horizons(spark):
+    rule = cleansing.within_horizon(lib.cycle(), 10)
+    assert reach([rule]) == (9, 9)
+    flag = cleansing.within_horizon(lib.missing_keep(), 50)
+    assert reach([flag])[1] == 49 and flag.when != lib.missing_keep().when
 
 
 def test_unbounded_rules_are_refused(spark, tmp_path):
     _, _, stream = feed(spark, tmp_path, 1)
     with pytest.raises(UnboundedRule):
-        cleansing.clean_stream(stream, [lib.missing_keep()], "1 hour")
+        cleansing.clean_stream(stream, [lib.missing_keep()], f"file://{tmp_path}/out", wl.HOUR)
 
 
 def test_edge_filter_and_windows(spark, tmp_path):
