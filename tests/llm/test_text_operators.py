@@ -215,3 +215,74 @@ def test_pairwise_fit_orders_pairs():
     s = quality.fit_pairs(x, y).raw(x)
     good, bad = s[y == 1], s[y == 0]
     assert (good[:, None] > bad[None, :]).mean() > 0.99
+
+
+def test_profiles_and_predictions_equal_a_plain_version(spark):
+    """Prototypes are the sums of the training texts' bundles; a text gets the language of the largest cosine."""
+    r = random.Random(6)
+    letters = {"aa": "abcdefgh", "bb": "efghijklm", "cc": "xyzé"}
+    texts = [(lang, " ".join("".join(r.choice(letters[lang]) for _ in range(r.randint(1, 6))) for _ in range(r.randint(1, 30)))) for lang in letters for _ in range(12)]
+    texts += [("aa", None), ("bb", ""), (None, "abc"), ("cc", "12 !")]
+    ask = [t for _, t in texts] + ["abc xyz", "ef gh", "Ab-Ab"]
+
+    def vector(text):
+        folded = [0]
+        for c in (text or "").lower():
+            if c.isalpha():
+                folded.append(ord(c))
+            elif folded[-1]:
+                folded.append(0)
+        folded += [0] if folded[-1] else []
+        out = np.zeros(language_id.DIMENSIONS)
+        for i in range(len(folded) - 2):
+            out += np.prod([np.roll(language_id.letter_vector(c), k).astype(int) for k, c in enumerate(folded[i : i + 3])], axis=0)
+        return out / (np.linalg.norm(out) or 1) if any(folded) else out * 0
+
+    protos = {lang: sum(vector(t) for x, t in texts if x == lang and t is not None) for lang in letters}
+    protos = {k: v / np.linalg.norm(v) for k, v in protos.items()}
+    found = language_id.train_profiles(spark.createDataFrame(texts, "lang string, text string").repartition(3))
+    assert set(found) == set(protos) and all(np.allclose(found[k], protos[k], atol=1e-4) for k in protos)
+    got = language_id.predict_language(spark.createDataFrame([(k, t) for k, t in enumerate(ask)], "k long, text string"), found).collect()
+    for row in got:
+        cosines = {k: float(vector(ask[row["k"]]) @ v) for k, v in protos.items()}
+        if any(c.isalpha() for c in ask[row["k"]] or ""):
+            assert row["lang_pred"] == max(sorted(cosines), key=cosines.get) and abs(row["score"] - np.clip(max(cosines.values()), 0, 1)) < 1e-4
+        else:
+            assert (row["lang_pred"], row["score"]) == ("und", 0.0)
+
+
+def test_quality_features_equal_a_plain_version(monkeypatch):
+    text = "Some words, some MORE words | and | bars!! 12 3\n\nSome line\nSome line\n" * 3
+    got = dict(zip(quality.FEATURES, quality.features(text)))
+    words = text.split()
+    letters = sum(c.isalpha() for c in text)
+    assert got["log_words"] == np.log1p(len(words)) and got["letters"] == letters / len(text) and got["upper"] == sum(c.isupper() for c in text) / letters
+    assert got["bars"] == text.count("|") / len(words) and got["marks"] == text.count("!") / len(words) and got["distinct_words"] == len(set(words)) / len(words)
+    buckets = Counter(((ord(a) * 0x9E3779B1 + ord(b) * 0x85EBCA6B) % 2**32) >> 25 for a, b in zip(text, text[1:]))
+    assert all(abs(got[f"pairs_{k}"] - buckets[k] / (len(text) - 1)) < 1e-12 for k in range(quality.PAIR_BUCKETS))
+    monkeypatch.setattr(quality, "PIECE", 7)
+    assert (quality.features(text) == np.array([got[k] for k in quality.FEATURES])).all() and len(quality.features(None)) == len(quality.features("")) == len(quality.FEATURES)
+
+
+def test_quality_scores_equal_a_plain_fit(spark):
+    """The score of each text from the ranker's weights, and the weights against gradient descent on the same pairs."""
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(60, 4))
+    y = (x @ [1.0, -1.0, 0.5, 0.0] + rng.normal(size=60) > 0).astype(int)
+    model = quality.fit_pairs(x, y, seed=5)
+    z = np.clip((x - x.mean(axis=0)) / x.std(axis=0), -8, 8)
+    good, bad = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
+    draw = np.random.default_rng(5)
+    d = z[good[draw.integers(0, len(good), quality.PAIRS)]] - z[bad[draw.integers(0, len(bad), quality.PAIRS)]]
+    w = np.zeros(4)
+    for _ in range(4_000):
+        w += 0.3 * (d.T @ (1 / (1 + np.exp(d @ w))) / len(d) - quality.RIDGE * w)
+    assert np.allclose(model.weights, w, atol=1e-4)
+    texts = ["good plain words here", "bad !!! ||| 000", "", None, "x" * 50]
+    docs = spark.createDataFrame([(k, t) for k, t in enumerate(texts)], "doc_id long, text string")
+    train = np.array([quality.features(t) for t in texts])
+    ranker = quality.fit_pairs(train, np.array([1, 0, 0, 0, 1]))
+    for r in quality.score_quality(docs.select("doc_id", "text"), ranker).collect():
+        raw = float(np.clip((train[r["doc_id"]] - ranker.mean) / ranker.scale, -8, 8) @ ranker.weights)
+        want = 1 / (1 + np.exp(-(ranker.slope * (raw - ranker.threshold) + np.log(0.3 / 0.7))))
+        assert abs(r["score"] - want) < 1e-9 and r["predicted"] == int(want >= 0.3)
