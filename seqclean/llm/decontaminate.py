@@ -82,8 +82,14 @@ def contaminated_pairs(docs: DataFrame, items: DataFrame, n: int = 5, share: tup
     item_marks = item_shingles.groupBy("item_id").agg(F.count("*").alias("n_item"), *_signature("h"))
     searched = F.col("n_item") * t >= F.lit(least) * (F.col("upper") + F.col("n_item") * (1 - t))
 
-    agreeing = _slots(doc_marks, "doc_id", "upper").join(_slots(item_marks, "item_id", "n_item"), ["slot", "low"]).where(searched)
-    found = agreeing.select("doc_id", "item_id", "n_item").distinct()
+    item_marks, doc_marks = stored(item_marks, "item-marks"), stored(doc_marks, "document-marks")
+    # documents too large for even the largest item make no slots; slots of few items go to the documents', so that no popular minimum gathers rows
+    largest, count = item_marks.agg(F.max("n_item"), F.count("*")).first()
+    within = doc_marks.where(F.lit(largest or 0) * t >= F.lit(least) * (F.col("upper") + F.lit(largest or 0) * (1 - t)))
+    item_slots = _slots(item_marks, "item_id", "n_item")
+    item_slots = F.broadcast(item_slots) if count * HASHES <= BROADCAST_SHINGLES else item_slots
+    agreeing = _slots(within, "doc_id", "upper").join(item_slots, ["slot", "low"]).where(searched)
+    found = stored(agreeing.select("doc_id", "item_id", "n_item").distinct(), "searched-pairs")
     of_found = relevant.join(found, "doc_id").join(item_shingles, ["item_id", "h"])
 
     too_large = relevant.join(doc_marks.select("doc_id", "upper"), "doc_id")
