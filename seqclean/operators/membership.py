@@ -35,11 +35,12 @@ class KeySet:
     def small(self) -> bool:
         return self.size <= BROADCAST_BYTES
 
-    def rows_in(self, rows: DataFrame, column: str) -> tuple[DataFrame, bool]:
+    def rows_in(self, rows: DataFrame, column: str, hint: str = "shuffle_hash") -> tuple[DataFrame, bool]:
         """``rows`` whose ``column`` is among the keys, null too if it is; and whether they are dealt by it now.
 
         Few keys go to the rows, which stay where they are. Of many, a Bloom filter goes ahead, so that only rows
-        that may match (one in a hundred of the others) are dealt. Beyond FILTER_KEYS both sides are dealt.
+        that may match (one in a hundred of the others) are dealt. Beyond FILTER_KEYS both sides are dealt. ``hint`` says
+        how dealt sides meet: shuffle_hash or merge.
         """
         keys = self.keys.select(F.col(self.keys.columns[0]).alias("__key"))
         same = F.col(column).eqNullSafe(F.col("__key")) if self.has_null else F.col(column) == F.col("__key")
@@ -47,7 +48,7 @@ class KeySet:
             return rows.join(F.broadcast(keys), same, "left_semi"), False
         if self.count <= FILTER_KEYS:
             rows = _maybe_in(rows, column, keys, self.count, self.has_null)
-        return rows.join(keys.hint("shuffle_hash"), same, "left_semi"), not self.has_null
+        return rows.join(keys.hint(hint), same, "left_semi"), not self.has_null
 
 
 def _bits(key: Column) -> list[Column]:

@@ -8,7 +8,7 @@ import statistics
 import time
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..operators.halo import UnboundedRule, reach
@@ -226,6 +226,17 @@ def order_sensitivity(df: DataFrame, rules: list[Rule]) -> DataFrame:
     return out
 
 
+def rows_by_stage(plan: Plan) -> dict[str, int]:
+    """Rows that a plan cleanses, that cleansing leaves, and that answer, observed while it runs once."""
+    marks = {k: Observation() for k in ("to_clean", "cleaned", "answer")}
+    fetched, dealt = plan.fetch()
+    fetched = fetched.observe(marks["to_clean"], F.count(F.lit(1)).alias("rows"))
+    kept = (apply_rules(fetched, plan.rules, dealt) if plan.rules else fetched).observe(marks["cleaned"], F.count(F.lit(1)).alias("rows"))
+    answer = plan.query.above(kept.where(rows_where(plan.then))).observe(marks["answer"], F.count(F.lit(1)).alias("rows"))
+    answer.write.format("noop").mode("overwrite").save()
+    return {k: m.get["rows"] for k, m in marks.items()}
+
+
 def rows_cleaned(query: ReadsQuery, rules: list[Rule], plans: list[Plan]) -> DataFrame:
     """Rows each plan cleanses."""
     out = None

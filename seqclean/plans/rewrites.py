@@ -210,13 +210,14 @@ def relevant_keys(query: ReadsQuery, rules: list[Rule], dims: list[Dim] = ()) ->
     return out.select(seq.ckey)
 
 
-def rewrite_joinback(query: ReadsQuery, rules: list[Rule], use_ec: bool = False, dims: list[Dim] | None = None) -> Plan | None:
+def rewrite_joinback(query: ReadsQuery, rules: list[Rule], use_ec: bool = False, dims: list[Dim] | None = None, hint: str = "shuffle_hash") -> Plan | None:
     """Find the relevant sequences, fetch them whole (or what of them the expanded condition covers), cleanse those.
 
     Always possible unless a rule moves rows between sequences. All filtered dimensions that may take part in the
     search do, unless ``dims`` names those to use. The keys are stored when the plan is built, and their size decides how the reads meet
     them (``KeySet.rows_in``): few keys are broadcast, so that only reads of relevant sequences are dealt and cleansed.
-    Rows without a cluster key form a sequence of their own and are fetched if one of them is relevant.
+    ``hint`` is the join of many keys, shuffle_hash or merge. Rows without a cluster key form a sequence of their own and are
+    fetched if one of them is relevant.
     """
     if not rules or any(r.moves_rows for r in rules):
         return None
@@ -234,7 +235,7 @@ def rewrite_joinback(query: ReadsQuery, rules: list[Rule], use_ec: bool = False,
         if isinstance(query.reads, DerivedReads) and need is None:
             return query.reads.restricted(keys, seq.ckey), False
         reads = query.source()
-        return keys.rows_in(reads if need is None else in_need(reads, need, seq.skey, query.time_col), seq.ckey)
+        return keys.rows_in(reads if need is None else in_need(reads, need, seq.skey, query.time_col), seq.ckey, hint)
 
     safe = to_expr(push_safe(query.where, rules, seq.skey), seq.skey)
     return Plan("joinback_ec" if use_ec else "joinback", query, rules, fetch, query.where, ec, used, 2, safe)

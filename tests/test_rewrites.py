@@ -16,7 +16,7 @@ from seqclean.plans import (
 from seqclean.plans.context import Region, is_position_preserving, need_closure, preimage, residual, to_expr
 from seqclean.operators import membership
 from seqclean.plans import cost
-from seqclean.plans.cost import TableProfile, _counted, answer_diff, estimates, plan_shape, pushed_filters
+from seqclean.plans.cost import TableProfile, _counted, answer_diff, estimates, plan_shape, pushed_filters, rows_by_stage
 from seqclean.plans.query import check_unique
 from seqclean.plans.rewrites import relevant_keys
 from seqclean.rules import Modify, apply_rules, parse_rule
@@ -175,6 +175,8 @@ def test_joinback_by_size_of_the_keys(spark, monkeypatch, bytes_, keys):
     naive, joinback = rewrite_naive(q, [wl.READER]), rewrite_joinback(q, [wl.READER])
     assert answer_diff(naive.df(), joinback.df()) == 0 and joinback.to_clean().count() < naive.to_clean().count() / 2
     assert ("ShuffledHashJoin" in plan_text(joinback.cleaned())) == (bytes_ == 0)
+    merged = rewrite_joinback(q, [wl.READER], hint="merge")
+    assert ("SortMergeJoin" in plan_text(merged.cleaned())) == (bytes_ == 0) and answer_diff(naive.df(), merged.df()) == 0
     rows = spark.createDataFrame([(None, 1), (None, 2), (1, 3), (2, 4)], "epc long, rid long")
     for wanted in ([(None,), (2,)], [(2,), (7,)], []):
         found, _ = membership.KeySet.of(spark.createDataFrame(wanted, "epc long")).rows_in(rows, "epc")
@@ -217,6 +219,13 @@ def test_counts_of_candidates_are_what_they_cleanse(spark):
             assert rows == p.to_clean().count(), (name, p.explain())
 
 
+def test_rows_by_stage(spark):
+    q = wl.event_query("q1", spark, SF, 10)
+    for plan in (rewrite_naive(q, [wl.READER]), rewrite_expanded(q, [wl.READER])):
+        seen = rows_by_stage(plan)
+        assert seen == {"to_clean": plan.to_clean().count(), "cleaned": plan.cleaned().count(), "answer": plan.df().count()}
+
+
 def test_conditions_with_too_many_alternatives(spark):
     data = spark.createDataFrame([(k, k % 3, k, "ABC"[k % 3], "x", 0) for k in range(30)], SCHEMA)
     wide = " AND ".join(f"(rid <> {k} OR sk <> {k + 1})" for k in range(12)) + " AND sk < 20"
