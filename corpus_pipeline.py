@@ -30,7 +30,7 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 def near_copy_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep one document, the one of the smallest id, of each class of near copies.
 
-    Documents whose shingle set is empty are no copies of each other; rows that repeat a doc_id go but for one.
+    Documents whose shingle set is empty are no copies of each other; of rows that repeat a doc_id the one of the first text stays.
     """
     classes = stored(ngram_jaccard_join(docs, NEAR_WORDS, *NEAR).where("doc_id is not null"), "near-classes")
     gone = _ids(classes.where("doc_id <> component_id"), "near-copies")
@@ -38,7 +38,10 @@ def near_copy_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     # texts are dealt anew only where an id repeats or where the ids that go are too many to be sent to all
     kept = docs.join(gone, "doc_id", "left_anti").select(docs.columns)
     once = kept.join(again, "doc_id", "left_anti").select(docs.columns)
-    return once.unionByName(kept.join(again, "doc_id", "left_semi").select(docs.columns).dropDuplicates(["doc_id"]))
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    first = F.min_by(whole, F.struct("text", F.xxhash64(*[F.col(f"`{c}`") for c in docs.columns]))).alias("first_row")
+    several = kept.join(again, "doc_id", "left_semi").select(docs.columns).groupBy("doc_id").agg(first)
+    return once.unionByName(several.select("first_row.*"))
 
 
 def _ids(rows: DataFrame, name: str) -> DataFrame:
