@@ -36,16 +36,20 @@ def shared_dir(spark: SparkSession) -> str:
     return f"file://{_OWN_DIRS[0]}"
 
 
-#: Rows that go to a Python worker at a time; texts may be long, and two workers share an executor's memory.
-BATCH_ROWS = 1_000
+#: Rows and bytes that go to a Python worker at a time; texts may be long, and two workers share an executor's memory.
+BATCH_ROWS, BATCH_BYTES = 1_000, 16 << 20
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Let Arrow batches hold BATCH_ROWS rows at most. A run-time setting; a lower one stays."""
+    """Let Arrow batches hold BATCH_ROWS rows and BATCH_BYTES bytes at most (a longer row goes alone). Run-time settings; lower ones stay."""
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"
     now = int(spark.conf.get(name))
     if now <= 0 or now > BATCH_ROWS:
         spark.conf.set(name, str(BATCH_ROWS))
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = str(spark.conf.get(name, "-1"))
+    if not now.rstrip("bB").isdigit() or not 0 < int(now.rstrip("bB")) <= BATCH_BYTES:
+        spark.conf.set(name, str(BATCH_BYTES))
 
 
 def released(rows: Iterator) -> Iterator:
