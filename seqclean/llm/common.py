@@ -47,7 +47,7 @@ def small_batches(spark: SparkSession) -> None:
     if now <= 0 or now > BATCH_ROWS:
         spark.conf.set(name, str(BATCH_ROWS))
     name = "spark.sql.execution.arrow.maxBytesPerBatch"
-    now = str(spark.conf.get(name, "-1"))
+    now = str(spark.conf.get(name))
     if not now.rstrip("bB").isdigit() or not 0 < int(now.rstrip("bB")) <= BATCH_BYTES:
         spark.conf.set(name, str(BATCH_BYTES))
 
