@@ -32,14 +32,14 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_arrow
+from .common import map_arrow, worker_cache
 
 #: Characters the rolling hash sees, and the mean chunk length is 1 / density.
 WINDOW, DENSITY_BITS = 8, 9
 #: Chunks of the shared table and most characters of each: with ids and tokens a chunk takes about 2 KB, and no more than 20 KB.
 SHARED, SHARED_CHARS = 8_192, 2_048
 #: Entries of the worker's cache of chunks, which starts anew when full, and of either half of its cache of words.
-CHUNKS, WORDS = 2_000, 150_000
+CHUNKS, WORDS = 1_000, 80_000
 #: Characters of a text that are cut and encoded at a time.
 PIECE = 1 << 19
 #: Hashes that a task counts before it hands them on.
@@ -281,7 +281,7 @@ def _byte_alphabet() -> list[str]:
     return [chr(b if b in keep else next(moved)) for b in range(256)]
 
 
-_CODERS: dict[str, ChunkCoder] = {}
+_CODERS: dict[str, ChunkCoder] = worker_cache(__name__)
 
 
 def worker_coder(shared) -> ChunkCoder:

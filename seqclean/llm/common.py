@@ -52,8 +52,19 @@ def small_batches(spark: SparkSession) -> None:
         spark.conf.set(name, str(BATCH_BYTES))
 
 
-def released(rows: Iterator) -> Iterator:
-    """The same batches; at the end of a task the worker gives unused memory back, for it lives on beside others."""
+_CACHES: dict[str, dict] = {}
+
+
+def worker_cache(owner: str) -> dict:
+    """What a module's functions keep in a Python worker from task to task. It goes when another module's task begins there."""
+    return _CACHES.setdefault(owner, {})
+
+
+def released(rows: Iterator, owner: str) -> Iterator:
+    """The same batches. A worker lives on beside others: a task begins by dropping other modules' caches, and ends by giving unused memory back."""
+    for name, cache in _CACHES.items():
+        if name != owner:
+            cache.clear()
     yield from rows
     gc.collect()
     pa.default_memory_pool().release_unused()
@@ -66,7 +77,8 @@ def released(rows: Iterator) -> Iterator:
 def map_arrow(df: DataFrame, function, schema) -> DataFrame:
     """``mapInArrow`` with small batches, whose workers release memory after each task."""
     small_batches(df.sparkSession)
-    return df.mapInArrow(lambda batches: released(function(batches)), schema)
+    owner = function.__module__
+    return df.mapInArrow(lambda batches: released(function(batches), owner), schema)
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import in_crc_fold, map_arrow
+from .common import in_crc_fold, map_arrow, worker_cache
 
 #: Dimensions of the vectors, letters of an n-gram.
 DIMENSIONS, GRAM = 4096, 3
@@ -39,7 +39,7 @@ LEAST_SHARE, SLACK = 0.38, 2.5
 #: Letter vectors that a worker keeps.
 LETTERS = 4_096
 
-_LETTER_VECTORS: dict[int, np.ndarray] = {}
+_LETTER_VECTORS: dict[int, np.ndarray] = worker_cache(__name__)
 _FOLD: list[np.ndarray] = []
 
 

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe_chunks import UNUSUAL, _byte_alphabet, _read, _Shared
-from .common import map_arrow
+from .common import map_arrow, worker_cache
 
 # Pattern of byte-level pre-tokenisation (fixed value).
 PRE_TOKEN = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
@@ -154,7 +154,7 @@ def length_table(docs: DataFrame, tokenizer_json: str) -> LengthTable:
     return LengthTable(lengths)
 
 
-_COUNTERS: dict[str, TokenCounter] = {}
+_COUNTERS: dict[str, TokenCounter] = worker_cache(__name__)
 
 
 def token_counts(docs: DataFrame, tokenizer_path: str, limit: int = 1024) -> DataFrame:
