@@ -1,8 +1,9 @@
 """The simulated supply chain: seven tables, four databases of 10 to 40 % anomalies, both queries and the variant, all strategies.
 
-    python experiments/benchmark.py [pallets] [folder] [selectivity|rules|dirtiness ...]
+    python experiments/benchmark.py [pallets] [copies=N] [folder] [selectivity|rules|dirtiness ...]
 
-One JSON line a point. Tables are built once in the folder and found again.
+One JSON line a point. Tables are built once in the folder and found again. Copies: the 10 % database with every case N times under ids of
+its own, which makes a large table sooner than the simulator does.
 """
 
 from __future__ import annotations
@@ -55,10 +56,20 @@ def build(spark, pallets: int, home: str) -> None:
         put(text(dirty).repartitionByRange(64, "sk").sortWithinPartitions("sk"), f"case_reads_{percent}")
 
 
+def multiply(spark, home: str, copies: int) -> None:
+    """Case reads of the 10 % database and the tags' table ``copies`` times."""
+    for name, column in (("case_reads_10", "epc"), ("tag_info", "tag")):
+        if not os.path.exists(f"{home}/{name}_x{copies}/_SUCCESS"):
+            df = spark.read.parquet(f"{home}/{name}").withColumn("copy", F.explode(F.sequence(F.lit(0), F.lit(copies - 1))))
+            df = df.withColumn(column, F.col(column) + F.col("copy") * 100_000_000).drop("copy")
+            df = df.withColumn("rid", F.col("rid") + F.floor(F.col("epc") / 100_000_000) * 10**12) if "rid" in df.columns else df
+            (df.sortWithinPartitions("sk") if "sk" in df.columns else df).write.mode("overwrite").parquet(f"{home}/{name}_x{copies}")
+
+
 class Database:
-    def __init__(self, spark, home: str, percent: int):
-        self.spark, self.home = spark, home
-        self.cases = self.table(f"case_reads_{percent}")
+    def __init__(self, spark, home: str, percent: int, copies: int = 1):
+        self.spark, self.home, self.more = spark, home, f"_x{copies}" if copies > 1 else ""
+        self.cases = self.table(f"case_reads_{percent}{self.more}")
         marks = self.table("clean_cases").agg(F.percentile_approx("sk", [k / 100 for k in range(101)], 10_000)).first()[0]
         self.at = lambda share: marks[share]
 
@@ -76,7 +87,7 @@ class Database:
             finish = lambda df: an.dwell(df, places, src.SUPPLY if "is_pallet" in df.columns else src.EVENTS).drop("avg_units")
             return ReadsQuery(self.reads(wide), f"sk <= {self.at(percent)}", [], finish, "rtime")
         site, kind = ("site = 7", "") if name == "q2" else ("", "type = 3")
-        products = self.table("tag_info").join(self.table("products"), "product").select("tag", "manufacturer")
+        products = self.table(f"tag_info{self.more}").join(self.table("products"), "product").select("tag", "manufacturer")
         dims = [Dim("steps", self.table("steps"), "biz_step", "step", kind, ["type"]), Dim("locations", self.table("locations"), "biz_loc", "gln", site, []), Dim("tags", products, "epc", "tag", "", ["manufacturer"])]
         return ReadsQuery(self.reads(wide), f"sk >= {self.at(100 - percent)}", dims, an.site_analysis, "rtime")
 
@@ -110,19 +121,22 @@ def main() -> None:
     names = [a for a in args if a.isalpha()] or ["selectivity", "rules", "dirtiness"]
     spark = bench.session()
     build(spark, pallets, home)
-    db = Database(spark, home, 10)
+    copies = next((int(a.split("=")[1]) for a in args if a.startswith("copies=")), 1)
+    if copies > 1:
+        multiply(spark, home, copies)
+    db = Database(spark, home, 10, copies)
     print(json.dumps({"pallets": pallets, "case_reads": db.cases.count()}), flush=True)
     rewrite_naive(db.query("q1", 1), RULES[:1]).df().write.format("noop").mode("overwrite").save()  # warm-up
     if "selectivity" in names:
         for name in ("q1", "q2", "q2var"):
-            for share in (1, 10, 40):
-                point("selectivity", db.query(name, share), RULES[:1], share == 10, query=name, percent=share)
+            for share in (1, 10, 40) if copies == 1 else (10, 40):
+                point("selectivity", db.query(name, share), RULES[:1], share == 10 and copies == 1, query=name, percent=share)
             picked = choose(db.query(name, 10), RULES[:1])
             print(json.dumps({"sweep": "selectivity", "query": name, "percent": 10, "chosen": picked.kind, "below": [d.name for d in picked.pushed]}), flush=True)
     if "rules" in names:
         for name in ("q1", "q2"):
-            for k in (2, 3, 4, 5):
-                point("rules", db.query(name, 10, k == 5), RULES[:k] if k < 5 else WIDE, k == 4, query=name, rules=k)
+            for k in (2, 3, 4, 5) if copies == 1 else (3, 4):
+                point("rules", db.query(name, 10, k == 5), RULES[:k] if k < 5 else WIDE, k == 4 and copies == 1, query=name, rules=k)
     if "dirtiness" in names:
         for percent in (20, 30, 40):
             for name in ("q1", "q2"):
