@@ -18,7 +18,7 @@ from .query import ReadsQuery, rows_where
 from .rewrites import Plan
 
 # Microseconds of a core for a row scanned, dealt by key, sorted (for each doubling of the rows), tested by a rule, and probed in a
-# join; measured by ``calibrated`` on 2 million reads (experiments/calibrate.py).
+# join: estimates. ``calibrated`` measures them for a table and a cluster (experiments/calibrate.py).
 WEIGHTS = {"scan": 0.2, "deal": 1.0, "sort": 0.05, "rule": 0.3, "join": 0.3}
 #: Rows of a sequence that one task may cleanse.
 LONG_SEQUENCE = 5_000_000
