@@ -40,6 +40,8 @@ WINDOW, DENSITY_BITS = 8, 9
 SHARED, SHARED_CHARS = 8_192, 2_048
 #: Entries of the worker's cache of chunks, which starts anew when full, and of either half of its cache of words.
 CHUNKS, WORDS = 1_000, 80_000
+#: Characters of a word that may be kept.
+WORD_CHARS = 64
 #: Characters of a text that are cut and encoded at a time.
 PIECE = 1 << 19
 #: Hashes that a task counts before it hands them on.
@@ -141,7 +143,7 @@ class ChunkCoder:
         self.to_bytes = {b: c for b, c in zip(range(256), _byte_alphabet())}
         self.words: dict[str, tuple[bytes, str]] = {}
         self.older: dict[str, tuple[bytes, str]] = {}
-        self.shared: dict[str, tuple | Chunk] = dict(shared or {})
+        self.shared = shared or {}
         self.chunks: dict[str, Chunk] = {}
         self.encoded = self.reused = self.repaired = self.widened = 0
 
@@ -162,9 +164,10 @@ class ChunkCoder:
                 found = (tokens[0].id.to_bytes(4, "little"), tokens[0].value)
             else:
                 found = (b"".join([t.id.to_bytes(4, "little") for t in tokens]), " ".join([t.value for t in tokens]))
-        if len(self.words) >= WORDS:
-            self.older, self.words = self.words, {}
-        self.words[word] = found
+        if len(word) <= WORD_CHARS:
+            if len(self.words) >= WORDS:
+                self.older, self.words = self.words, {}
+            self.words[word] = found
         return found
 
     def _words(self, text: str) -> list[str]:
@@ -181,17 +184,20 @@ class ChunkCoder:
 
     def _chunk(self, text: str) -> Chunk:
         found = self.chunks.get(text)
-        if found is None and (packed := self.shared.get(text)) is not None:
-            found = packed if isinstance(packed, Chunk) else Chunk.unpacked(text, *packed)
-            self.shared[text] = found
         if found is not None:
             self.reused += 1
             return found
-        self.encoded += 1
-        found = self.alone(text)
-        if len(self.chunks) >= CHUNKS:
-            self.chunks.clear()
-        self.chunks[text] = found
+        packed = self.shared.get(text)
+        if packed is not None:
+            self.reused += 1
+            found = Chunk.unpacked(text, *packed)
+        else:
+            self.encoded += 1
+            found = self.alone(text)
+        if len(text) <= SHARED_CHARS:  # a chunk without cuts may be a long text: it isn't kept
+            if len(self.chunks) >= CHUNKS:
+                self.chunks.clear()
+            self.chunks[text] = found
         return found
 
     def _joined(self, before: str, chunk: Chunk) -> tuple[bytes, str, int | None, str]:
