@@ -21,8 +21,8 @@ shingles reaches num/den. Exact: no link is lost, whatever the group sizes.
    group's largest part then meet the others. So a group of near copies of any size ships each set a few times.
 6. Components of all links; texts of one doc_id are one document.
 
-The shingle order comes from counts over all documents: of every COUNTED shingles a task hands on those that occur
-several times. It is a hint that only moves work: any order gives the same links.
+The shingle order comes from counts of all occurrences in all documents. It is a hint that only moves work: any order gives the
+same links.
 """
 
 from __future__ import annotations
@@ -52,10 +52,12 @@ COMMON_IN, COMMON = 16, 3
 BLOCK = 256
 #: n-gram columns in a slice of the product.
 SLICE = 4096
-#: Shingles that a task counts at a time, the least count and the most shingles it hands on of them.
-COUNTED, OFTEN, HANDED = 2_000_000, 3, 40_000
-#: Most entries of the order hint, 13 bytes each; counted occurrences from which a column's documents are looked at apart.
-FREQUENT, HOT = 1 << 19, 2_048
+#: Shingles that a task packs at a time; bits that name a part of the hash range, whose counts take 4 << (32 - bits) bytes.
+COUNTED, PART_BITS = 2_000_000, 8
+#: Most entries of the order hint, 5 bytes each, and the least count that makes one; counts from COUNT_LEVELS on are not told apart where the entries are too many.
+FREQUENT, LEAST, COUNT_LEVELS = 1 << 22, 16, 4_096
+#: Occurrences among those COUNTED from which a shingle is handed on by its whole hash; their sum from which its column's documents are looked at apart.
+OFTEN, HOT = 3, 2_048
 #: Places of documents in block pairs up to this many are broadcast (some 60 bytes each), beyond it they are shuffled.
 BROADCAST_PLACES = 500_000
 
@@ -129,30 +131,31 @@ def _common(size, need):
 
 
 class Order:
-    """Frequent shingles (sorted), their rank by count, and which of them are hot; others are rare and come first, by hash."""
+    """Rare shingles come first, by hash; then the frequent ones by their counts' classes (eight to a doubling).
 
-    def __init__(self, h: np.ndarray, count: np.ndarray):
-        by_hash = np.argsort(h)
-        by_count = np.lexsort((h, count))
-        rank = np.empty(len(h), dtype=np.int32)
-        rank[by_count] = np.arange(len(h), dtype=np.int32)
-        self.h, self.rank, self.hot = h[by_hash], rank[by_hash], (count >= HOT)[by_hash]
+    ``short`` (sorted) are the upper halves of the hashes of frequent shingles; ``h`` (sorted) and ``hot`` tell which whole hashes
+    have columns that are looked at apart.
+    """
+
+    def __init__(self, short: np.ndarray, count: np.ndarray, h: np.ndarray, often: np.ndarray):
+        by_hash, whole = np.argsort(short), np.argsort(h)
+        self.short, self.level = short[by_hash], np.minimum(np.log2(np.maximum(count[by_hash], 1)) * 8, 255).astype(np.uint8)
+        self.h, self.hot = h[whole], often[whole] >= HOT
 
     def prefix(self, own: np.ndarray, num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
         """The columns of a set that are shuffled: ordinary ones, hot ones."""
         need = _least_overlap(len(own), num, den)
         length = len(own) - need + int(_common(len(own), need))
-        if len(self.h) == 0:
-            return own[:length], own[:0]
-        at = np.minimum(np.searchsorted(self.h, own), len(self.h) - 1)
-        known = self.h[at] == own
-        rare = own[~known][:length]
-        if len(rare) == length:
-            return rare, own[:0]
-        often, at = own[known], at[known]
-        first = np.argsort(self.rank[at], kind="stable")[: length - len(rare)]
-        hot = self.hot[at[first]]
-        return np.concatenate([rare, often[first[~hot]]]), often[first[hot]]
+        if len(self.short) == 0:
+            first = own[:length]
+        else:
+            half = (own >> np.uint64(32)).astype(np.uint32)
+            at = np.minimum(np.searchsorted(self.short, half), len(self.short) - 1)
+            known = self.short[at] == half
+            often = own[known][np.argsort(self.level[at[known]], kind="stable")]
+            first = np.concatenate([own[~known][:length], often])[:length]
+        hot = np.isin(first, self.h[self.hot]) if len(self.h) else np.zeros(len(first), dtype=bool)
+        return first[~hot], first[hot]
 
 
 def _lists(arrays: list[np.ndarray]) -> pa.Array:
@@ -161,18 +164,80 @@ def _lists(arrays: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.view(np.int64)))
 
 
+def _packed(values: np.ndarray) -> bytes:
+    """Sorted 32-bit numbers, repeats included, as 16-bit steps; a step of all ones only moves on. Or plain, where that is shorter."""
+    step = np.diff(values.astype(np.int64), prepend=0)
+    far = step // 0xFFFF
+    at = np.cumsum(far + 1) - 1
+    if len(values) and 2 * (at[-1] + 1) < 4 * len(values):
+        out = np.full(int(at[-1]) + 1, 0xFFFF, dtype="<u2")
+        out[at] = step - far * 0xFFFF
+        return b"s" + out.tobytes()
+    return b"p" + values.astype("<u4").tobytes()
+
+
+def _unpacked(raw: bytes) -> np.ndarray:
+    if raw[:1] == b"p":
+        return np.frombuffer(raw, dtype="<u4", offset=1).astype(np.int64)
+    step = np.frombuffer(raw, dtype="<u2", offset=1)
+    return np.cumsum(step, dtype=np.int64)[step != 0xFFFF]
+
+
+def _part_counts():
+    """Rows sorted by part of the hash range to one row a part: halves that occur LEAST times or more, whole hashes counted HOT times or more."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, counts, whole = None, np.zeros(1 << (32 - PART_BITS), dtype=np.uint32), []
+
+        def close() -> pa.RecordBatch:
+            at = np.flatnonzero(counts >= LEAST)
+            half, c = (at + (last << (32 - PART_BITS))).astype("<u4"), counts[at].astype("<u4")
+            levels = np.bincount(np.minimum(c, COUNT_LEVELS), minlength=COUNT_LEVELS + 1)
+            h, of = np.unique(np.concatenate([x for x, _ in whole]), return_inverse=True)
+            often = np.bincount(of, np.concatenate([x for _, x in whole]), minlength=len(h)).astype("<u8")
+            columns = [[half.tobytes()], [c.tobytes()], [levels.tolist()], [h[often >= HOT].tobytes()], [often[often >= HOT].tobytes()]]
+            return pa.RecordBatch.from_arrays([pa.array(x) for x in columns], names=["half", "c", "levels", "h", "often"])
+
+        for batch in batches:
+            for part, raw, h, often in zip(batch.column(0).to_pylist(), *(batch.column(k).to_pylist() for k in (1, 2, 3))):
+                if part != last:
+                    if last is not None:
+                        yield close()
+                    last, counts[:] = part, 0
+                    whole.clear()
+                own, times = np.unique(_unpacked(raw), return_counts=True)
+                counts[own] += times.astype(np.uint32)
+                whole.append((np.frombuffer(h, dtype="<u8"), np.frombuffer(often, dtype="<u4")))
+        if last is not None:
+            yield close()
+
+    return run, "half binary, c binary, levels array<long>, h binary, often binary"
+
+
 def _order_hint(docs: DataFrame, n: int) -> Order:
-    """Frequent shingles of all documents: of every COUNTED in a task those that occur OFTEN, HANDED at most; FREQUENT of their sums."""
+    """Frequent shingles of all documents, by counts of all occurrences.
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    A task hands on the upper halves of every COUNTED shingles' hashes, sorted and packed to two bytes or so each, and whole hashes of those
+    that occur OFTEN among them. All of a part of the hash range meet in one array of counts. Where more than FREQUENT reach LEAST, the
+    least count rises.
+    """
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, have = [], 0
+        borders = np.arange(1, 1 << PART_BITS, dtype=np.uint64) << np.uint64(64 - PART_BITS)
+        mask = np.uint64((1 << (32 - PART_BITS)) - 1)
 
         def handed() -> pa.RecordBatch:
-            h, c = np.unique(np.concatenate(held), return_counts=True) if held else (np.empty(0, np.uint64), np.empty(0, np.int64))
-            h, c = h[c >= OFTEN], c[c >= OFTEN]
-            top = np.argsort(-c, kind="stable")[:HANDED]
+            all_ = np.sort(np.concatenate(held)) if held else np.empty(0, np.uint64)
             held.clear()
-            return pa.RecordBatch.from_arrays([pa.array(h[top].view(np.int64)), pa.array(c[top])], names=["h", "c"])
+            starts = np.flatnonzero(np.concatenate([[True], all_[1:] != all_[:-1]])) if len(all_) else np.empty(0, np.int64)
+            times = np.diff(np.append(starts, len(all_)))
+            h, times = all_[starts[times >= OFTEN]], times[times >= OFTEN].astype("<u4")
+            edge = np.searchsorted(h, borders)
+            halves = np.split((all_ >> np.uint64(32)) & mask, np.searchsorted(all_, borders))
+            parts = [(k, _packed(x), y.tobytes(), z.tobytes()) for k, (x, y, z) in enumerate(zip(halves, np.split(h, edge), np.split(times, edge))) if len(x)]
+            columns = [pa.array([x[k] for x in parts], pa.int32() if k == 0 else pa.binary()) for k in range(4)]
+            return pa.RecordBatch.from_arrays(columns, names=["part", "packed", "h", "often"])
 
         for batch in batches:
             for text in batch.column(0):
@@ -184,9 +249,24 @@ def _order_hint(docs: DataFrame, n: int) -> Order:
                     have = 0
         yield handed()
 
-    sums = map_arrow(docs.select("text"), count, "h long, c long").groupBy("h").agg(F.sum("c").alias("c"))
-    rows = sums.orderBy(F.desc("c"), "h").limit(FREQUENT).toPandas()
-    return Order(rows["h"].to_numpy(dtype=np.int64).view(np.uint64), rows["c"].to_numpy(dtype=np.int64))
+    packed = map_arrow(docs.select("text"), pack, "part int, packed binary, h binary, often binary")
+    run, schema = _part_counts()
+    counted = stored(map_arrow(packed.repartition("part").sortWithinPartitions("part"), run, schema), "shingle-counts")
+    levels = {r["at"]: r["n"] for r in counted.select(F.posexplode("levels").alias("at", "n")).groupBy("at").agg(F.sum("n").alias("n")).collect()}
+    least, room = COUNT_LEVELS + 1, FREQUENT
+    while least > LEAST and levels.get(least - 1, 0) <= room:
+        least -= 1
+        room -= levels.get(least, 0)
+
+    def frequent(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for half, c, h, often in zip(*(batch.column(k).to_pylist() for k in range(4))):
+                half, c = np.frombuffer(half, dtype="<u4"), np.frombuffer(c, dtype="<u4")
+                columns = [half[c >= least].tobytes(), c[c >= least].tobytes(), h, often]
+                yield pa.RecordBatch.from_arrays([pa.array([x]) for x in columns], names=["half", "c", "h", "often"])
+
+    rows = map_arrow(counted.select("half", "c", "h", "often"), frequent, "half binary, c binary, h binary, often binary").collect()
+    return Order(*(np.concatenate([np.empty(0, kind), *(np.frombuffer(r[k], dtype=kind) for r in rows)]) for k, kind in (("half", "<u4"), ("c", "<u4"), ("h", "<u8"), ("often", "<u8"))))
 
 
 def _columns_to_pairs(num: int, den: int):

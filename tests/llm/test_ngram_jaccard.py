@@ -112,3 +112,23 @@ def test_long_text_in_pieces(monkeypatch):
     monkeypatch.setattr(nj, "_PIECE", 1000)
     assert (nj.word_hashes(text) == whole).all() and len(whole) == 6000
     assert (nj.word_hashes("AB cd") == nj.word_hashes("ab\x0bCD")).all()
+
+
+def test_shingles_too_scattered_for_any_task_order_the_columns(spark, monkeypatch):
+    """A shingle of many documents that no task meets twice is no rare one: it would join unlike documents in one group."""
+    monkeypatch.setattr(nj, "DENSE_COLUMN", 10)
+    monkeypatch.setattr(nj, "COUNTED", 8)
+    texts = [" ".join(["common words here", *(f"t{k}x{j}" for j in range(24))]) for k in range(120)]
+    df = spark.createDataFrame([(k, t) for k, t in enumerate(texts)], "doc_id long, text string").repartition(8)
+    order = nj._order_hint(df, 3)
+    common = nj.shingles("common words here", 3)
+    rare, hot = order.prefix(nj.shingles(texts[0], 3), 90, 100)
+    assert len(order.short) == 1 and common[0] not in rare and len(hot) == 0
+    met = []
+    monkeypatch.setattr(nj, "_group_links", lambda docs, groups, *rest: met.append(groups.count()) or groups.selectExpr("id AS a", "id AS b"))
+    assert {d == c for d, _, c in nj.ngram_jaccard_join(df, 3, 90, 100).collect()} == {True} and met == [0]
+
+
+def test_packed_halves_come_back():
+    for values in ([], [0, 0, 5], [65_534, 65_535, 65_536, 131_070, 400_000, 400_000, 2**24 - 1], list(range(0, 2**24, 70_000)), list(range(0, 2**24, 900))):
+        assert nj._unpacked(nj._packed(nj.np.array(values, dtype=nj.np.uint64))).tolist() == values
