@@ -18,9 +18,9 @@ ones that can enter a result ordered by distance and id.
 from __future__ import annotations
 
 import math
-from itertools import combinations
+from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import stored
@@ -31,7 +31,7 @@ LEAST_SEGMENT, MOST_SEGMENT = 16, 22
 FIRST_PROBES = 200
 #: Codes of distinct ids whose distances give each query a first bound on its k-th distance.
 FIRST_CODES = 1_024
-#: Index rows up to this many (24 bytes each) are broadcast to the probes.
+#: Index rows up to this many (some 64 bytes each) are broadcast to the probes.
 BROADCAST_INDEX = 1_000_000
 
 
@@ -56,19 +56,29 @@ def segments(bits: int, count: int) -> list[tuple[int, int]]:
     return [(a, b - a) for a, b in zip(edges, edges[1:])]
 
 
+def _key(segment: str, value: str) -> Column:
+    return (F.shiftleft(F.col(segment).cast("long"), 58) + F.col(value)).alias("key")
+
+
 def _cut(code: Column, shift: int, width: int) -> Column:
     return F.shiftrightunsigned(code, shift).bitwiseAND(F.lit((1 << width) - 1))
 
 
-def _masks(width: int, radius: int) -> Column:
-    """All numbers of ``width`` bits with exactly ``radius`` of them set, as a literal array."""
-    numbers = (sum(1 << b for b in chosen) for chosen in combinations(range(width), radius))
-    return F.split(F.lit(",".join(map(str, numbers))), ",").cast("array<bigint>")
+def _masks(spark: SparkSession, widths: set[int], radii: list[int]) -> DataFrame:
+    """(width, masks): all numbers of ``width`` bits of which a number in ``radii`` are set.
+
+    A table, made where tasks run: as literals they would stand in every copy of the plan that the driver keeps.
+    """
+    each = [spark.range(1 << w).where(F.bit_count("id").isin(radii)).agg(F.collect_list("id").alias("masks")).select(F.lit(w).alias("width"), "masks") for w in sorted(widths)]
+    return reduce(DataFrame.unionByName, each)
 
 
-def _probes(segment: int, shift: int, width: int, radius: int) -> Column:
-    value = _cut(F.col("own"), shift, width)
-    return F.transform(_masks(width, radius), lambda mask: F.struct(F.lit(segment).alias("segment"), value.bitwiseXOR(mask).alias("value")))
+def _probes(left: DataFrame, parts: list[tuple[int, int]], masks: DataFrame) -> DataFrame:
+    """(query_id, own, bound, segment, value): the own value of each segment with each mask of its width."""
+    rows = [F.struct(F.lit(s).alias("segment"), F.lit(width).alias("width"), _cut(F.col("own"), shift, width).alias("at")) for s, (shift, width) in enumerate(parts)]
+    cut = left.select("query_id", "own", "bound", F.explode(F.array(*rows)).alias("p")).select("query_id", "own", "bound", "p.*")
+    spread = cut.join(F.broadcast(masks), "width").select("query_id", "own", "bound", "segment", "at", F.explode("masks").alias("mask"))
+    return spread.select("query_id", "own", "bound", "segment", F.col("at").bitwiseXOR(F.col("mask")).alias("value"))
 
 
 def _nearest(found: DataFrame, k: int) -> DataFrame:
@@ -95,7 +105,8 @@ def hamming_topk(base: DataFrame, queries: DataFrame, k: int, bits: int) -> Data
     m, widest = len(parts), max(w for _, w in parts)
 
     rows = F.array(*[F.struct(F.lit(s).alias("segment"), _cut(F.col("code"), *p).alias("value")) for s, p in enumerate(parts)])
-    index = codes.select("code", "ids", F.explode(rows).alias("p")).select("p.segment", "p.value", "code", "ids")
+    # one long as key and no ids: a broadcast row takes about 64 bytes, several times less than with them
+    index = codes.select("code", F.explode(rows).alias("p")).select(_key("p.segment", "p.value"), "code")
     index = F.broadcast(index) if count * m <= BROADCAST_INDEX else stored(index, "segment-index")
 
     # k + 1 codes of different ids hold k of other ids than the query's
@@ -110,12 +121,11 @@ def hamming_topk(base: DataFrame, queries: DataFrame, k: int, bits: int) -> Data
     radii = [r for r in range(widest + 1) if sum(math.comb(widest, x) for x in range(r + 1)) <= FIRST_PROBES]
     while radii and not left.isEmpty():
         radius = radii[-1]
-        each = F.concat(*[_probes(s, *p, r) for r in radii for s, p in enumerate(parts) if r <= p[1]])
         # few rows that grow to very many: dealt over all tasks first, which run-time coalescing would undo without a number
-        probes = left.repartition(tasks, "query_id").select("query_id", "own", "bound", F.explode(each).alias("p")).select("query_id", "own", "bound", "p.segment", "p.value")
-        met = probes.join(index, ["segment", "value"])
-        met = met.withColumn("distance", F.bit_count(F.col("own").bitwiseXOR(F.col("code")))).where("distance <= bound")
-        met = met.select("query_id", F.explode("ids").alias("neighbor_id"), "distance").where("neighbor_id <> query_id")
+        probes = _probes(left.repartition(tasks, "query_id"), parts, _masks(base.sparkSession, {w for _, w in parts}, radii))
+        met = probes.select("query_id", "own", "bound", _key("segment", "value")).join(index, "key")
+        met = met.withColumn("distance", F.bit_count(F.col("own").bitwiseXOR(F.col("code")))).where("distance <= bound").select("query_id", "code", "distance")
+        met = met.join(codes, "code").select("query_id", F.explode("ids").alias("neighbor_id"), "distance").where("neighbor_id <> query_id")
         before = met if best is None else met.unionByName(best.select("query_id", "neighbor_id", "distance").join(left.select("query_id").distinct(), "query_id", "left_semi"))
         best = stored(_nearest(before, k), "nearest")
         # the k-th distance so far: queries that have it within what this radius covers are done

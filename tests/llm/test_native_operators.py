@@ -365,3 +365,13 @@ def test_topk_odd_vectors(spark):
     got = hamming_search.embedding_topk(df, k=3, bits=4)
     assert sorted(map(tuple, got.collect())) == [(0, 1, 1, 0), (0, 2, 4, 1)]
     assert hamming_search.embedding_topk(df.limit(0), k=3, bits=4).collect() == []
+
+
+def test_plans_of_far_searches_stay_small(spark, monkeypatch):
+    """A query far from all codes needs large radii; their masks must not stand in the plans, which the driver keeps."""
+    sizes, own = [], hamming_search.stored
+    monkeypatch.setattr(hamming_search, "stored", lambda df, name: sizes.append(len(df._jdf.queryExecution().toString())) or own(df, name))
+    codes = [(20, 0), *((k, (1 << 63) - 1 - (1 << k)) for k in range(1, 13))]
+    df = spark.createDataFrame(codes, "id long, code long")
+    got = hamming_search.hamming_topk(df, df.where("id = 20"), 5, 64)
+    assert {tuple(x) for x in got.collect()} == brute_top(codes, [codes[0]], 5) and max(sizes) < 60_000
