@@ -17,12 +17,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import in_crc_fold, map_arrow
+from .common import in_crc_fold, map_arrow, stored
 
-#: Labelled documents of either label used for training, at most about so many.
-TRAIN_PER_LABEL = 3_000
-#: Preference pairs drawn of the training documents.
-PAIRS = 60_000
+#: Preference pairs drawn at least, and partners of the other label that each labelled document meets at least.
+PAIRS, PARTNERS = 60_000, 8
+#: Labelled documents of a cell, within which pairs are drawn; more, up to MOST_CELL, where a label is rare.
+CELL, MOST_CELL = 2_000, 20_000
+#: Labels up to this many are broadcast to the texts (some 64 bytes each).
+BROADCAST_LABELS = 1_000_000
+#: Bins that raw scores are counted in at a time.
+BINS = 4_096
 #: Code points of a text handled at a time.
 PIECE = 1 << 20
 RIDGE = 1e-3
@@ -122,40 +126,130 @@ def fit_pairs(x: np.ndarray, y: np.ndarray, decision: float = 0.3, seed: int = 7
     return PairwiseRanker(mean, scale, w, 0.0, 1.0, decision)
 
 
-def train_ranker(docs: DataFrame, labels: DataFrame, decision: float = 0.3) -> PairwiseRanker:
-    """Fit on the texts of ``docs`` (doc_id, text) that ``labels`` (doc_id, quality) names.
+def _cell_pairs(y: np.ndarray, cell: int, least: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the (label 1, label 0) pairs of a cell: each document meets PARTNERS others or more, ``least`` pairs at least."""
+    good, bad = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
+    if not len(good) or not len(bad):
+        return good[:0], bad[:0]
+    rng, count = np.random.default_rng([7, cell]), max(least, PARTNERS * max(len(good), len(bad)))
+    dealt = lambda side: rng.permuted(np.tile(side, (-(-count // len(side)), 1)), axis=1).ravel()[:count]
+    return dealt(good), dealt(bad)
+
 
-    About TRAIN_PER_LABEL labels of each kind are picked by a hash of the id, and only their few
-    thousand ids are broadcast to the texts. Features, a few numbers a text, come to the driver. The quantile is taken over
-    both labels at their shares in all labels.
+def _cells(docs: DataFrame, labels: DataFrame, share: dict[int, int]) -> tuple[DataFrame, int]:
+    """All labelled documents in cells dealt by a hash of the id, a row each (cell, x, y), and the number of cells.
+
+    Texts stay where they lie: up to BROADCAST_LABELS labels go to them, beyond it the features of all texts meet the labels.
     """
-    labels = labels.where("quality in (0, 1) and doc_id is not null")
-    share = {r["quality"]: r["rows"] for r in labels.groupBy("quality").agg(F.count("*").alias("rows")).collect()}
-    pick = F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < F.lit(1_000_000.0 * TRAIN_PER_LABEL) / F.when(F.col("quality") == 1, share.get(1, 1)).otherwise(share.get(0, 1))
-    picked = labels.where(pick).select("doc_id", F.col("quality").cast("int").alias("quality"))
-    some = docs.join(F.broadcast(picked), "doc_id").select(F.coalesce("text", F.lit("")).alias("text"), "quality")
+    n, rare = sum(share.values()), min(share.values())
+    count = max(1, n // MOST_CELL, min(n // CELL, rare // (CELL // 20)))
+    few = n <= BROADCAST_LABELS
+    texts = docs.join(F.broadcast(labels.select("doc_id").distinct()), "doc_id", "left_semi") if few else docs
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x = [features(t.as_py()).tolist() for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array(x, pa.list_(pa.float64())), batch.column(1)], names=["x", "quality"])
+            x = [features(t.as_py()).tobytes() for t in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(x, pa.binary())], names=["doc_id", "x"])
+
+    texts = texts.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    each = map_arrow(texts, extract, T.StructType([texts.schema["doc_id"], T.StructField("x", T.BinaryType())]))
+    each = each.join(F.broadcast(labels) if few else labels, "doc_id")
+    each = each.select(F.pmod(F.xxhash64("doc_id"), F.lit(count)).cast("int").alias("cell"), "doc_id", "quality", "x")
+    dealt = each.repartition("cell").sortWithinPartitions("cell", "doc_id", "quality", "x").select("cell", "quality", "x")
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, x, y = None, [], []
+        row = lambda: pa.RecordBatch.from_arrays([pa.array([last], pa.int32()), pa.array([b"".join(x)]), pa.array([bytes(y)])], names=["cell", "x", "y"])
+        for batch in batches:
+            for cell, label, own in zip(*(batch.column(k).to_pylist() for k in range(3))):
+                if cell != last:
+                    if x:
+                        yield row()
+                    last, x, y = cell, [], []
+                x.append(own)
+                y.append(label)
+        if x:
+            yield row()
+
+    return stored(map_arrow(dealt, pack, "cell int, x binary, y binary"), "quality-cells"), count
+
+
+def _sums(cells: DataFrame, function) -> list[np.ndarray]:
+    """The sums over all cells of the arrays that ``function`` (cell, x, y) returns, added up by tasks first."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = None
+        for batch in batches:
+            for cell, x, y in zip(*(batch.column(k) for k in range(3))):
+                x, y = np.frombuffer(x.as_py(), dtype=float).reshape(-1, len(FEATURES)), np.frombuffer(y.as_py(), dtype=np.uint8)
+                found = function(cell.as_py(), x, y)
+                total = found if total is None else [a + b for a, b in zip(total, found)]
+        for k, a in enumerate(total or []):
+            yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([a.astype(float).tobytes()])], names=["k", "a"])
+
+    out: dict[int, np.ndarray] = {}
+    for r in sorted(map_arrow(cells, run, "k int, a binary").collect()):
+        out[r["k"]] = out.get(r["k"], 0.0) + np.frombuffer(r["a"], dtype=float)
+    return [out[k] for k in sorted(out)]
+
+
+def _score_at(ranker: PairwiseRanker, cells: DataFrame, rank: int) -> float:
+    """The raw score of a rank (from 0) among all cells' documents, by counts in ever finer bins."""
+    high = 8 * float(np.abs(ranker.weights).sum()) + 1  # features are clipped at 8
+    low = -high
+    while True:
+        edges = np.linspace(low, high, BINS + 1)
+        counts = _sums(cells, lambda c, x, y: [np.bincount(np.searchsorted(edges, ranker.raw(x), side="right"), minlength=BINS + 2)])[0]  # noqa: B023
+        at = int(np.searchsorted(np.cumsum(counts), rank, side="right"))
+        if high - low < 1e-9 or not 0 < at <= BINS:
+            return (low + high) / 2
+        low, high = float(edges[at - 1]), float(edges[at])
+
+
+def train_ranker(docs: DataFrame, labels: DataFrame, decision: float = 0.3) -> PairwiseRanker:
+    """Fit on all texts of ``docs`` (doc_id, text) that ``labels`` (doc_id, quality) names.
 
-    rows = map_arrow(some, extract, "x array<double>, quality int").toPandas()
-    if not len(rows):
+    Documents are dealt into cells; those of a cell are paired, each with PARTNERS others of the other label or more. Each Newton step is a pass
+    over the cells, of which the driver gets sums only. The quantile is that of all labelled documents.
+    """
+    labels = labels.where("quality in (0, 1) and doc_id is not null").select("doc_id", F.col("quality").cast("int").alias("quality"))
+    share = {0: 0, 1: 0} | {r["quality"]: r["rows"] for r in labels.groupBy("quality").agg(F.count("*").alias("rows")).collect()}
+    if not sum(share.values()):
         return fit_pairs(np.zeros((0, len(FEATURES))), np.zeros(0), decision)
-    x, y = np.array(rows["x"].tolist()), rows["quality"].to_numpy()
-    order = np.lexsort(np.column_stack([x, y]).T)  # the same fit however the rows arrive
-    x, y = x[order], y[order]
-    ranker = fit_pairs(x, y, decision)
-    if share.get(0) and share.get(1):
-        raw = ranker.raw(x)
-        weight = np.where(y == 1, share[1] / max(1, (y == 1).sum()), share[0] / max(1, (y == 0).sum()))
-        by = np.argsort(raw, kind="stable")
-        below = np.cumsum(weight[by]) / weight.sum()
-        at = int(np.searchsorted(below, share[0] / (share[0] + share[1])))
-        at = min(at, len(by) - 2) if len(by) > 1 else 0
-        ranker.threshold = float((raw[by[at]] + raw[by[min(at + 1, len(by) - 1)]]) / 2)
-        ranker.slope = float(4.0 / max(1e-6, np.subtract(*np.percentile(raw, [90, 10]))))
+    cells, count = _cells(docs, labels, share)
+    first = _sums(cells, lambda c, x, y: [np.array([(y == 0).sum(), (y == 1).sum()]), x.sum(axis=0)])
+    if not first or not first[0].all():
+        seen = [k for k in (0, 1) if first and first[0][k]]
+        return fit_pairs(np.zeros((len(seen), len(FEATURES))), np.array(seen), decision)
+    n = first[0].sum()
+    mean = first[1] / n
+    scale = np.sqrt(_sums(cells, lambda c, x, y: [((x - mean) ** 2).sum(axis=0)])[0] / n)
+    scale[scale < 1e-9] = 1.0
+    k, w, least = len(FEATURES), np.zeros(len(FEATURES)), -(-PAIRS // count)
+
+    def step_sums(cell: int, x: np.ndarray, y: np.ndarray) -> list[np.ndarray]:
+        z = np.clip((x - mean) / scale, -8, 8)
+        good, bad = _cell_pairs(y, cell, least)
+        slope, curve = np.zeros(k), np.zeros((k, k))
+        for at in range(0, len(good), 8_192):
+            d = z[good[at : at + 8_192]] - z[bad[at : at + 8_192]]
+            p = 1 / (1 + np.exp(np.clip(d @ w, -30, 30)))
+            slope -= d.T @ p
+            curve += (d * (p * (1 - p))[:, None]).T @ d
+        return [np.array([len(good)]), slope, curve.ravel()]
+
+    for _ in range(25):
+        pairs, slope, curve = _sums(cells, step_sums)
+        pairs = max(1.0, float(pairs[0]))
+        step = np.linalg.solve(curve.reshape(k, k) / pairs + RIDGE * np.eye(k), slope / pairs + RIDGE * w)
+        w = w - step * min(1.0, 5.0 / max(1e-9, np.linalg.norm(step)))
+        if np.abs(step).max() < 1e-5:
+            break
+    ranker = PairwiseRanker(mean, scale, w, 0.0, 1.0, decision)
+    # the score between the label 0 share of the documents and the rest
+    place = int(first[0][0])
+    ranker.threshold = (_score_at(ranker, cells, place - 1) + _score_at(ranker, cells, place)) / 2
+    ranker.slope = 4.0 / max(1e-6, _score_at(ranker, cells, int(n * 0.9)) - _score_at(ranker, cells, int(n * 0.1)))
     return ranker
 
 

@@ -286,3 +286,22 @@ def test_quality_scores_equal_a_plain_fit(spark):
         raw = float(np.clip((train[r["doc_id"]] - ranker.mean) / ranker.scale, -8, 8) @ ranker.weights)
         want = 1 / (1 + np.exp(-(ranker.slope * (raw - ranker.threshold) + np.log(0.3 / 0.7))))
         assert abs(r["score"] - want) < 1e-9 and r["predicted"] == int(want >= 0.3)
+
+
+def test_quality_learns_from_all_labels(spark, monkeypatch):
+    """Every labelled document is in a cell and in a pair, and the threshold is the quantile of all of them."""
+    from seqclean.llm import quality
+
+    monkeypatch.setattr(quality, "CELL", 40)
+    rows = [(k, "Good words stand here in a row, and more follow." if k % 3 == 0 else f"||| @@ {k} !! || ##", int(k % 3 == 0)) for k in range(9_000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, quality int")
+    cells, count = quality._cells(df.select("doc_id", "text"), df.select("doc_id", "quality"), {1: 3_000, 0: 6_000})
+    got = cells.collect()
+    assert count == len(got) > 100 and sum(len(r["y"]) for r in got) == 9_000
+    for r in got[:20]:
+        y = quality.np.frombuffer(r["y"], dtype=quality.np.uint8)
+        good, bad = quality._cell_pairs(y, r["cell"], 1)
+        assert set(good) | set(bad) == set(range(len(y)))
+    ranker = quality.train_ranker(df.select("doc_id", "text"), df.select("doc_id", "quality"))
+    out = quality.score_quality(df, ranker)
+    assert out.where("predicted <> quality").count() == 0
