@@ -46,6 +46,8 @@ _POWERS: list[np.ndarray] = []
 
 #: A column of up to this many documents gives pairs, a longer one a star.
 DENSE_COLUMN = 64
+#: Rows of columns that are looked at together, and pairs made of them at a time.
+COLUMN_ROWS, PAIRS = 1 << 16, 1 << 18
 #: Common prefix columns asked of a pair: one in so many of the smaller set's shingles, 3 at least.
 COMMON_IN, COMMON = 16, 3
 #: Documents in a block of the product.
@@ -141,20 +143,29 @@ class Order:
         by_hash, whole = np.argsort(short), np.argsort(h)
         self.short, self.level = short[by_hash], np.minimum(np.log2(np.maximum(count[by_hash], 1)) * 8, 255).astype(np.uint8)
         self.h, self.hot = h[whole], often[whole] >= HOT
+        self.apart = self.h[self.hot]
+
+    def _known(self, own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Which shingles are frequent, and their places."""
+        half = (own >> np.uint64(32)).astype(np.uint32)
+        at = np.minimum(np.searchsorted(self.short, half), len(self.short) - 1)
+        return self.short[at] == half, at
 
     def prefix(self, own: np.ndarray, num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
         """The columns of a set that are shuffled: ordinary ones, hot ones."""
         need = _least_overlap(len(own), num, den)
         length = len(own) - need + int(_common(len(own), need))
-        if len(self.short) == 0:
-            first = own[:length]
-        else:
-            half = (own >> np.uint64(32)).astype(np.uint32)
-            at = np.minimum(np.searchsorted(self.short, half), len(self.short) - 1)
-            known = self.short[at] == half
-            often = own[known][np.argsort(self.level[at[known]], kind="stable")]
-            first = np.concatenate([own[~known][:length], often])[:length]
-        hot = np.isin(first, self.h[self.hot]) if len(self.h) else np.zeros(len(first), dtype=bool)
+        first = own[:length]
+        if len(self.short):
+            few = own[: length + length // 2 + 8]  # mostly as many as it takes
+            first = few[~self._known(few)[0]][:length]
+            if len(first) < length:
+                known, at = self._known(own)
+                often = own[known][np.argsort(self.level[at[known]], kind="stable")]
+                first = np.concatenate([own[~known][:length], often])[:length]
+        if len(self.apart) == 0:
+            return first, first[:0]
+        hot = self.apart[np.minimum(np.searchsorted(self.apart, first), len(self.apart) - 1)] == first
         return first[~hot], first[hot]
 
 
@@ -270,60 +281,55 @@ def _order_hint(docs: DataFrame, n: int) -> Order:
 
 
 def _columns_to_pairs(num: int, den: int):
-    """Rows sorted by shingle to candidate pairs and stars; holds one short column at most."""
+    """Rows sorted by shingle to candidate pairs and stars; holds COLUMN_ROWS rows or so, and makes PAIRS pairs at a time."""
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("need", pa.int32()), ("dense", pa.bool_())])
 
     def out(a, b, need, dense) -> pa.RecordBatch:
-        a, b = np.asarray(a, dtype=np.int64), np.asarray(b, dtype=np.int64)
         return pa.RecordBatch.from_arrays(
-            [pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(np.broadcast_to(np.asarray(need, dtype=np.int32), a.shape)), pa.array(np.full(a.shape, dense))],
+            [pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(need.astype(np.int32)), pa.array(np.full(a.shape, dense))],
             schema=schema,
         )
 
     def pairs(ids: np.ndarray, sizes: np.ndarray) -> pa.RecordBatch | None:
-        i, j = np.triu_indices(len(ids), 1)
-        low, high = np.minimum(sizes[i], sizes[j]), np.maximum(sizes[i], sizes[j])
-        keep = (den * low >= num * high) & (ids[i] != ids[j])
-        if not keep.any():
+        """The pairs of columns of one length, a column a row."""
+        i, j = np.triu_indices(ids.shape[1], 1)
+        low, high = np.minimum(sizes[:, i], sizes[:, j]), np.maximum(sizes[:, i], sizes[:, j])
+        row, pair = np.nonzero((den * low >= num * high) & (ids[:, i] != ids[:, j]))
+        if not len(row):
             return None
-        need = _common(low[keep], -(-num * low[keep] // den))
-        return out(ids[i[keep]], ids[j[keep]], need, False)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, ids, sizes, centre = None, np.empty(0, np.int64), np.empty(0, np.int64), None
-
-        def close():
-            nonlocal ids, sizes, centre
-            if centre is None and len(ids) > 1:
-                if (found := pairs(ids, sizes)) is not None:
+        low = low[row, pair]
+        return out(ids[row, i[pair]], ids[row, j[pair]], _common(low, -(-num * low // den)), False)
+
+    def columns(h, d, s, whole: bool) -> Iterator[pa.RecordBatch]:
+        """What complete columns yield; the last one is left out unless ``whole``, but for its star."""
+        starts = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
+        length = np.diff(np.append(starts, len(h)))
+        for k in np.flatnonzero(length > DENSE_COLUMN):
+            leaves = d[starts[k] + 1 : starts[k] + length[k]]
+            yield out(np.full(len(leaves), d[starts[k]]), leaves, np.zeros(len(leaves)), True)
+        if not whole:
+            starts, length = starts[:-1], length[:-1]
+        for n in np.unique(length[(length > 1) & (length <= DENSE_COLUMN)]):
+            first, step = starts[length == n], max(1, PAIRS // (n * (n - 1) // 2))
+            for at in range(0, len(first), step):
+                own = first[at : at + step, None] + np.arange(n)
+                if (found := pairs(d[own], s[own])) is not None:
                     yield found
-            ids, sizes, centre = np.empty(0, np.int64), np.empty(0, np.int64), None
-
-        def grow(new_ids, new_sizes):
-            nonlocal ids, sizes, centre
-            if centre is None:
-                ids, sizes = np.concatenate([ids, new_ids]), np.concatenate([sizes, new_sizes])
-                if len(ids) <= DENSE_COLUMN:
-                    return
-                centre, new_ids = ids[0], ids[1:]
-                ids, sizes = np.empty(0, np.int64), np.empty(0, np.int64)
-            yield out(np.full(len(new_ids), centre), new_ids, 0, True)
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, have = [], 0
         for batch in batches:
-            h, d, s = (batch.column(k).to_numpy(zero_copy_only=False) for k in range(3))
-            if len(h) == 0:
-                continue
-            starts = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
-            ends = np.append(starts[1:], len(h))
-            for k in np.flatnonzero((ends - starts > 1) | (starts == 0) | (ends == len(h))):
-                a, b = starts[k], ends[k]
-                if h[a] != last:
-                    yield from close()
-                    last = h[a]
-                yield from grow(d[a:b], s[a:b])
-                if b < len(h):
-                    yield from close()
-        yield from close()
+            held.append([batch.column(k).to_numpy(zero_copy_only=False) for k in range(3)])
+            have += batch.num_rows
+            if have >= COLUMN_ROWS:
+                rows = [np.concatenate(x) for x in zip(*held)]
+                yield from columns(*rows, False)
+                # of a long column, whose star is made, enough rows go on to know its centre and that it is long
+                at = np.searchsorted(rows[0], rows[0][-1])
+                held = [[x[at : at + DENSE_COLUMN + 1].copy() for x in rows]]
+                have = len(held[0][0])
+        if have:
+            yield from columns(*(np.concatenate(x) for x in zip(*held)), True)
 
     return run, "a long, b long, need int, dense boolean"
 

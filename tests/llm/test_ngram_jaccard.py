@@ -132,3 +132,50 @@ def test_shingles_too_scattered_for_any_task_order_the_columns(spark, monkeypatc
 def test_packed_halves_come_back():
     for values in ([], [0, 0, 5], [65_534, 65_535, 65_536, 131_070, 400_000, 400_000, 2**24 - 1], list(range(0, 2**24, 70_000)), list(range(0, 2**24, 900))):
         assert nj._unpacked(nj._packed(nj.np.array(values, dtype=nj.np.uint64))).tolist() == values
+
+
+def test_columns_are_paired_together_and_not_one_by_one(monkeypatch):
+    """A batch a column costs more than all else where the columns are many and short."""
+    r = random.Random(6)
+    long_, rows = 0, []
+    for h in range(-3000, 3000):
+        n = r.choice([1, 2, 2, 3, 5, nj.DENSE_COLUMN, nj.DENSE_COLUMN + 1]) if h % 10 == 0 else 2
+        n = 5000 if h in (-3000, 17, 2999) else n
+        long_ += n > nj.DENSE_COLUMN
+        rows += [(h, d, r.randint(90, 110)) for d in r.sample(range(10_000), n)]
+    want, stars, at = [], {}, 0
+    while at < len(rows):
+        to = at
+        while to < len(rows) and rows[to][0] == rows[at][0]:
+            to += 1
+        if to - at > nj.DENSE_COLUMN:
+            stars.setdefault(rows[at][1], set()).update(d for _, d, _ in rows[at + 1 : to])
+        else:
+            for x in range(at, to):
+                for y in range(x + 1, to):
+                    low, high = sorted((rows[x][2], rows[y][2]))
+                    if 10 * low >= 9 * high:
+                        want.append((*sorted((rows[x][1], rows[y][1])), int(nj._common(low, -(-9 * low // 10)))))
+        at = to
+    batches = [nj.pa.RecordBatch.from_arrays([nj.pa.array(list(x)) for x in zip(*rows[k : k + 1000])], names=["h", "key", "n"]) for k in range(0, len(rows), 1000)]
+    for size in (1 << 16, 1500):
+        monkeypatch.setattr(nj, "COLUMN_ROWS", size)
+        got = list(nj._columns_to_pairs(9, 10)[0](iter(batches)))
+        found = [x for b in got for x in zip(*b.to_pydict().values())]
+        assert sorted(x[:3] for x in found if not x[3]) == sorted(want)
+        assert {tuple(x[:2]) for x in found if x[3]} == {tuple(sorted((c, d))) for c, ds in stars.items() for d in ds}
+        assert len(got) < long_ + 6 * len(batches)
+
+
+def test_prefix_is_the_first_of_the_whole_order():
+    r = nj.np.random.default_rng(7)
+    halves = nj.np.unique(r.integers(0, 1 << 32, 3000, dtype=nj.np.uint64))
+    order = nj.Order(halves[::2].astype(nj.np.uint32), r.integers(16, 5000, len(halves[::2])), halves[:100] << nj.np.uint64(32), nj.np.full(100, nj.HOT))
+    level = dict(zip(order.short.tolist(), order.level.tolist()))
+    hot_ones = set(order.h[order.hot].tolist())
+    for size, of in ((1, halves), (3, halves[::2]), (40, halves), (700, halves), (1200, halves[::2]), (60, halves[1::2])):
+        own = nj.np.sort(r.choice(of, size, replace=False)) << nj.np.uint64(32)
+        need = -(-9 * size // 10)
+        first = sorted(own.tolist(), key=lambda h: (level.get(h >> 32, -1), h))[: size - need + min(max(3, -(-size // 16)), need)]
+        ordinary, hot = order.prefix(own, 9, 10)
+        assert ordinary.tolist() == [h for h in first if h not in hot_ones] and hot.tolist() == [h for h in first if h in hot_ones]
