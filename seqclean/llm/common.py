@@ -106,6 +106,12 @@ def _removed(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def shuffles_dropped(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of plans that nothing refers to any more; left alone, it does when the driver's heap fills."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def gone_at_end(spark: SparkSession, path: str) -> None:
     """Remove a folder of ours when the driver ends."""
 

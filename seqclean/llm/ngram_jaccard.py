@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_arrow, stored
+from .common import map_arrow, shuffles_dropped, stored
 from .components import components
 
 _SPACE = np.zeros(256, dtype=bool)
@@ -546,6 +546,7 @@ def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     order = spark.sparkContext.broadcast(_order_hint(docs, n))
+    shuffles_dropped(spark)  # the counts', about half the input
 
     def profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -576,6 +577,7 @@ def ngram_jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
 
     pairs = found.where("not dense").groupBy("a", "b").agg(F.count("*").alias("common"), F.min("need").alias("need")).where("common >= need").select("a", "b")
     groups = components(pairs.union(found.where("dense").select("a", "b")).union(star_edges))
+    shuffles_dropped(spark)  # the columns', before sets are shipped
     links = _group_links(docs, groups, classes, n, num, den)
     # texts of one doc_id are linked through it
     several = named.groupBy("doc_id").agg(F.min("key").alias("a"), F.max("key").alias("b")).where("a <> b")

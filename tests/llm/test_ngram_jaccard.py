@@ -1,5 +1,6 @@
 import random
 import re
+import time
 
 import pytest
 
@@ -179,3 +180,29 @@ def test_prefix_is_the_first_of_the_whole_order():
         first = sorted(own.tolist(), key=lambda h: (level.get(h >> 32, -1), h))[: size - need + min(max(3, -(-size // 16)), need)]
         ordinary, hot = order.prefix(own, 9, 10)
         assert ordinary.tolist() == [h for h in first if h not in hot_ones] and hot.tolist() == [h for h in first if h in hot_ones]
+
+
+def test_shuffles_of_the_counts_go_before_sets_are_shipped(spark, monkeypatch):
+    """Their files are half as large as the documents, and would lie beside those of the columns and the sets."""
+    blocks = spark.sparkContext._jsc.sc().env().blockManager().diskBlockManager()
+    files = lambda: {x for x in blocks.getAllFiles().mkString("\n").split("\n") if x.endswith(".data")}
+    made, left, hint = set(), [], nj._order_hint
+
+    def counted(*args):
+        before = files()
+        order = hint(*args)
+        made.update(files() - before)
+        return order
+
+    def links(docs, groups, *rest):
+        for _ in range(100):
+            if not made & files():
+                break
+            time.sleep(0.1)
+        left.append(len(made & files()))
+        return groups.selectExpr("id AS a", "id AS b")
+
+    monkeypatch.setattr(nj, "_order_hint", counted)
+    monkeypatch.setattr(nj, "_group_links", links)
+    classes(spark, corpus(1, groups=2, copies=4, plain=10), n=3, num=90, den=100)
+    assert made and left == [0]
